@@ -1,0 +1,248 @@
+"""Personal data by weak supervision, in DataFrame functions only.
+
+Base kinds are fixed patterns with checks. Further candidates (national numbers, identity numbers, bank accounts,
+titled names) are proposed by looser patterns. Three labelers vote on every candidate, base ones included: its shape
+(regex), word lists of prefixes, endings and given names (gazetteer), and the words before it (context). Votes are
+counted by pattern of kind, length class and votes, a table whose size doesn't depend on the data; from it
+expectation-maximisation estimates each labeler's reliability without any labelled span, and a logistic span
+classifier is trained on the resulting probabilities. Candidates it accepts become spans; base spans always stay.
+
+Positions come from splitting a text by the pattern: what stands before the n-th match is the sum of the lengths of
+the parts and matches before it, and the parts are also the matches' context.
+
+Defined results: null and empty texts have no span; positions are code points, end exclusive; spans are ordered by
+start, then kind as listed; further spans that touch a base span are left out; repeated rows are treated one by one;
+other columns are ignored; an empty table gives an empty result.
+"""
+
+from __future__ import annotations
+
+import math
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from .common import texts_of
+
+BASE = ("email", "ip", "card", "phone")
+FURTHER = ("national", "id_number", "account", "person")
+KINDS = BASE + FURTHER
+
+#: What a match begins at: the start of a run of its characters, or where the last match ended.
+_RUN = r"(?:(?<![{0}])|\G)"
+_MAIL = r"A-Za-z0-9._%+-"
+#: Fixed patterns of the base kinds (possessive where giving back can't help) and of the further ones.
+PATTERNS = {
+    "email": _RUN.format(_MAIL) + rf"[{_MAIL}]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
+    "ip": _RUN.format("0-9") + r"[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++",
+    "card": r"[0-9](?:[\x20-]?[0-9])++",
+    "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+    "national": r"(?<![0-9+.)-])\(?[0-9]{3}\)?[\x20.-][0-9]{3}[\x20.-][0-9]{4}(?![0-9-])",
+    "id_number": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
+    "account": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
+    "person": r"(?<![A-Za-z])(?:Mr|Mrs|Ms|Dr|Herr|Frau|Monsieur|Madame|Señor|Señora)\.?\x20[A-Z][a-zß-ÿ]+(?:\x20[A-Z][a-zß-ÿ]+)?",
+}
+#: What a text must contain for its pattern to be tried at all.
+HINTS = {
+    "email": "@",
+    "phone": "+",
+    "ip": r"[0-9]\.[0-9]",
+    "card": r"[0-9](?:[\x20-]?[0-9]){11}",
+    "national": r"[0-9]{3}[\x20.-][0-9]{4}",
+    "id_number": r"[0-9]-[0-9]{2}-[0-9]",
+    "account": r"[A-Z]{2}[0-9]{2}\x20?[A-Z0-9]",
+    "person": r"(?:Mr|Ms|Mrs|Dr|Herr|Frau|Monsieur|Madame|Señor)",
+}
+CONTEXT = 48
+LABELERS = ("shape", "gazetteer", "context")
+
+
+def _kept(kind: str, m: Column) -> Column:
+    digits = F.regexp_replace(m, "[^0-9]", "")
+    n = F.length(digits)
+    if kind == "ip":
+        bare = lambda x: F.regexp_replace(x, "^0+(?=.)", "")
+        return F.forall(F.split(m, r"\."), lambda x: (F.length(bare(x)) <= 3) & (F.when(F.length(bare(x)) <= 3, bare(x)).cast("int") <= 255))
+    if kind == "card":
+        # from the right, every second digit is doubled and its own digits are added
+        doubled = lambda d: F.when(d > 4, 2 * d - 9).otherwise(2 * d)
+        digit = lambda k: F.substring(digits, -k, F.lit(1)).cast("int")
+        total = F.aggregate(F.sequence(F.lit(1), n), F.lit(0), lambda s, k: s + F.when(k % 2 == 0, doubled(digit(k))).otherwise(digit(k)))
+        return F.when(n.between(12, 19), total % 10 == 0).otherwise(F.lit(False))
+    if kind == "phone":
+        return n.between(9, 15)
+    return F.lit(True)
+
+
+_SPAN = "struct<start: int, kind: int, end: int, value: string, before: string>"
+
+
+def _matches(kind: str, text: Column) -> Column:
+    """Array of (start, kind, end, value, before) of the matches of one kind that pass its check."""
+    pattern, hint = PATTERNS[kind], HINTS[kind]
+    found, parts = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
+    first = F.struct(F.lit(0).alias("at"), F.array().cast(f"array<{_SPAN}>").alias("out"))
+
+    def step(s: Column, x: Column) -> Column:
+        start = s["at"] + F.length(x["part"])
+        end = start + F.length(x["found"])
+        span = F.struct(start.alias("start"), F.lit(KINDS.index(kind)).alias("kind"), end.alias("end"), x["found"].alias("value"), F.lower(F.right(x["part"], F.lit(CONTEXT))).alias("before"))
+        return F.struct(end.alias("at"), F.when(F.coalesce(_kept(kind, x["found"]), F.lit(False)), F.array_append(s["out"], span)).otherwise(s["out"]).alias("out"))
+
+    pairs = F.zip_with(parts, found, lambda p, m: F.struct(p.alias("part"), m.alias("found")))
+    listed = F.aggregate(F.filter(pairs, lambda x: x["found"].isNotNull()), first, step, lambda s: s["out"])
+    hinted = F.instr(text, hint) > 0 if len(hint) == 1 else text.rlike(hint)
+    return F.when(hinted, listed).otherwise(F.array().cast(f"array<{_SPAN}>"))
+
+
+def candidates(texts: DataFrame) -> DataFrame:
+    """Adds base and further: arrays of (start, kind, end, value, before), each ordered."""
+    by = {k: _matches(k, F.col("text")) for k in KINDS}
+    base = F.array_sort(F.concat(*(by[k] for k in BASE)))
+    further = F.array_sort(F.concat(*(by[k] for k in FURTHER)))
+    with_both = texts.withColumns({"base": base, "rest": further})
+    apart = F.filter("rest", lambda x: ~F.exists("base", lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"])))
+    return with_both.withColumn("further", apart).drop("rest")
+
+
+def _vote(when_yes: Column, when_no: Column | None = None) -> Column:
+    out = F.when(when_yes, F.lit(1))
+    return (out.when(when_no, F.lit(-1)) if when_no is not None else out).otherwise(F.lit(0))
+
+
+def votes(x: Column) -> dict[str, Column]:
+    """1 for, -1 against, 0 no opinion, of each labeler on one candidate."""
+    v, before = x["value"], x["before"]
+
+    def by_kind(of: dict[str, Column]) -> Column:
+        out = F.lit(0)
+        for k, column in of.items():
+            out = F.when(x["kind"] == KINDS.index(k), column).otherwise(out)
+        return out
+
+    like = lambda p: _vote(v.rlike(p), ~v.rlike(p))
+    shape = by_kind({
+        "email": like(r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9.-]+\.[A-Za-z]{2,}$"),
+        "ip": like(r"^[1-9][0-9]*(?:\.(?:0|[1-9][0-9]*)){3}$"),
+        "card": like(r"^[2-6]"),
+        "phone": like(r"^\+[1-9]"),
+        "national": like(r"^\(?[2-9][0-9]{2}\)?[\x20.-][2-9]"),
+        "id_number": like(r"^(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}$"),
+        "account": like(r"^[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}$|^[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}$"),
+        "person": like(r"\x20[A-Z][a-zß-ÿ]+\x20[A-Z]"),
+    })
+    gazetteer = by_kind({
+        "email": _vote(v.rlike(r"(?i)\.(?:com|org|net|edu|gov|info|io|de|fr|es|uk|eu|it|nl|ch|at|us|mx|ar)$")),
+        "ip": _vote(~v.rlike(r"^(?:0|10|127)\.|^192\.168\.|^172\.(?:1[6-9]|2[0-9]|3[01])\.|^2(?:2[4-9]|[345][0-9])\."), F.lit(True)),
+        "card": _vote(v.rlike(r"^(?:4|5[1-5]|2[2-7]|3[04-8]|6[045])"), F.lit(True)),
+        "phone": _vote(v.rlike(r"^\+(?:1|7|2[07]|3[0-469]|4[0-9]|5[1-8]|6[0-6]|8[1246]|9[0-58])")),
+        "account": _vote(v.rlike(r"^(?:AT|BE|CH|DE|DK|ES|FI|FR|GB|IE|IT|LU|NL|NO|PL|PT|SE)"), F.lit(True)),
+        "person": _vote(v.rlike(r"\x20(?:Anna|Ana|Carlos|David|Elena|Emma|Hans|Jean|John|Juan|Karl|Laura|Louis|Luis|Maria|Marie|Michael|Paul|Peter|Sarah|Sofia|Thomas)(?:\x20|$)")),
+    })
+    for_it = before.rlike(r"(?:mail|contact|write|reach|call|phone|tel|mobile|fax|card|visa|iban|account|konto|ssn|social|passport|name|address|adresse|correo|host|login|user|client|kunde)")
+    against = before.rlike(r"(?:version|release|order|invoice|isbn|figure|section|chapter|page|article|art\.|§|nr\.)\W{0,3}$")
+    return {"shape": shape, "gazetteer": gazetteer, "context": F.when(against, -1).when(for_it, 1).otherwise(0)}
+
+
+def pattern_key(x: Column) -> Column:
+    """kind, length class and votes as one short string."""
+    length = F.when(F.length(x["value"]) < 12, 0).when(F.length(x["value"]) < 20, 1).otherwise(2)
+    return F.concat_ws("/", x["kind"].cast("string"), length.cast("string"), *(c.cast("string") for c in votes(x).values()))
+
+
+def reliabilities(counts: dict[str, int], rounds: int = 100) -> tuple[dict[str, float], dict[str, tuple[float, float]]]:
+    """By expectation-maximisation over vote patterns: each pattern's probability, and each labeler's rates of a vote
+    for a true and against a false candidate, among the votes that it casts."""
+    rows = [(key, n, int(key.split("/")[0]), tuple(map(int, key.split("/")[2:]))) for key, n in sorted(counts.items())]
+    right = [[0.8, 0.8] for _ in LABELERS]
+    prior: dict[int, float] = {r[2]: 0.9 if r[2] < len(BASE) else 0.5 for r in rows}
+    prob: dict[str, float] = {}
+    for _ in range(rounds):
+        prob = {}
+        for key, _n, kind, vote in rows:
+            z = math.log(prior[kind] / (1 - prior[kind]))
+            for (yes, no), x in zip(right, vote, strict=True):
+                if x:
+                    z += math.log(yes / (1 - no)) if x > 0 else math.log((1 - yes) / no)
+            prob[key] = 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
+        for k in range(len(LABELERS)):
+            cast = [(n, prob[key], vote[k]) for key, n, _, vote in rows if vote[k]]
+            yes = sum(n * p for n, p, v in cast if v > 0) + 8
+            no = sum(n * (1 - p) for n, p, v in cast if v < 0) + 8
+            right[k] = [min(0.99, max(0.55, yes / (sum(n * p for n, p, _ in cast) + 10))), min(0.99, max(0.55, no / (sum(n * (1 - p) for n, p, _ in cast) + 10)))]
+        for kind in prior:
+            own = [(n, prob[key]) for key, n, c, _ in rows if c == kind]
+            start = 0.9 if kind < len(BASE) else 0.5
+            prior[kind] = (sum(n * p for n, p in own) + 20 * start) / (sum(n for n, _ in own) + 20)
+    return prob, {name: (a, b) for name, (a, b) in zip(LABELERS, right, strict=True)}
+
+
+def train(counts: dict[str, int], rounds: int = 300) -> dict[str, float]:
+    """Each pattern's probability under a logistic span classifier trained on the labelers' joint opinion."""
+    if not counts:
+        return {}
+    target, _ = reliabilities(counts)
+
+    def row(key: str) -> list[float]:
+        kind, length, *vote = map(int, key.split("/"))
+        return [1.0, *(float(kind == k) for k in range(len(KINDS))), *(float(length == k) for k in range(3)), *(float(v == s) for v in vote for s in (-1, 1))]
+
+    rows = [(row(key), min(n, 10_000), target[key]) for key, n in sorted(counts.items())]
+    total = sum(n for _, n, _ in rows)
+    w = [0.0] * len(rows[0][0])
+    for _ in range(rounds):
+        step = [-1e-3 * a for a in w]
+        for x, n, y in rows:
+            error = (y - 1 / (1 + math.exp(-max(-30.0, min(30.0, sum(a * b for a, b in zip(w, x, strict=True))))))) * n / total
+            step = [s + error * b for s, b in zip(step, x, strict=True)]
+        w = [a + 2.0 * s for a, s in zip(w, step, strict=True)]
+    return {key: 1 / (1 + math.exp(-sum(a * b for a, b in zip(w, x, strict=True)))) for key, (x, _, _) in zip(sorted(counts), rows, strict=True)}
+
+
+def learn(texts: DataFrame) -> dict[str, float]:
+    """The classifier over all candidates of all texts; what comes to the driver are counts of vote patterns."""
+    each = candidates(texts).select(F.explode(F.concat("base", "further")).alias("x"))
+    counted = each.groupBy(pattern_key(F.col("x")).alias("key")).agg(F.count("*").alias("n"))
+    return train({r["key"]: r["n"] for r in counted.collect()})
+
+
+def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5, model: dict[str, float] | None = None, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, text, base and spans (arrays of start, kind number, end), and the columns named in keep."""
+    texts = texts_of(docs, id_col, text_col)
+    model = learn(texts) if model is None else model
+    rows = texts if not keep else docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"), F.struct(*(F.col(c) for c in keep)).alias("kept"))
+    accepted = [key for key, p in sorted(model.items()) if p >= threshold and int(key.split("/")[0]) >= len(BASE)]
+    bare = lambda name: F.transform(name, lambda x: F.struct(x["start"].alias("start"), x["kind"].alias("kind"), x["end"].alias("end")))
+    more = F.filter("further", lambda x: pattern_key(x).isin(accepted)) if accepted else F.filter("further", lambda x: F.lit(False))
+    out = candidates(rows).withColumn("more", more).withColumns({"base": bare("base"), "more": bare("more")})
+    return out.withColumn("spans", F.array_sort(F.concat("base", "more"))).drop("further", "more")
+
+
+def _listed(spans: Column) -> Column:
+    names = F.array(*map(F.lit, KINDS))
+    return F.array_join(F.transform(spans, lambda x: F.concat_ws(":", names[x["kind"]], x["start"].cast("string"), x["end"].cast("string"))), ",")
+
+
+def digest(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, counts by base kind, SHA-256 of the base spans, and all spans as one string."""
+    found = find(docs, id_col, text_col)
+    number = lambda n: F.size(F.filter("base", lambda x: x["kind"] == n)).cast("long")
+    counts = [number(n).alias(f"n_{k}") for n, k in enumerate(BASE)]
+    return found.select("doc_id", *counts, F.sha2(_listed(F.col("base")).cast("binary"), 256).alias("base_sha256"), _listed(F.col("spans")).alias("spans"))
+
+
+def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The same rows and columns, spans in the text replaced by <kind>; overlapping spans become one."""
+    names = F.array(*map(F.lit, KINDS))
+    text = F.col("text")
+    first = F.struct(F.lit("").alias("out"), F.lit(0).alias("at"))
+
+    def step(s: Column, x: Column) -> Column:
+        opened = F.concat(s["out"], F.substring(text, s["at"] + 1, x["start"] - s["at"]), F.lit("<"), names[x["kind"]], F.lit(">"))
+        return F.struct(F.when(x["start"] >= s["at"], opened).otherwise(s["out"]).alias("out"), F.greatest(s["at"], x["end"]).alias("at"))
+
+    clean = F.aggregate("spans", first, step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.length(text))))
+    found = find(docs, id_col, text_col, keep=tuple(docs.columns))
+    new = F.when(F.col(f"kept.{text_col}").isNull(), F.lit(None)).when(F.size("spans") > 0, clean).otherwise(text)
+    done = found.select("kept", new.alias("clean"))
+    return done.select(*(F.col("clean").alias(c) if c == text_col else F.col("kept")[c].alias(c) for c in docs.columns))
