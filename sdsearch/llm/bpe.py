@@ -27,9 +27,11 @@ from pyspark.sql import DataFrame
 from .common import SLICE_BYTES, slices, texts_of
 
 #: Distinct pre-tokens kept in a worker; beyond it the memory starts anew (results don't depend on it).
-KEPT_WORDS = 400_000
+KEPT_WORDS = 300_000
 _NONE = np.iinfo(np.int64).max
 _STRIDE = 1 << 20
+#: Places of a rank up to which they are handled one by one.
+_FEW = 8
 
 #: Texts of these characters only are cut by our own pattern; others by the library's splitter, whose Unicode tables rule.
 _PLAIN = regex.compile(r"[^\t\n\r\x20-\x7e\xa1-įı-ɏ]")
@@ -43,6 +45,12 @@ def byte_letters() -> list[str]:
     return [chr(b) if b in shown else chr(next(spare)) for b in range(256)]
 
 
+def _once(places: np.ndarray) -> np.ndarray:
+    """Sorted, each once; a stable sort only merges what is in runs already."""
+    places = np.sort(places, kind="stable")
+    return places[np.append(True, places[1:] != places[:-1])] if len(places) > 1 else places
+
+
 class PairIndexEncoder:
     """Ids of pre-tokens under a vocabulary and ranked merges. suffix: appended to the last symbol of each word."""
 
@@ -58,6 +66,8 @@ class PairIndexEncoder:
         self.rank_of = np.argsort(keys, kind="stable")
         self.keys = np.append(keys[self.rank_of], _NONE)
         self.rank_of = np.append(self.rank_of, 0)
+        self.rank_by_key = dict(zip(keys.tolist(), range(len(keys)), strict=True))
+        self.parts = list(zip(self.left.tolist(), self.right.tolist(), self.made.tolist(), strict=True))
 
     def ranks(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         key = np.where((a >= 0) & (b >= 0), a * _STRIDE + b, -1)
@@ -77,8 +87,9 @@ class PairIndexEncoder:
         tails = (begins + sizes - 1)[full]
         sym[tails] = self.last[raw[np.cumsum(sizes)[full] - 1]]
         nxt, prv = np.arange(1, len(sym) + 1), np.arange(-1, len(sym) - 1)
-        index: dict[int, list[np.ndarray]] = {}
+        index: dict[int, list] = {}  # of single places and of arrays of them
         heap: list[int] = []
+        by_key, parts = self.rank_by_key, self.parts
 
         def note(at: np.ndarray) -> None:
             """Adds the pairs that begin at these distinct places to the index."""
@@ -88,19 +99,41 @@ class PairIndexEncoder:
                 return
             order = np.argsort(r, kind="stable")
             at, r = at[order], r[order]
-            cuts = np.flatnonzero(np.diff(r)) + 1
-            for rank, part in zip(r[np.append(0, cuts)].tolist(), np.split(at, cuts), strict=True):
+            cuts = np.append(0, np.flatnonzero(np.diff(r)) + 1)
+            for rank, a, b in zip(r[cuts].tolist(), cuts.tolist(), np.append(cuts[1:], len(r)).tolist(), strict=True):
+                own = at[a:b].tolist() if b - a <= _FEW else [at[a:b]]
                 if rank in index:
-                    index[rank].append(part)
+                    index[rank] += own
                 else:
-                    index[rank] = [part]
+                    index[rank] = own
                     heapq.heappush(heap, rank)
 
+        def merge_few(rank: int, places: list[int]) -> None:
+            """The same as below, a place at a time: most ranks have few."""
+            left, right, made = parts[rank]
+            for p in places:
+                t = nxt.item(p)
+                if sym.item(p) != left or sym.item(t) != right:
+                    continue
+                a, b = prv.item(p), nxt.item(t)
+                sym[p], sym[t] = made, -2
+                nxt[p], prv[b] = b, p
+                for q, x, y in ((a, sym.item(a), made), (p, made, sym.item(b))):
+                    if x >= 0 and y >= 0 and (r := by_key.get(x * _STRIDE + y)) is not None:
+                        if r in index:
+                            index[r].append(q)
+                        else:
+                            index[r] = [q]
+                            heapq.heappush(heap, r)
+
         note(places)
         while heap:
             rank = heapq.heappop(heap)
             lists = index.pop(rank)
-            at = lists[0] if len(lists) == 1 else np.unique(np.concatenate(lists))
+            if len(lists) <= 2 * _FEW and all(type(x) is int for x in lists):
+                merge_few(rank, sorted(lists))
+                continue
+            at = lists[0] if len(lists) == 1 else _once(np.concatenate([np.atleast_1d(x) for x in lists]))
             to = nxt[at]
             live = (sym[at] == self.left[rank]) & (sym[to] == self.right[rank])
             at, to = at[live], to[live]
@@ -114,7 +147,7 @@ class PairIndexEncoder:
             after = nxt[to]
             sym[at], sym[to] = self.made[rank], -2
             nxt[at], prv[after] = after, at
-            beside = np.unique(np.concatenate((at, prv[at])))
+            beside = _once(np.concatenate((at, prv[at])))
             note(beside[sym[beside] >= 0])
         alive = sym >= 0
         ends = np.cumsum(alive)

@@ -10,7 +10,8 @@ leave unfilled (sequences below FILL of their tokens) is packed again together,
 worth is left. With the default limits of pieces and attention only tokens bind.
 
 Tokens are those of the tokenizers library. Its splitting and lower-casing are followed directly for texts of plain
-Latin letters, where each distinct word is merged once and remembered; any other text goes to the library whole.
+Latin letters, where each distinct word is merged once and
+remembered; any other text goes to the library whole.
 
 Defined results: a null or empty text is the end id alone, one piece; repeated rows are packed one by one (their
 pieces carry the same doc_id); a null doc_id stays null; other columns are ignored; an empty table packs into nothing.
@@ -19,9 +20,12 @@ pieces carry the same doc_id); a null doc_id stays null; other columns are ignor
 from __future__ import annotations
 
 import functools
+import itertools
 import json
 import os
 import zlib
+from array import array
+from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -37,12 +41,35 @@ from .common import Store, slices, texts_of
 
 #: Pieces packed together, the share of its tokens from which a sequence is left as it is, and levels of repacking.
 GROUP, FILL, LEVELS = 12_000, 0.97, 6
-#: Distinct words whose ids a worker remembers.
-KEPT_WORDS = 500_000
-_UNUSUAL = regex.compile(r"[^\t\n\r\x20-\x7e\xa1-įı-ɏ]|<\|")
+#: Bytes of text that are encoded at once, and distinct words whose ids a worker remembers.
+SLICE = 12 << 20
+KEPT_WORDS = 400_000
+#: Bytes of Latin-1 that make a plain text, and of them white space, letters and single marks.
+_LATIN1 = bytes([9, 10, 13, *range(0x20, 0x7F), *range(0xA1, 0x100)])
+_MARKS = ",.|"
+_SIMPLE = bytes(x for x in _LATIN1 if chr(x).isalpha() or chr(x).isspace() or chr(x) in _MARKS)
+_BESIDE = [a + b for a in _MARKS for b in _MARKS]
+_UNUSUAL = regex.compile(r"[^\t\n\r\x20-\x7e\xa1-įı-ɏ]")
 _WORDS = regex.compile(r"'(?:s|t|re|ve|m|ll|d)|\p{L}+|\p{N}|[^\s\p{L}\p{N}]+")
 
 
+def words_of(text: str) -> list[str] | None:
+    """The lower-cased words and marks of a text; None if it has to go to the library whole."""
+    if "<|" in text:
+        return None
+    low = text.lower()
+    try:
+        raw = text.encode("latin-1")
+    except UnicodeEncodeError:
+        return None if _UNUSUAL.search(text) else _WORDS.findall(low)
+    if not raw.translate(None, _SIMPLE) and not any(x in low for x in _BESIDE):
+        for mark in _MARKS:  # letters, and marks that stand alone: setting the marks apart is all there is to do
+            if mark in low:
+                low = low.replace(mark, f" {mark} ")
+        return low.split()
+    return None if raw.translate(None, _LATIN1) else _WORDS.findall(low)
+
+
 @dataclass(frozen=True)
 class Limits:
     """Capacities of a sequence and the weights of their shares in choosing one."""
@@ -67,21 +94,29 @@ class WordIds:
         with open(path, encoding="utf-8") as f:
             model = json.load(f)["model"]
         self.merger = PairIndexEncoder(model["vocab"], model["merges"], model["end_of_word_suffix"])
-        self.known: dict[str, bytes] = {}
+        self.forget()
+
+    def forget(self) -> None:
+        self.code = defaultdict()
+        self.code.default_factory = self.code.__len__
+        self.ids: list[bytes] = []
 
     def whole(self, text: str) -> bytes:
         return np.array(self.own.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        if len(self.known) > KEPT_WORDS:
-            self.known.clear()
-        words = [None if _UNUSUAL.search(t) else _WORDS.findall(t.lower()) for t in texts]
-        new = list({w for found in words if found for w in found if w not in self.known})
+    def encode(self, texts: list[str]) -> Iterator[bytes]:
+        """Words become numbers at once, so that a batch's words aren't held as strings; new ones are merged together."""
+        if len(self.code) > KEPT_WORDS:
+            self.forget()
+        number = self.code.__getitem__
+        coded = [None if (found := words_of(t)) is None else array("i", map(number, found)) for t in texts]
+        new = list(itertools.islice(self.code, len(self.ids), None))
         flat, cuts = self.merger.encode([w.encode() for w in new])
         data, at = flat.astype("<u4").tobytes(), (4 * cuts).tolist()
-        self.known.update((w, data[a:b]) for w, a, b in zip(new, at, at[1:], strict=False))
-        get = self.known.__getitem__
-        return [self.whole(t) if found is None else b"".join(map(get, found)) for t, found in zip(texts, words, strict=True)]
+        self.ids += [data[a:b] for a, b in zip(at, at[1:], strict=False)]
+        ids = self.ids.__getitem__
+        for t, codes in zip(texts, coded, strict=True):
+            yield self.whole(t) if codes is None else b"".join(map(ids, codes))
 
 
 @functools.cache
@@ -94,7 +129,7 @@ def pieces(docs: DataFrame, vocabulary: str, limit: int = 4096, end_id: int = 1,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c, end = coder(vocabulary), np.array([end_id], "<u4").tobytes()
-        for b in slices(batches, limit=4 << 20):
+        for b in slices(batches, limit=SLICE):
             rows: list[tuple] = []
             for doc, ids in zip(b.column("doc_id").to_pylist(), c.encode(b.column("text").to_pylist()), strict=True):
                 ids += end
