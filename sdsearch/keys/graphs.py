@@ -510,3 +510,5 @@ key("workload_passages")(lambda s, d: workloads.passages(s, d))
 key("workload_quality")(lambda s, d: workloads.quality(s, d))
 key("answers_q16")(lambda s, d: workloads.large_answers(s, d, 16))
 key("answers_q24")(lambda s, d: workloads.large_answers(s, d, 24))
+key("workload_timings")(lambda s, d: workloads.timings(s, d))
+key("workload_reductions")(lambda s, d: workloads.reductions(s, d, count=4))

@@ -135,3 +135,34 @@ def large_answers(spark: SparkSession, sf_dir: str, edges: int, count: int = 4,
     db, index = _prepared(spark, sf_dir, "basket", m)
     queries = sampler.sample(db, edges, count, min_rare=2)
     return run(db, index, queries, SearchConfig(sigma, max_edges=m, max_steps=200_000)).select("qid", "gid", "distance", "complete")
+
+
+def timings(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 4, m: int = 3, sigma: float = 2.0) -> DataFrame:
+    """stage, seconds: filtering and verifying a batch of queries, and the filter's share of a single query."""
+    import time
+
+    db, index = _prepared(spark, sf_dir, "basket", m)
+    queries, config, rows = sampler.sample(db, edges, count, min_rare=2), SearchConfig(sigma, max_edges=m), []
+    began = time.perf_counter()
+    found = stored(plan(index, queries, config).candidates, "candidates")
+    rows.append(("filter, a query of a batch", (time.perf_counter() - began) / max(1, len(queries))))
+    began = time.perf_counter()
+    from ..operators.verify import search
+
+    search(found, db, queries, index.distance, sigma, max_steps=200_000).write.format("noop").mode("overwrite").save()
+    rows.append(("verify, a query of a batch", (time.perf_counter() - began) / max(1, len(queries))))
+    rows.append(("filter, one query", metrics.timed(lambda: plan(index, queries[:1], config).candidates, 1)))
+    return spark.createDataFrame(rows, "stage string, seconds double")
+
+
+def reductions(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 8, sigmas=(1, 2, 4), m: int = 3) -> DataFrame:
+    """Per group of queries and sigma: candidates by shape alone over candidates of the filter."""
+    rows = stored(sweep_sigma(spark, sf_dir, edges, count, sigmas, m, min_rare=2), "rows")
+    return metrics.reduction(rows, _prepared(spark, sf_dir, "basket", m)[1].n)
+
+
+def run_metrics(rows: DataFrame, config: SearchConfig) -> DataFrame:
+    """Rows of measures with every parameter that made them."""
+    for name, value in config.echo().items():
+        rows = rows.withColumn(f"p_{name}", F.lit(value))
+    return rows
