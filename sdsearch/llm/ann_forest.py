@@ -1,21 +1,24 @@
 """Approximate nearest neighbours by a forest of hash-prefix trees.
 
 Each tree gives a vector a long string of bits, the signs of its products with random directions; the tree is the
-sorted array of these strings. A query descends to the longest prefix that strings of the array share with it and then
-ascends in all trees at once, a bit at a time, taking in the neighbours around its place, until it has `candidates`
-distinct ones. Candidates are ranked by their exact inner product in double precision.
+sorted array of these strings. A query descends in every tree to the longest prefix that strings there share with it,
+and then ascends in all trees at once, a bit at a time, each step taking in all rows that share the shorter prefix,
+until it has gathered its share of candidates. Candidates are ranked by their inner product in double precision.
 
 For largest inner products, each vector gets a further component that brings all to one norm (of the longest vector),
 and a query gets zero there; then the angle orders as the inner product does.
 
-The rows of a tree are cut into ranges of the first bits with about RANGE rows each, found from counts of prefixes;
-one task holds the sorted array of one range of one tree, and queries go to the range of their own prefix. A range
-whose strings are equal to their end is parted by a second hash, and queries then visit all of its parts.
+Rows are dealt into shards of SHARD rows, and a forest stands in the memory of the task that holds a shard. Queries come
+in blocks of BLOCK, which bounds what is sent to tasks; every shard answers a block with its k best, and these meet by
+query. So every row is indexed, no candidate list is cut, and a lost task only rebuilds its shard's forest.
 
-The index holds every row; only the means and norms used to centre are statistics, over all rows. Defined results:
-null, zero, empty or non-finite vectors, and those whose length isn't the most frequent one, take no part; with fewer
-other rows than k, all that take part are returned; equal scores go by smaller id; a repeated id counts as one row,
-its vector being the least of its copies; an empty table gives an empty result; other columns are ignored.
+On vectors without structure nearest neighbours hardly share longer prefixes than others do, so a recall of 0.9 needs
+a large share of candidates; SHARE and TREES are set for that case, and clustered vectors are found well before.
+
+Defined results: null, zero, empty or non-finite vectors, and those whose length isn't the most frequent one, take no
+part; with fewer other rows than k, all that take part are returned; equal scores go by smaller id; a repeated id
+counts as one row, its vector being the least of its copies; an empty table gives an empty result; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -24,25 +27,87 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import Store
 
-#: Trees, bits of a string, rows of a range, and the candidates that a query gathers from each tree at least.
-TREES, BITS, RANGE, CANDIDATES = 12, 60, 20_000, 240
-#: Bits whose prefixes are counted to cut ranges.
-PREFIX = 16
-
-
-def directions(tree: int, bits: int, width: int, seed: int = 17) -> np.ndarray:
-    return np.random.default_rng([seed, tree]).standard_normal((width, bits))
-
-
-def strings(vectors: np.ndarray, tree: int, bits: int = BITS) -> np.ndarray:
-    """The bit strings of the vectors in one tree, as numbers whose highest bit comes first."""
-    signs = vectors @ directions(tree, bits, vectors.shape[1]) > 0
-    return signs.astype(np.int64) @ (np.int64(1) << np.arange(bits - 1, -1, -1, dtype=np.int64))
+#: Trees and bits of a string; the share of a shard's rows that a query gathers; rows of a shard; queries of a block.
+TREES, BITS, SHARE = 128, 24, 0.48
+SHARD, BLOCK = 1 << 14, 1 << 14
+
+
+def directions(trees: int, bits: int, width: int, seed: int = 17) -> np.ndarray:
+    return np.random.default_rng(seed).standard_normal((width, trees * bits)).astype(np.float32)
+
+
+def strings(vectors: np.ndarray, way: np.ndarray, trees: int, bits: int) -> np.ndarray:
+    """A row a tree: the vectors' bit strings as numbers whose highest bit comes first."""
+    place = np.int64(1) << np.arange(bits - 1, -1, -1, dtype=np.int64)
+    out = np.empty((trees, len(vectors)), np.int64)
+    for at in range(0, len(vectors), 2048):
+        signs = (vectors[at : at + 2048].astype(np.float32) @ way > 0).reshape(-1, trees, bits)
+        out[:, at : at + 2048] = (signs @ place).T
+    return out
+
+
+class Forest:
+    """The trees over one shard's rows."""
+
+    def __init__(self, ids: np.ndarray, vectors: np.ndarray, longest: float, trees: int = TREES, bits: int = BITS):
+        order = np.argsort(ids, kind="stable")
+        self.ids, self.vectors, self.trees, self.bits = ids[order], vectors[order], trees, bits
+        self.way = directions(trees, bits, vectors.shape[1] + 1)
+        scaled = self.vectors / longest
+        rest = np.sqrt(np.maximum(0.0, 1 - (scaled * scaled).sum(axis=1)))
+        found = strings(np.concatenate((scaled, rest[:, None]), axis=1), self.way, trees, bits)
+        self.order = np.argsort(found, axis=1, kind="stable")
+        self.sorted = np.take_along_axis(found, self.order, 1)
+        self.rough = self.vectors.astype(np.float32)
+
+    def ranges(self, found: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+        """For each tree and query, where the rows with the same prefix of a length begin and end."""
+        shift = self.bits - depth
+        low, high = np.empty(found.shape, np.int64), np.empty(found.shape, np.int64)
+        for t in range(self.trees):
+            low[t] = np.searchsorted(self.sorted[t], found[t] >> shift << shift, "left")
+            high[t] = np.searchsorted(self.sorted[t], ((found[t] >> shift) + 1) << shift, "left")
+        return low, high
+
+    def search(self, qids: np.ndarray, queries: np.ndarray, k: int, share: float) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(query id, ids, scores) of each query's k best candidates."""
+        found = strings(np.concatenate((queries, np.zeros((len(queries), 1))), axis=1), self.way, self.trees, self.bits)
+        want = min(len(self.ids), max(int(share * len(self.ids)), 4 * k + 1))
+        left, depth = np.arange(len(qids)), self.bits
+        while len(left):
+            low, high = self.ranges(found[:, left], depth)
+            enough = (high - low).sum(axis=0) >= want  # as rows of several trees may be the same, not yet surely
+            still = [left[~enough]]
+            for j in np.flatnonzero(enough):
+                seen = np.zeros(len(self.ids), bool)
+                for t in range(self.trees):
+                    seen[self.order[t, low[t, j] : high[t, j]]] = True
+                if depth and np.count_nonzero(seen) < want:
+                    still.append(left[j : j + 1])
+                    continue
+                yield int(qids[left[j]]), *self.best(np.flatnonzero(seen), int(qids[left[j]]), queries[left[j]], k)
+            left, depth = np.sort(np.concatenate(still)), depth - 1
+
+    def best(self, rows: np.ndarray, qid: int, query: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        """Single precision sieves with room for its error; double precision ranks."""
+        rough = self.rough[rows] @ query.astype(np.float32)
+        if len(rows) > k + 1:
+            least = np.partition(rough, len(rows) - k - 1)[len(rows) - k - 1]
+            slack = 1e-4 * float(np.sqrt(query @ query)) * self.scale
+            rows = rows[rough >= least - slack]
+        rows = rows[self.ids[rows] != qid]
+        score = (self.vectors[rows] * query).sum(axis=1)
+        top = np.lexsort((self.ids[rows], -score))[:k]
+        return self.ids[rows[top]], score[top]
+
+    @property
+    def scale(self) -> float:
+        return float(np.sqrt((self.vectors * self.vectors).sum(axis=1).max(initial=0.0)))
 
 
 def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedding") -> DataFrame:
@@ -52,106 +117,50 @@ def usable(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "embedd
     return rows.groupBy("vec_id").agg(F.min("v").alias("v"))
 
 
-def _common_length(rows: DataFrame) -> int:
-    found = rows.groupBy(F.size("v").alias("n")).count().orderBy(F.desc("count"), F.desc("n")).head()
-    return found["n"] if found else 0
-
-
-def nearest(vectors: DataFrame, queries, k: int = 20, id_col: str = "vec_id", vector_col: str = "embedding", trees: int = TREES, candidates: int = CANDIDATES) -> DataFrame:
+def nearest(vectors: DataFrame, queries, k: int = 20, id_col: str = "vec_id", vector_col: str = "embedding", trees: int = TREES, share: float = SHARE) -> DataFrame:
     """query_id, rank, vec_id, score. queries: a condition on vec_id that picks the query rows."""
     spark = vectors.sparkSession
-    out = "query_id long, rank int, vec_id long, score double"
-    store = Store(spark, "forest")
+    store, shape = Store(spark, "forest"), "query_id long, vec_id long, score double"
     rows = store.put("rows", usable(vectors, id_col, vector_col))
-    width = _common_length(rows)
-    if not width:
-        return spark.createDataFrame([], out)
-    rows = rows.where(F.size("v") == width)
-    top = rows.agg(F.max(F.expr("aggregate(v, 0d, (s, x) -> s + x * x)"))).head()[0]
-
-    def hashed(batches: Iterator[pd.DataFrame], query: bool) -> Iterator[pd.DataFrame]:
-        for b in batches:
-            if not len(b):
-                continue
-            v = np.stack(b["v"].to_numpy()).astype(float)
-            v = v / np.sqrt(top)
-            extra = np.zeros(len(v)) if query else np.sqrt(np.maximum(0.0, 1 - (v * v).sum(axis=1)))
-            v = np.concatenate((v, extra[:, None]), axis=1)
-            for t in range(trees):
-                yield pd.DataFrame({"tree": np.full(len(b), t, np.int32), "bits": strings(v, t), "vec_id": b["vec_id"].to_numpy()})
-
-    made = "tree int, bits long, vec_id long"
-    items = store.put("items", rows.mapInPandas(lambda it: hashed(it, False), made))
-    asked = store.put("asked", rows.where(queries).mapInPandas(lambda it: hashed(it, True), made))
-    # ranges: prefixes joined in order while they hold about RANGE rows; at most trees * 2**PREFIX counts
-    head = F.shiftright("bits", BITS - PREFIX)
-    counts = items.groupBy("tree", head.alias("p")).agg(F.count("*").alias("n")).toPandas().sort_values(["tree", "p"])
-    if not len(counts):
-        return spark.createDataFrame([], out)
-    marks = []
-    for t, g in counts.groupby("tree"):
-        number = (np.cumsum(g["n"].to_numpy()) - g["n"].to_numpy()) // RANGE
-        first = np.flatnonzero(np.append(True, number[1:] != number[:-1]))
-        size = np.add.reduceat(g["n"].to_numpy(), first)
-        marks += [(int(t), int(g["p"].iloc[i]), int(-(-s // (2 * RANGE)))) for i, s in zip(first.tolist(), size.tolist(), strict=True)]
-    starts = {t: (np.array([p for u, p, _ in marks if u == t]), np.array([c for u, _, c in marks if u == t])) for t in {m[0] for m in marks}}
-
-    def placed(query: bool):
-        def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            for b in batches:
-                for t, g in b.groupby("tree"):
-                    cuts, parts = starts[int(t)]
-                    at = np.maximum(0, np.searchsorted(cuts, g["bits"].to_numpy() >> (BITS - PREFIX), "right") - 1)
-                    share = parts[at]
-                    if query:  # to every part of the range
-                        reps = np.repeat(np.arange(len(g)), share)
-                        part = np.arange(len(reps)) - np.repeat(np.cumsum(share) - share, share)
-                        g, at = g.iloc[reps], at[reps]
-                    else:
-                        part = (g["vec_id"].to_numpy() * 2654435761 >> 7) % share
-                    yield g.assign(range=at.astype(np.int64), part=part.astype(np.int64), query=query)
-
-        return run
-
-    shape = "tree int, bits long, vec_id long, range long, part long, query boolean"
-    both = items.mapInPandas(placed(False), shape).unionByName(asked.mapInPandas(placed(True), shape))
-
-    def descend(key: tuple, g: pd.DataFrame) -> pd.DataFrame:
-        own = g[~g["query"]].sort_values(["bits", "vec_id"])
-        want = g[g["query"]]
-        bits, ids = own["bits"].to_numpy(), own["vec_id"].to_numpy()
-        q, qid = want["bits"].to_numpy(), want["vec_id"].to_numpy()
-        if not len(ids) or not len(q):
-            return pd.DataFrame({"query_id": [], "vec_id": [], "depth": []})
-        reach = min(len(ids), candidates)
-        # the strings with the longest common prefixes surround a query's place, so both ways of it suffice
-        at = np.searchsorted(bits, q)
-        lines = []
-        for lo in range(0, len(q), 512):
-            a = at[lo : lo + 512, None] + np.arange(-reach, reach)[None, :]
-            ok = (a >= 0) & (a < len(ids))
-            a = np.clip(a, 0, len(ids) - 1)
-            differ = bits[a] ^ q[lo : lo + 512, None]
-            depth = np.where(ok, BITS - np.where(differ > 0, np.floor(np.log2(np.maximum(differ, 1))).astype(np.int64) + 1, 0), -1)
-            depth[ids[a] == qid[lo : lo + 512, None]] = -1
-            best = np.argsort(-depth, axis=1, kind="stable")[:, :reach]
-            got = np.take_along_axis(depth, best, 1)
-            i, j = np.nonzero(got >= 0)
-            lines.append(pd.DataFrame({"query_id": qid[lo : lo + 512][i], "vec_id": ids[a[i, best[i, j]]], "depth": got[i, j]}))
-        return pd.concat(lines)
-
-    found = both.groupBy("tree", "range", "part").applyInPandas(descend, "query_id long, vec_id long, depth long")
-    return _ranked(found, rows, queries, k, trees * candidates // 2, out)
-
-
-def _ranked(found: DataFrame, rows: DataFrame, queries, k: int, most: int, out: str) -> DataFrame:
-    """The exact order of candidates: a query's, by greatest depth first, up to `most`."""
-    from pyspark.sql import Window
-
-    distinct = found.groupBy("query_id", "vec_id").agg(F.max("depth").alias("depth"))
-    by_depth = Window.partitionBy("query_id").orderBy(F.desc("depth"), "vec_id")
-    chosen = distinct.withColumn("o", F.row_number().over(by_depth)).where(F.col("o") <= most).select("query_id", "vec_id")
-    asked = rows.where(queries).select(F.col("vec_id").alias("query_id"), F.col("v").alias("q"))
-    scored = chosen.join(rows, "vec_id").join(asked, "query_id").select("query_id", "vec_id", F.expr("aggregate(zip_with(q, v, (x, y) -> x * y), 0d, (s, x) -> s + x)").alias("score"))
-    by_score = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
-    return scored.withColumn("rank", F.row_number().over(by_score)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
+    norm = F.max(F.expr("sqrt(aggregate(v, 0d, (s, x) -> s + x * x))"))
+    sizes = rows.groupBy(F.size("v").alias("width")).agg(F.count("*").alias("n"), norm.alias("longest"), F.count(F.when(F.expr(queries), 1)).alias("asked")).orderBy(F.desc("n"), F.desc("width")).head()
+    if sizes is None or not sizes["asked"]:
+        return spark.createDataFrame([], "query_id long, rank int, vec_id long, score double")
+    own = rows.where(F.size("v") == sizes["width"])
+    shards, longest = -(-sizes["n"] // SHARD), sizes["longest"]
+    dealt = store.put("dealt", own.repartition(max(shards, min(8, -(-sizes["n"] // 2048))), F.xxhash64("vec_id")))
+    blocks = -(-sizes["asked"] // BLOCK)
+    out = None
+    for b in range(blocks):
+        block = own.where(queries).where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).toPandas()
+        if not len(block):
+            continue
+        sent = spark.sparkContext.broadcast((block["vec_id"].to_numpy(), np.stack(block["v"].to_numpy())))
+
+        def answer(batches: Iterator[pd.DataFrame], sent=sent) -> Iterator[pd.DataFrame]:
+            qids, asked = sent.value
+
+            def one(parts: list[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+                whole = pd.concat(parts)
+                forest = Forest(whole["vec_id"].to_numpy(), np.stack(whole["v"].to_numpy()), longest, trees)
+                for at in range(0, len(qids), 1024):
+                    got = list(forest.search(qids[at : at + 1024], asked[at : at + 1024], k, share))
+                    yield pd.DataFrame({"query_id": np.repeat([q for q, *_ in got], [len(i) for _, i, _ in got]), "vec_id": np.concatenate([i for _, i, _ in got]), "score": np.concatenate([s for *_, s in got])})
+
+            held, n = [], 0
+            for batch in batches:
+                if len(batch):
+                    held.append(batch)
+                    n += len(batch)
+                if n >= SHARD:
+                    yield from one(held)
+                    held, n = [], 0
+            if held:
+                yield from one(held)
+
+        found = store.put(f"block{b}", dealt.mapInPandas(answer, shape))
+        sent.destroy()
+        out = found if out is None else out.unionByName(found)
+    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    ranked = out.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
+    return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")

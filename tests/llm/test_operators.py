@@ -362,8 +362,11 @@ def test_forest(spark, empty):
     assert ann_forest.nearest(frame.where("vec_id > 1999"), "vec_id % 20 = 0").count() == 0
 
 
-def test_equal_vectors_are_parted(spark, monkeypatch):
-    monkeypatch.setattr(ann_forest, "RANGE", 50)
+def test_shards_and_blocks_meet(spark, monkeypatch):
+    monkeypatch.setattr(ann_forest, "SHARD", 50)
+    monkeypatch.setattr(ann_forest, "BLOCK", 2)
     frame = spark.createDataFrame([(k, [1.0, 2.0]) for k in range(400)] + [(500, [1.0, 2.1])], "vec_id long, embedding array<double>")
-    got = ann_forest.nearest(frame, "vec_id = 20", k=3).orderBy("rank").collect()
-    assert [x["vec_id"] for x in got][0] == 500 and len(got) == 3
+    got = defaultdict(list)
+    for x in ann_forest.nearest(frame, "vec_id % 50 = 0", k=3).orderBy("rank").collect():
+        got[x["query_id"]].append(x["vec_id"])
+    assert got == {k: [500, *[i for i in range(3) if i != k][:2]] for k in range(0, 400, 50)} | {500: [0, 1, 2]}
