@@ -3,7 +3,7 @@ it be written shortest.
 
 Letters only, in lower case, count. A text is compressed in blocks, so that it leans on the dictionary and not on
 itself; a short one also by its endings after each word, which refines sizes in whole bytes. A narrow margin between
-the best two languages rejects a text.
+the best two languages gets a second look in small windows; if it stays narrow, the text is rejected.
 
 Learning takes a bounded sample: about SAMPLE_ROWS rows of each language by a hash of the id, the first SAMPLE_POINTS
 code points of each, until a dictionary has DICTIONARY bytes.
@@ -26,8 +26,9 @@ from pyspark.sql import functions as F
 from .common import remainder, slices
 
 SAMPLE_ROWS, SAMPLE_POINTS, DICTIONARY = 400, 600, 128 << 10
-#: Bytes of a block, below which a text counts as short, level of compression, and the least margin.
-BLOCK, SHORT, LEVEL, MARGIN = 600, 200, 5, 0.0
+#: Bytes of a block, below which a text counts as short, of a window for second looks, level of compression, and the
+#: margin that still rejects.
+BLOCK, SHORT, WINDOW, LEVEL, MARGIN = 600, 200, 64, 5, 0.0
 _OTHER = re.compile(r"[\W\d_]+")
 UNKNOWN = "und"
 
@@ -46,6 +47,12 @@ def _compressors(dictionaries: tuple[tuple[str, bytes], ...]) -> list[tuple[str,
     return out
 
 
+def _sizes(blocks: list[bytes], dictionaries: tuple[tuple[str, bytes], ...]) -> list[tuple[int, str]]:
+    """(bytes, language), fewest first, without what empty frames take."""
+    empty = 9 * len(blocks)
+    return sorted((max(1, sum(len(c.compress(b)) for b in blocks) - empty), lang) for lang, c in _compressors(dictionaries))
+
+
 def classify(text: str | None, dictionaries: tuple[tuple[str, bytes], ...], margin: float = MARGIN) -> tuple[str, float, bool]:
     """(language, score, rejected); the score grows from 0 with the margin between the best two languages."""
     data = letters(text)
@@ -54,10 +61,11 @@ def classify(text: str | None, dictionaries: tuple[tuple[str, bytes], ...], marg
     blocks = [data[k : k + BLOCK] for k in range(0, len(data), BLOCK)]
     if len(data) <= SHORT:
         blocks += [data[k + 1 :] for k, c in enumerate(data) if c == 32]
-    empty = 9 * len(blocks)  # what an empty frame takes
-    sizes = sorted((max(1, sum(len(c.compress(b)) for b in blocks) - empty), lang) for lang, c in _compressors(dictionaries))
+    sizes = _sizes(blocks, dictionaries)
     if len(sizes) == 1:
         return sizes[0][1], 1.0, False
+    if 1 - sizes[0][0] / sizes[1][0] <= margin:  # a second look in small windows, one from each word
+        sizes = _sizes(blocks + [data[k + 1 : k + 1 + WINDOW] for k, c in enumerate(data) if c == 32], dictionaries)
     gap = 1 - sizes[0][0] / sizes[1][0]
     return sizes[0][1], gap / (gap + 0.02) if gap else 0.0, gap <= margin
 
