@@ -496,10 +496,10 @@ def _sized(s: SparkSession, d: str) -> DataFrame:
 
 # workloads ---------------------------------------------------------------------------------------------------------
 
-key("workload_sigma_q16")(lambda s, d: workloads.sweep_sigma(s, d, 16, 4, (1, 2, 4)))
-key("workload_sigma_q24")(lambda s, d: workloads.sweep_sigma(s, d, 24, 4, (1, 2, 4)))
+key("workload_sigma_q16")(lambda s, d: workloads.sweep_sigma(s, d, 16, 4, (1, 2, 3, 4), 4, min_rare=5))
+key("workload_sigma_q24")(lambda s, d: workloads.sweep_sigma(s, d, 24, 4, (1, 2, 3, 4), 4, min_rare=7))
 key("workload_lambda")(lambda s, d: workloads.sweep_lambda(s, d, count=3, lams=(0.0, 0.5, 1.0, 2.0)))
-key("workload_max_edges")(lambda s, d: workloads.sweep_max_edges(s, d, count=3, ms=(1, 2, 3)))
+key("workload_max_edges")(lambda s, d: workloads.sweep_max_edges(s, d, count=3, ms=(1, 2, 3, 4)))
 key("workload_eps")(lambda s, d: workloads.sweep_eps(s, d, count=3))
 key("workload_partitions")(lambda s, d: workloads.partitions(s, d, count=3))
 key("workload_even_labels")(lambda s, d: workloads.even_labels(s, d, count=3))

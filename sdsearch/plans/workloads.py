@@ -49,18 +49,18 @@ def sweep_sigma(spark: SparkSession, sf_dir: str, edges: int = 16, count: int =
     return counts(f"{name}_q{edges}", index, queries, {f"sigma={s}": SearchConfig(s, max_edges=m) for s in sigmas})
 
 
-def sweep_lambda(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 6, lams=(0.0, 0.25, 0.5, 0.75, 1.0, 2.0, 10.0), m: int = 3, sigma: float = 2.0) -> DataFrame:
+def sweep_lambda(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 6, lams=(0.0, 0.25, 0.5, 0.75, 1.0, 2.0, 10.0), m: int = 4, sigma: float = 2.0) -> DataFrame:
     db, index = _prepared(spark, sf_dir, "basket", m)
-    queries = sampler.sample(db, edges, count, min_rare=2)
-    return counts("lambda", index, queries, {f"lam={x}": SearchConfig(sigma, lam=x, max_edges=m) for x in lams})
+    queries = sampler.sample(db, edges, count, min_rare=5)
+    return counts("lambda", index, queries, {f"lam={x}": SearchConfig(sigma, lam=x, max_edges=m, disjoint="edge") for x in lams})
 
 
-def sweep_max_edges(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 6, ms=(1, 2, 3, 4), sigma: float = 2.0) -> DataFrame:
+def sweep_max_edges(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 6, ms=(1, 2, 3, 4), sigma: float = 1.0) -> DataFrame:
     """Fragments up to m edges; shape-only pruning uses the same shapes."""
     out = None
     for m in ms:
         db, index = _prepared(spark, sf_dir, "basket", m)
-        queries = sampler.sample(db, edges, count, min_rare=2)
+        queries = sampler.sample(db, edges, count, min_rare=5)
         one = counts("max_edges", index, queries, {f"m={m}": SearchConfig(sigma, max_edges=m)})
         out = one if out is None else out.unionByName(one)
     return out
@@ -155,9 +155,9 @@ def timings(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 4, m
     return spark.createDataFrame(rows, "stage string, seconds double")
 
 
-def reductions(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 8, sigmas=(1, 2, 4), m: int = 3) -> DataFrame:
+def reductions(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 8, sigmas=(1, 2, 4), m: int = 4) -> DataFrame:
     """Per group of queries and sigma: candidates by shape alone over candidates of the filter."""
-    rows = stored(sweep_sigma(spark, sf_dir, edges, count, sigmas, m, min_rare=2), "rows")
+    rows = stored(sweep_sigma(spark, sf_dir, edges, count, sigmas, m, min_rare=5), "rows")
     return metrics.reduction(rows, _prepared(spark, sf_dir, "basket", m)[1].n)
 
 
