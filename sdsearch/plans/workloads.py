@@ -130,11 +130,11 @@ def quality(spark: SparkSession, sf_dir: str, edges: int = 6, count: int = 4, m:
     return metrics.filter_quality(found, full_scan(db, queries, index.distance, sigma), queries)
 
 
-def large_answers(spark: SparkSession, sf_dir: str, edges: int, count: int = 4, m: int = 3, sigma: float = 2.0) -> DataFrame:
-    """qid, gid, distance of searches for large queries."""
+def large_answers(spark: SparkSession, sf_dir: str, edges: int, count: int = 2, m: int = 4, sigma: float = 1.0, max_steps: int = 20_000) -> DataFrame:
+    """qid, gid, distance, complete of searches for large queries; graphs whose search was cut off are told apart."""
     db, index = _prepared(spark, sf_dir, "basket", m)
-    queries = sampler.sample(db, edges, count, min_rare=2)
-    return run(db, index, queries, SearchConfig(sigma, max_edges=m, max_steps=200_000)).select("qid", "gid", "distance", "complete")
+    queries = sampler.sample(db, edges, count, min_rare=5)
+    return run(db, index, queries, SearchConfig(sigma, max_edges=m, max_steps=max_steps)).select("qid", "gid", "distance", "complete")
 
 
 def timings(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 4, m: int = 3, sigma: float = 2.0) -> DataFrame:
