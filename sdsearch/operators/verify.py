@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -49,6 +50,32 @@ class Graph:
         return cls(near, {int(v["vid"]): (v["vlabel"], v["vweight"]) for v in vs})
 
 
+def domains(q: Query, g: Graph, degree: dict, d: Distance | Mixed, sigma: float) -> dict:
+    """For each query vertex, the vertices that it can be laid on within sigma: of enough links, of labels near enough
+    (each label that lacks a partner costs one, where costs are units), and beside possible places of its neighbours."""
+    unit = isinstance(d, Distance) and not d.numeric and d.use_e and d.score_e is None
+    beside: dict = {}
+    need: dict = {}
+    for a, b, label, _ in q.edges:
+        for v, w in ((a, b), (b, a)):
+            beside.setdefault(v, set()).add(w)
+            need.setdefault(v, Counter())[label] += 1
+    have = {x: Counter(value[0] for value in near.values()) for x, near in g.near.items()} if unit and sigma != INF else None
+
+    def lacks(v, x) -> float:
+        return sum(max(0, n - have[x][label]) for label, n in need[v].items()) * d.scale if have else 0.0
+
+    out = {v: {x for x, near in g.near.items() if len(near) >= degree[v] and lacks(v, x) <= sigma} for v in degree}
+    changed = True
+    while changed:
+        changed = False
+        for v, places in out.items():
+            kept = {x for x in places if all(not out[w].isdisjoint(g.near[x]) for w in beside[v])}
+            if len(kept) < len(places):
+                out[v], changed = kept, True
+    return out
+
+
 def best_image(q: Query, g: Graph, d: Distance | Mixed, sigma: float = INF, max_steps: int | None = None, order: list[int] | None = None, first: bool = False) -> tuple[float, dict | None, bool]:
     """(least distance, the image that has it, whether the search was complete): inf and None if none is within sigma.
 
@@ -66,6 +93,9 @@ def best_image(q: Query, g: Graph, d: Distance | Mixed, sigma: float = INF, max_
         for v in e[:2]:
             degree[v] = degree.get(v, 0) + 1
     best, image, steps, complete = INF, None, 0, True
+    domain = domains(q, g, degree, d, sigma) if len(q.edges) > 4 else {v: g.near for v in degree}
+    if not all(domain.values()):
+        return best, image, complete
 
     def place(v, x) -> float:
         return cost(at_vertex[v], g.vertices[x], True) if use_v else 0.0
@@ -88,7 +118,7 @@ def best_image(q: Query, g: Graph, d: Distance | Mixed, sigma: float = INF, max_
                 go(k + 1, so_far + cost((label, w), x, False), to, used)
             return
         if a not in to and b not in to:
-            starts = [x for x in g.near if x not in used and len(g.near[x]) >= degree[a]]
+            starts = [x for x in domain[a] if x not in used and len(g.near[x]) >= degree[a]]
         else:
             starts = [to[a] if a in to else to[b]]
             if b in to:
@@ -97,7 +127,7 @@ def best_image(q: Query, g: Graph, d: Distance | Mixed, sigma: float = INF, max_
         for s in starts:
             base = 0.0 if a in to else place(a, s)
             for x, value in g.near[s].items():
-                if x not in used and x != s and len(g.near[x]) >= degree[b]:
+                if x not in used and x != s and x in domain[b] and len(g.near[x]) >= degree[b]:
                     ways.append((base + cost((label, w), value, False) + place(b, x), s, x))
         ways.sort()
         for extra, s, x in ways:

@@ -171,7 +171,7 @@ def test_bounded_search_equals_all_maps(seed):
     r = random.Random(seed)
     es, vs = _random_graph(r, 6, 0.5)
     g = Graph.of([{"vid": v, "vlabel": x, "vweight": w} for v, (x, w) in vs.items()], [{"src": a, "dst": b, "elabel": x, "eweight": w} for a, b, x, w in es])
-    qs, qv = _random_graph(r, 4, 0.6)
+    qs, qv = _random_graph(r, r.choice([4, 5]), 0.7)
     if not qs:
         return
     q = en.make_query(0, qs, qv)
