@@ -24,14 +24,14 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from .common import SLICE_BYTES, slices, texts_of
+from .common import slices, texts_of
 
 #: Distinct pre-tokens kept in a worker; beyond it the memory starts anew (results don't depend on it).
 KEPT_WORDS = 300_000
 _NONE = np.iinfo(np.int64).max
 _STRIDE = 1 << 20
-#: Places of a rank up to which they are handled one by one.
-_FEW = 8
+#: Places of a rank up to which they are handled one by one, and words whose symbols are in one array.
+_FEW, _TOGETHER = 8, 50_000
 
 #: Texts of these characters only are cut by our own pattern; others by the library's splitter, whose Unicode tables rule.
 _PLAIN = regex.compile(r"[^\t\n\r\x20-\x7e\xa1-įı-ɏ]")
@@ -76,6 +76,11 @@ class PairIndexEncoder:
 
     def encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """All ids in order, and where each word's begin (one more entry than words)."""
+        parts = [self._encode(words[k : k + _TOGETHER]) for k in range(0, len(words), _TOGETHER)]
+        shifts = np.cumsum([0, *(len(ids) for ids, _ in parts)])
+        return np.concatenate([np.zeros(0, np.int64), *(ids for ids, _ in parts)]), np.concatenate([np.zeros(1, np.int64), *(cuts[1:] + s for (_, cuts), s in zip(parts, shifts, strict=False))])
+
+    def _encode(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         sizes = np.fromiter(map(len, words), np.int64, len(words))
         raw = np.frombuffer(b"".join(words), np.uint8)
         begins = np.cumsum(sizes + 1) - sizes  # a separator stands before each word, and one at the end
@@ -151,7 +156,7 @@ class PairIndexEncoder:
             note(beside[sym[beside] >= 0])
         alive = sym >= 0
         ends = np.cumsum(alive)
-        return sym[alive], np.append(0, ends[begins + sizes - 1]) if len(words) else np.zeros(1, np.int64)
+        return sym[alive], np.append(0, ends[begins + sizes - 1])
 
 
 class ByteBpe:
@@ -255,7 +260,7 @@ def digests(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         c = coder(vocabulary)
-        for b in slices(batches, limit=2 * SLICE_BYTES):
+        for b in slices(batches):
             counts, ids_hash, text_hash = [], [], []
             for codes in c.codes(b.column("text").to_pylist()):
                 listed = ",".join(map(c.id_text.__getitem__, codes))

@@ -42,7 +42,7 @@ from .common import Store, slices, texts_of
 #: Pieces packed together, the share of its tokens from which a sequence is left as it is, and levels of repacking.
 GROUP, FILL, LEVELS = 12_000, 0.97, 6
 #: Bytes of text that are encoded at once, and distinct words whose ids a worker remembers.
-SLICE = 12 << 20
+SLICE = 5 << 20
 KEPT_WORDS = 400_000
 #: Bytes of Latin-1 that make a plain text, and of them white space, letters and single marks.
 _LATIN1 = bytes([9, 10, 13, *range(0x20, 0x7F), *range(0xA1, 0x100)])
