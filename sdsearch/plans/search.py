@@ -70,6 +70,14 @@ def lower_bound(dist: DataFrame, partition: DataFrame, inside: DataFrame) -> Dat
     return inside.join(parts, ["qid", "gid"], "left").select("qid", "gid", F.coalesce("lower_bound", F.lit(0.0)).alias("lower_bound"))
 
 
+def bounded_intersection(dist: DataFrame, wanted: DataFrame) -> DataFrame:
+    """qid, gid, lower_bound of graphs that every probe of a query reaches: both in one aggregation.
+
+    wanted: qid, probe, times (how many chosen fragments are that probe, maybe none), need (probes of the query)."""
+    sums = dist.join(F.broadcast(wanted), "probe").groupBy("qid", "gid").agg(F.count("*").alias("have"), F.max("need").alias("need"), F.sum(F.col("d") * F.col("times")).alias("lower_bound"))
+    return sums.where("have = need").select("qid", "gid", "lower_bound")
+
+
 def choose_partition(fragments: list[Fragment], w: dict[int, float], config: SearchConfig) -> list[Fragment]:
     """w: weight by fid. Fragments of no weight add nothing to a bound and are left out."""
     live = {f.fid: f for f in fragments if w.get(f.fid, 0.0) > 0}
@@ -103,8 +111,9 @@ def plan(index: FragmentIndex, queries: list[Query], config: SearchConfig) -> Pl
     asked = {key: p for key, p in probe_of.items() if any((f.class_key, f.vec) == key for fs in fragments.values() for f in fs)}
     dist = rangequery.fragment_distance(index, asked, config.sigma, config.index_kind) if asked else _rows(spark, [], "probe int, gid long, d double")
     dist = stored(dist, "dist")
-    names = _rows(spark, [(p,) for p in sorted(asked.values())], "probe int")
-    weights = {r["probe"]: r["w"] for r in selectivity.weights(dist, n, config.sigma, config.lam, names).collect()} if asked else {}
+    # probes that reach no graph have no row: they weigh the cutoff
+    weights = dict.fromkeys(asked.values(), float(config.lam * config.sigma)) if n else dict.fromkeys(asked.values(), 0.0)
+    weights |= {r["probe"]: r["w"] for r in selectivity.weights(dist, n, config.sigma, config.lam).collect()} if asked else {}
     if config.eps is not None:
         kept = {qid: [f for f in fs if weights[probe_of[f.class_key, f.vec]] > config.eps] for qid, fs in fragments.items()}
         lost = [qid for qid, fs in kept.items() if not fs and fragments[qid]]
@@ -120,13 +129,13 @@ def plan(index: FragmentIndex, queries: list[Query], config: SearchConfig) -> Pl
         for f in fs:
             key = (qid, probe_of[f.class_key, f.vec])
             times[key] = times.get(key, 0) + 1
-    partition = _rows(spark, [(qid, p, m) for (qid, p), m in sorted(times.items())], "qid long, probe int, times int")
     if config.algo == "per_graph":
         from .baselines import per_graph_bounds
 
         bounded = per_graph_bounds(dist, inside, fragments, probe_of, config)
     else:
-        bounded = lower_bound(dist, partition, inside)
+        bounded = bounded_intersection(dist, _rows(spark, [(qid, p, times.get((qid, p), 0), sum(w[0] == qid for w in wanted)) for qid, p in wanted], "qid long, probe int, times int, need long"))
+        bounded = bounded.unionByName(everything.withColumn("lower_bound", F.lit(0.0)))
     return Plan(fragments, probe_of, weights, chosen, dist, inside, bounded.where(config.within(F.col("lower_bound"))))
 
 
