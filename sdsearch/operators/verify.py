@@ -147,7 +147,6 @@ def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mi
     Graphs of pairs are fetched by a semi-join and matched a row at a time; queries, which are small, go with the task.
     With max_steps a search that was cut off is reported as not complete, and never dropped."""
     by = {q.qid: q for q in queries}
-    orders = {q.qid: match_order(q) for q in queries}
     wanted = pairs.select("qid", "gid")
     rows = pack(db.keep(wanted.select("gid").distinct())).join(wanted.groupBy("gid").agg(F.collect_set("qid").alias("qids")), "gid")
 
@@ -155,9 +154,9 @@ def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mi
         for batch in batches:
             out = []
             for gid, vs, es, qids in zip(batch["gid"], batch["vs"], batch["es"], batch["qids"], strict=True):
-                g = Graph.of(vs, es)
+                g, common = Graph.of(vs, es), Counter(e["elabel"] for e in es)
                 for qid in sorted(map(int, qids)):
-                    best, image, complete = best_image(by[qid], g, d, sigma, max_steps, orders[qid], shape_only)
+                    best, image, complete = best_image(by[qid], g, d, sigma, max_steps, match_order(by[qid], common), shape_only)
                     if image is not None and (best < sigma if strict else best <= sigma) or not complete:
                         out.append((qid, gid, None if image is None else best, None if image is None else {str(k): v for k, v in image.items()}, complete))
             yield pd.DataFrame(out, columns=["qid", "gid", "distance", "mapping", "complete"]).astype({"qid": "int64", "gid": "int64"})
