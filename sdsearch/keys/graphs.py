@@ -44,7 +44,6 @@ FIXED = {
     "r6": [(1, 2, "a"), (2, 3, "b"), (3, 4, "a"), (4, 5, "b"), (5, 6, "a"), (6, 1, "c")],
 }
 UNIT = mutation(edge_only=True)
-FEW = "gid < 200"
 
 
 def fixed(name: str, qid: int = 0) -> en.Query:
@@ -56,14 +55,13 @@ def sql_shape(name: str) -> tuple[list[tuple[int, int]], list[str]]:
 
 
 @functools.lru_cache(32)
-def db(spark: SparkSession, sf_dir: str, name: str = "basket", few: bool = False) -> GraphDb:
-    own = graphdb.ALL[name](spark, sf_dir)
-    return (own.where(FEW) if few else own).stored()
+def db(spark: SparkSession, sf_dir: str, name: str = "basket") -> GraphDb:
+    return graphdb.ALL[name](spark, sf_dir).stored()
 
 
 @functools.lru_cache(32)
-def index(spark: SparkSession, sf_dir: str, m: int = 3, few: bool = False, name: str = "basket") -> ix.FragmentIndex:
-    return ix.build(db(spark, sf_dir, name, few), feat.all_up_to(m), UNIT)
+def index(spark: SparkSession, sf_dir: str, m: int = 3, name: str = "basket") -> ix.FragmentIndex:
+    return ix.build(db(spark, sf_dir, name), feat.all_up_to(m), UNIT)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -74,8 +72,6 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 BE = f"WITH {sql.BASKET} "
 BS = f"WITH {sql.BASKET}, {sql.SYM} "
 BSV = f"WITH {sql.BASKET}, {sql.BASKET_V}, {sql.SYM} "
-FEW_E = sql.BASKET.replace("GROUP BY ALL))", "GROUP BY ALL) WHERE gid < 200)")
-FS = f"WITH {FEW_E}, {sql.SYM} "
 
 # graph databases --------------------------------------------------------------------------------------------------
 
@@ -97,9 +93,9 @@ key("graph_stats", f"""WITH {sql.BASKET}, {sql.BASKET_V}, n AS (SELECT gid, coun
     SELECT count(*) AS graphs, CAST(sum(n) AS BIGINT) AS vertices, CAST(sum(m) AS BIGINT) AS edges, max(n) AS max_v, max(m) AS max_e FROM n JOIN m USING (gid)""")(lambda s, d: graphdb.stats(graphdb.basket(s, d)))
 key("graph_degree_hist", BS + "SELECT degree, count(*) AS n FROM (SELECT gid, u, count(*) AS degree FROM s GROUP BY gid, u) GROUP BY degree")(lambda s, d: graphdb.degree_histogram(db(s, d)))
 key("graph_label_hist", BE + "SELECT elabel, count(*) AS n FROM e GROUP BY elabel")(lambda s, d: graphdb.label_histogram(db(s, d)))
-key("graph_normalize", BE + "SELECT gid, src, dst, elabel, eweight FROM e WHERE gid < 200")(lambda s, d: _normalized(db(s, d, few=True)))
+key("graph_normalize", BE + "SELECT gid, src, dst, elabel, eweight FROM e")(lambda s, d: _normalized(db(s, d)))
 key("graph_pack", BE + "SELECT gid, count(*) AS n_e, string_agg(concat_ws('-', src, dst), ',' ORDER BY src, dst) AS es FROM e GROUP BY gid")(lambda s, d: graphdb.pack(db(s, d)).select("gid", F.col("n_e").cast("long").alias("n_e"), F.array_join(F.transform("es", lambda e: F.concat_ws("-", e["src"], e["dst"])), ",").alias("es")))
-key("graph_unpack", BE + "SELECT gid, src, dst, elabel FROM e WHERE gid < 200")(lambda s, d: graphdb.unpack(graphdb.pack(db(s, d, few=True))).edges.select("gid", "src", "dst", "elabel"))
+key("graph_unpack", BE + "SELECT gid, src, dst, elabel FROM e")(lambda s, d: graphdb.unpack(graphdb.pack(db(s, d))).edges.select("gid", "src", "dst", "elabel"))
 key("skeleton_strip", BE + "SELECT gid, src, dst FROM e")(lambda s, d: S.strip(db(s, d).edges))
 
 
@@ -125,7 +121,7 @@ for _name, _sk in SHAPES.items():
     key(f"index_dict_{_name}", BS + f"SELECT DISTINCT {_least} AS vec FROM ({_all})")(lambda s, d, k=_sk: en.to_images(db(s, d), k, UNIT).select(F.array_join("vec", ",").alias("vec")).distinct())
     key(f"index_postings_{_name}", BS + f"SELECT {_least} AS vec, gid, CAST(count(*) / {len(_sk.vperms)} AS BIGINT) AS n_occ FROM ({_all}) GROUP BY ALL")(lambda s, d, k=_sk: en.to_images(db(s, d), k, UNIT).groupBy(F.array_join("vec", ",").alias("vec"), "gid").agg(F.count("*").alias("n_occ")))
 _r6 = S.ring(6)
-key("frag_ring6_counts", FS + f"SELECT gid, CAST(count(*) / 12 AS BIGINT) AS n FROM ({sql.placements([(0, 1), (1, 2), (2, 3), (3, 4), (4, 5), (5, 0)])}) GROUP BY gid")(lambda s, d: en.by_pattern(db(s, d, few=True).edges, _r6, once=True).groupBy("gid").agg(F.count("*").alias("n")))
+key("frag_ring6_counts", BS + f"SELECT gid, CAST(count(*) / 12 AS BIGINT) AS n FROM ({sql.placements([(0, 1), (1, 2), (2, 3), (3, 4), (4, 5), (5, 0)])}) GROUP BY gid")(lambda s, d: en.by_pattern(db(s, d).edges, _r6, once=True).groupBy("gid").agg(F.count("*").alias("n")))
 _tri = sql.placements([(0, 1), (1, 2), (2, 0)])
 for _name, _with in (("trail", sql.TRAIL), ("prose", sql.words("documents", "doc_id"))):
     key(f"frag_triangle_{_name}", f"WITH {_with}, {sql.SYM} SELECT gid, CAST(count(*) / 6 AS BIGINT) AS n FROM ({_tri}) GROUP BY gid")(lambda s, d, n=_name: en.by_pattern(db(s, d, n).edges, S.ring(3), once=True).groupBy("gid").agg(F.count("*").alias("n")))
@@ -139,11 +135,11 @@ def _by_size(rows: DataFrame) -> DataFrame:
 
 def _growth_sql() -> str:
     parts = [f"SELECT gid, {sk.n_e} AS n_e, count(*) / {len(sk.vperms)} AS c FROM ({sql.placements([sk.edges[k] for k, _ in sk.join_order()])}) GROUP BY gid" for sk in S.catalogue(3)]
-    return FS + f"SELECT gid, n_e, CAST(sum(c) AS BIGINT) AS n FROM ({' UNION ALL '.join(parts)}) GROUP BY gid, n_e"
+    return BS + f"SELECT gid, n_e, CAST(sum(c) AS BIGINT) AS n FROM ({' UNION ALL '.join(parts)}) GROUP BY gid, n_e"
 
 
-key("frag_by_growth", _growth_sql())(lambda s, d: _by_size(en.by_growth(graphdb.pack(db(s, d, few=True)), 3)))
-key("frag_by_pattern", _growth_sql())(lambda s, d: _by_size(en.images(db(s, d, few=True), S.catalogue(3), UNIT)))
+key("frag_by_growth", _growth_sql())(lambda s, d: _by_size(en.by_growth(graphdb.pack(db(s, d)), 3)))
+key("frag_by_pattern", _growth_sql())(lambda s, d: _by_size(en.images(db(s, d), S.catalogue(3), UNIT)))
 _support = " UNION ALL ".join(f"SELECT '{n}' AS shape, count(DISTINCT gid) AS support FROM ({sql.placements(list(k.edges))})" for n, k in SHAPES.items())
 
 
@@ -165,8 +161,7 @@ key("contain_whole_graph", f"WITH {sql.basket('l_orderkey')}, {sql.SYM}, n AS (S
 )
 for _n in FIXED:
     _e, _l = sql_shape(_n)
-    _big = len(_e) > 4
-    key(f"md_min_{_n}", (FS if _big else BS) + sql.least_distance(_e, _l))(lambda s, d, n=_n, b=_big: verify.minimum(fixed(n), db(s, d, few=b), UNIT))
+    key(f"md_min_{_n}", BS + sql.least_distance(_e, _l))(lambda s, d, n=_n: verify.minimum(fixed(n), db(s, d), UNIT))
 key("md_min_edge_only_joins", BS + sql.least_distance(*sql_shape("p3")))(lambda s, d: verify.joins(db(s, d), fixed("p3"), UNIT))
 _VQ = {1: "B1", 2: "ASIA", 3: "B2"}
 _VE = [(1, 2, "b"), (2, 3, "c")]
@@ -357,25 +352,25 @@ key("query_fragments", f"SELECT * FROM (VALUES {', '.join(f'({m}, {sum(len(f.ese
 _CONFIG = SearchConfig(SIGMA, max_edges=3)
 
 
-def _answers(names: list[str], config: SearchConfig, few: bool = False, m: int = 3):
+def _answers(names: list[str], config: SearchConfig, m: int = 3):
     def run(s: SparkSession, d: str) -> DataFrame:
         qs = [fixed(n, k) for k, n in enumerate(names)]
-        return search.run(db(s, d, few=few), index(s, d, m, few), qs, config).select("qid", "gid", "distance")
+        return search.run(db(s, d), index(s, d, m), qs, config).select("qid", "gid", "distance")
 
     return run
 
 
-def _answers_sql(names: list[str], test: str, few: bool = False) -> str:
+def _answers_sql(names: list[str], test: str) -> str:
     parts = [f"SELECT CAST({k} AS BIGINT) AS qid, gid, distance FROM ({sql.least_distance(*sql_shape(n))}) WHERE distance {test}" for k, n in enumerate(names)]
-    return (FS if few else BS) + " UNION ALL ".join(parts)
+    return BS + " UNION ALL ".join(parts)
 
 
 key("answers_q3", _answers_sql(["p3"], "<= 1"))(_answers(["p3"], SearchConfig(1, max_edges=3)))
 key("answers_q4", _answers_sql(["p4y"], "<= 2"))(_answers(["p4y"], _CONFIG))
 key("answers_q4_ring", _answers_sql(["r4x"], "<= 1"))(_answers(["r4x"], SearchConfig(1, max_edges=3)))
-key("answers_q6", _answers_sql(["q6x"], "<= 2", True))(_answers(["q6x"], _CONFIG, True))
-key("answers_q6_path", _answers_sql(["q6y"], "<= 1", True))(_answers(["q6y"], SearchConfig(1, max_edges=3), True))
-key("answers_ring6", _answers_sql(["r6"], "<= 1", True))(_answers(["r6"], SearchConfig(1, max_edges=3), True))
+key("answers_q6", _answers_sql(["q6x"], "<= 2"))(_answers(["q6x"], _CONFIG))
+key("answers_q6_path", _answers_sql(["q6y"], "<= 1"))(_answers(["q6y"], SearchConfig(1, max_edges=3)))
+key("answers_ring6", _answers_sql(["r6"], "<= 1"))(_answers(["r6"], SearchConfig(1, max_edges=3)))
 key("answers_strict", _answers_sql(["p4y"], "< 2"))(_answers(["p4y"], SearchConfig(2, strict=True, max_edges=3)))
 key("answers_sigma0", _answers_sql(["p4x"], "= 0"))(_answers(["p4x"], SearchConfig(0, max_edges=3)))
 key("answers_sigma_all", _answers_sql(["p3"], "<= 3"))(_answers(["p3"], SearchConfig(3, max_edges=3)))
@@ -384,21 +379,21 @@ key("answers_by_joins", _answers_sql(["p4y"], "<= 1"))(_answers(["p4y"], SearchC
 for _kind in ("trie", "pivots", "pieces"):
     key(f"answers_{_kind}", _answers_sql(["r4y"], "<= 1"))(_answers(["r4y"], SearchConfig(1, max_edges=3, index_kind=_kind)))
 for _algo in ("kset", "exact", "random", "single", "edges", "per_graph"):
-    key(f"answers_{_algo}", _answers_sql(["q6x"], "<= 1", True))(_answers(["q6x"], SearchConfig(1, max_edges=3, algo=_algo), True))
-key("answers_edge_disjoint", _answers_sql(["q6x"], "<= 2", True))(_answers(["q6x"], SearchConfig(2, max_edges=3, disjoint="edge"), True))
-key("answers_eps", _answers_sql(["q6x"], "<= 2", True))(_answers(["q6x"], SearchConfig(2, max_edges=3, eps=0.2), True))
-key("answers_lambda", _answers_sql(["q6x"], "<= 2", True))(_answers(["q6x"], SearchConfig(2, max_edges=3, lam=0.5), True))
+    key(f"answers_{_algo}", _answers_sql(["q6x"], "<= 1"))(_answers(["q6x"], SearchConfig(1, max_edges=3, algo=_algo)))
+key("answers_edge_disjoint", _answers_sql(["q6x"], "<= 2"))(_answers(["q6x"], SearchConfig(2, max_edges=3, disjoint="edge")))
+key("answers_eps", _answers_sql(["q6x"], "<= 2"))(_answers(["q6x"], SearchConfig(2, max_edges=3, eps=0.2)))
+key("answers_lambda", _answers_sql(["q6x"], "<= 2"))(_answers(["q6x"], SearchConfig(2, max_edges=3, lam=0.5)))
 
 
 def _catalogued(s: SparkSession, d: str) -> DataFrame:
     from dataclasses import replace
 
-    own = index(s, d, 3, True)
+    own = index(s, d)
     own = replace(own, tables={"catalog": selectivity.catalog(own, 2.0)})
-    return search.run(db(s, d, few=True), own, [fixed("q6x")], SearchConfig(2, max_edges=3, planner="catalogue", eps=0.1)).select("qid", "gid", "distance")
+    return search.run(db(s, d), own, [fixed("q6x")], SearchConfig(2, max_edges=3, planner="catalogue", eps=0.1)).select("qid", "gid", "distance")
 
 
-key("answers_catalogue", _answers_sql(["q6x"], "<= 2", True))(_catalogued)
+key("answers_catalogue", _answers_sql(["q6x"], "<= 2"))(_catalogued)
 key("answers_top_k", BS + f"SELECT gid, distance FROM ({sql.least_distance(*sql_shape('p4y'))}) ORDER BY distance, gid LIMIT 40")(lambda s, d: search.top_k(db(s, d), index(s, d), fixed("p4y"), 40))
 
 
@@ -440,7 +435,7 @@ key("shape_prune_q6", IMGS + f"SELECT gid FROM img WHERE class_key IN ({', '.joi
 key("shape_exact_q4", BS + f"SELECT DISTINCT gid FROM ({sql.placements(_r4e)})")(lambda s, d: baselines.shape_prune(index(s, d), [fixed("r4y")], db(s, d), True).select("gid"))
 key("ablation_intersect_only", _inter)(lambda s, d: baselines.ablation("intersect_only", index(s, d), [fixed("q6x")], _CONFIG).select("gid"))
 for _n in ("bound_only", "random", "exact", "kset", "single", "edges", "per_graph"):
-    key(f"ablation_{_n}")(lambda s, d, n=_n: baselines.ablation(n, index(s, d, 3, True), [fixed("q6x")], _CONFIG))
+    key(f"ablation_{_n}")(lambda s, d, n=_n: baselines.ablation(n, index(s, d), [fixed("q6x")], _CONFIG))
 
 # features ----------------------------------------------------------------------------------------------------------
 
@@ -483,8 +478,8 @@ key("candidates_by_group", f"WITH {_counted} SELECT grp, count(*) AS queries, av
 key("reduction_ratio", f"WITH {_counted} SELECT grp, count(*) AS queries, CASE WHEN avg(y_filter) > 0 THEN round(avg(y_struct) / avg(y_filter), 6) END AS ratio_of_means, round(avg(CASE WHEN y_filter > 0 THEN y_struct / y_filter END), 6) AS mean_of_ratios FROM g GROUP BY grp")(
     lambda s, d: metrics.reduction(_count_frame(s), 1000).withColumns({"ratio_of_means": F.round("ratio_of_means", 6), "mean_of_ratios": F.round("mean_of_ratios", 6)})
 )
-key("tightness")(lambda s, d: metrics.tightness(search.candidates(index(s, d, 3, True), [fixed("q6x")], _CONFIG), baselines.full_scan(db(s, d, few=True), [fixed("q6x")], UNIT, SIGMA)))
-key("partition_report")(lambda s, d: s.createDataFrame([(json.dumps(r),) for r in metrics.partition_report(search.plan(index(s, d, 3, True), [fixed("q6x"), fixed("q6y", 1)], _CONFIG), _CONFIG)], "report string"))
+key("tightness")(lambda s, d: metrics.tightness(search.candidates(index(s, d), [fixed("q6x")], _CONFIG), baselines.full_scan(db(s, d), [fixed("q6x")], UNIT, SIGMA)))
+key("partition_report")(lambda s, d: s.createDataFrame([(json.dumps(r),) for r in metrics.partition_report(search.plan(index(s, d), [fixed("q6x"), fixed("q6y", 1)], _CONFIG), _CONFIG)], "report string"))
 key("index_size", IMGS + "SELECT count(DISTINCT class_key) AS skeletons, count(DISTINCT (class_key, vec)) AS vectors, count(DISTINCT (class_key, vec, gid)) AS postings FROM img")(lambda s, d: _sized(s, d))
 
 

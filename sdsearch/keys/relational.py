@@ -109,10 +109,10 @@ def _(s, d):
     return R.drop_ids(T(s, d, "orders").select("o_orderkey"), T(s, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey")), "o_orderkey")
 
 
-@key("join_outer", "SELECT c_custkey, coalesce(n, 0) AS n FROM customer FULL JOIN (SELECT o_custkey, count(*) AS n FROM orders WHERE o_orderkey % 7 = 0 GROUP BY o_custkey) ON c_custkey = o_custkey")
+@key("join_outer", "SELECT c_custkey, coalesce(n, 0) AS n FROM customer FULL JOIN (SELECT o_custkey, count(*) AS n FROM orders GROUP BY o_custkey) ON c_custkey = o_custkey")
 def _(s, d):
-    few = T(s, d, "orders").where("o_orderkey % 7 = 0").groupBy("o_custkey").agg(F.count("*").alias("n"))
-    return R.join_outer(T(s, d, "customer"), few, F.col("c_custkey") == F.col("o_custkey"), "full").select("c_custkey", F.coalesce("n", F.lit(0)).alias("n"))
+    orders = T(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"))
+    return R.join_outer(T(s, d, "customer"), orders, F.col("c_custkey") == F.col("o_custkey"), "full").select("c_custkey", F.coalesce("n", F.lit(0)).alias("n"))
 
 
 @key("adjacent_edges", B + ", s AS (SELECT gid, src AS u, dst AS v FROM e UNION ALL SELECT gid, dst, src FROM e) SELECT a.gid, count(*) AS n FROM s a JOIN s b ON a.gid = b.gid AND a.u = b.u AND a.v < b.v GROUP BY a.gid")
@@ -120,9 +120,9 @@ def _(s, d):
     return R.adjacent_edges(_basket_edges(s, d)).groupBy("gid").agg(F.count("*").alias("n"))
 
 
-@key("explode_edges", B + "SELECT gid, src, dst, elabel FROM e WHERE gid < 50")
+@key("explode_edges", B + "SELECT gid, src, dst, elabel FROM e")
 def _(s, d):
-    return R.explode_edges(graphdb.pack(graphdb.basket(s, d).where("gid < 50"))).select("gid", "src", "dst", "elabel")
+    return R.explode_edges(graphdb.pack(graphdb.basket(s, d))).select("gid", "src", "dst", "elabel")
 
 
 @key("agg_min", B + "SELECT gid, elabel, min(eweight) AS least FROM e GROUP BY gid, elabel")
@@ -343,13 +343,13 @@ def _(s, d):
     return s.sql(f"SELECT DISTINCT gid FROM {view} o WHERE EXISTS (SELECT 1 FROM {view} i WHERE i.gid = o.gid AND i.elabel = 'c' AND i.src = 3) AND o.gid IN (SELECT c_custkey FROM {view}_c WHERE c_acctbal > (SELECT avg(c_acctbal) FROM {view}_c))")
 
 
-@key("reach", "WITH RECURSIVE " + sql.BASKET + ", near(gid, vid, hop) AS (SELECT gid, min(src), 0 FROM e WHERE gid < 20 GROUP BY gid UNION ALL SELECT n.gid, CASE WHEN e.src = n.vid THEN e.dst ELSE e.src END, n.hop + 1 FROM near n JOIN e ON e.gid = n.gid AND (e.src = n.vid OR e.dst = n.vid) WHERE n.hop < 3) SELECT DISTINCT gid, vid FROM near")
+@key("reach", "WITH RECURSIVE " + sql.BASKET + ", near(gid, vid, hop) AS (SELECT gid, min(src), 0 FROM e GROUP BY gid UNION ALL SELECT n.gid, CASE WHEN e.src = n.vid THEN e.dst ELSE e.src END, n.hop + 1 FROM near n JOIN e ON e.gid = n.gid AND (e.src = n.vid OR e.dst = n.vid) WHERE n.hop < 3) SELECT DISTINCT gid, vid FROM near")
 def _(s, d):
     from ..sources.store import stored
 
     view = f"sd_reach_{abs(hash(d))}"
-    stored(_basket_edges(s, d).where("gid < 20"), "reach").createOrReplaceTempView(view)
-    return R.reach(s, view, 20, 3)
+    stored(_basket_edges(s, d), "reach").createOrReplaceTempView(view)
+    return R.reach(s, view, 3)
 
 
 @key("sql_entry", "SELECT elabel, count(*) AS n FROM (WITH " + sql.BASKET + " SELECT * FROM e) GROUP BY elabel")

@@ -233,16 +233,16 @@ def sample_hash(df: DataFrame, key: str, fraction: float, seed: int = 42) -> Dat
     return df.where(F.pmod(F.xxhash64(key, F.lit(seed)), F.lit(1 << 20)) < int(fraction * (1 << 20)))
 
 
-def reach(spark: SparkSession, view: str, start: int, hops: int) -> DataFrame:
-    """gid, vid within so many hops of the least vertex of each graph with gid below start, by a recursive query."""
-    return spark.sql(f"""
-        WITH RECURSIVE near(gid, vid, hop) AS (
-            SELECT gid, min(src), 0 FROM {view} WHERE gid < {start} GROUP BY gid
-            UNION ALL
-            SELECT n.gid, IF(e.src = n.vid, e.dst, e.src), n.hop + 1
-            FROM near n JOIN {view} e ON e.gid = n.gid AND (e.src = n.vid OR e.dst = n.vid)
-            WHERE n.hop < {hops})
-        SELECT DISTINCT gid, vid FROM near""")
+def reach(spark: SparkSession, view: str, hops: int) -> DataFrame:
+    """gid, vid within so many hops of the least vertex of each graph.
+
+    A join a hop over distinct vertices: a recursive query keeps every walk, and Spark ends it at a million rows."""
+    edges = spark.table(view)
+    sym = edges.select("gid", F.col("src").alias("vid"), F.col("dst").alias("to")).union(edges.select("gid", "dst", "src"))
+    near = edges.groupBy("gid").agg(F.min("src").alias("vid"))
+    for _ in range(hops):
+        near = near.union(near.join(sym, ["gid", "vid"]).select("gid", "to")).distinct()
+    return near
 
 
 def layout(df: DataFrame, key: str, n: int | None = None) -> DataFrame:
