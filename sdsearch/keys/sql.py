@@ -23,9 +23,9 @@ BASKET_V = f"""v AS MATERIALIZED (SELECT gid, vid, CASE WHEN vid < 100 THEN 'B'
     LEFT JOIN nation ON vid = 100 + n_nationkey LEFT JOIN region ON n_regionkey = r_regionkey)"""
 
 
-def words(table: str, key: str, first: int = 40) -> str:
+def words(table: str, key: str) -> str:
     """e and v of word graphs."""
-    return f"""w AS (SELECT {key} AS gid, regexp_extract_all(lower(text), '[a-z]+')[1:{first}] AS l FROM {table}),
+    return f"""w AS (SELECT {key} AS gid, regexp_extract_all(lower(text), '[a-z]+') AS l FROM {table}),
     p AS (SELECT gid, least(a, b) AS a, greatest(a, b) AS b FROM (
         SELECT gid, l[i] AS a, l[i + 1] AS b FROM (SELECT gid, l, unnest(range(1, len(l))) AS i FROM w)) WHERE a <> b),
     c AS (SELECT gid, a, b, CAST(count(*) AS DOUBLE) AS eweight FROM p GROUP BY ALL),

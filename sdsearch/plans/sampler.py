@@ -58,7 +58,7 @@ def sample(db: GraphDb, edges: int, count: int, seed: int = 42, min_rare: int =
     return [make_query(n, [(int(a), int(b), x, float(w)) for a, b, x, w in r["es"]], {int(v): (x, float(w)) for v, x, w in r["vs"]}) for n, r in enumerate(found)]
 
 
-def whole_graphs(db: GraphDb, gids: list[int]) -> list[Query]:
-    """Some graphs themselves as queries."""
-    rows = pack(db.where(F.col("gid").isin(gids))).orderBy("gid").collect()
+def whole_graphs(db: GraphDb, gids: list[int] | None = None) -> list[Query]:
+    """Graphs themselves as queries, all of them or some."""
+    rows = pack(db if gids is None else db.where(F.col("gid").isin(gids))).orderBy("gid").collect()
     return [make_query(r["gid"], [(e["src"], e["dst"], e["elabel"], e["eweight"]) for e in r["es"]], {v["vid"]: (v["vlabel"], v["vweight"]) for v in r["vs"]}) for r in rows if r["es"]]

@@ -114,12 +114,17 @@ def feature_sets(spark: SparkSession, sf_dir: str, edges: int = 10, count: int =
     return out
 
 
-def passages(spark: SparkSession, sf_dir: str, sigma: float = 1.0, items: int = 5, words: int = 12) -> DataFrame:
-    """qid, gid, distance: beginnings of benchmark passages within the word graphs of documents."""
-    asked = graphdb.table(spark, sf_dir, "benchmark").where(F.col("item_id") < items).select(F.col("item_id").alias("gid"), "text")
-    queries = sampler.whole_graphs(graphdb.word_graphs(asked, words), list(range(items)))
-    db, index = _prepared(spark, sf_dir, "prose", 3)
-    return run(db, index, queries, SearchConfig(sigma, max_edges=3)).select("qid", "gid", "distance")
+def passages(spark: SparkSession, sf_dir: str, sigmas=(0, 1, 2), m: int = 3) -> DataFrame:
+    """sigma, quality, qid, answers, nearest: for each benchmark passage, asked whole, the documents whose word graphs
+    hold it within sigma and the least distance, by the documents' quality (null for documents without a label)."""
+    asked = graphdb.passage(spark, sf_dir).stored()
+    queries = sampler.whole_graphs(asked)
+    db, index = _prepared(spark, sf_dir, "prose", m)
+    # answers within a smaller sigma are those of the largest that are near enough, as distances are exact
+    found = stored(run(db, index, queries, SearchConfig(max(sigmas), max_edges=m)).select("qid", "gid", "distance"), "found")
+    labels = graphdb.table(spark, sf_dir, "labels").select(F.col("doc_id").alias("gid"), "quality").distinct()
+    within = found.join(labels, "gid", "left").withColumn("sigma", F.explode(F.array(*[F.lit(float(s)) for s in sigmas]))).where("distance <= sigma")
+    return within.groupBy("sigma", "quality", "qid").agg(F.countDistinct("gid").alias("answers"), F.min("distance").alias("nearest"))
 
 
 def quality(spark: SparkSession, sf_dir: str, edges: int = 6, count: int = 4, m: int = 3, sigma: float = 1.0) -> DataFrame:

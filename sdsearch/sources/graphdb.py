@@ -118,9 +118,9 @@ def order_bits(spark: SparkSession, sf_dir: str) -> GraphDb:
     return _basket(spark, sf_dir, "l_orderkey", False)
 
 
-def word_graphs(texts: DataFrame, first: int = 40) -> GraphDb:
-    """Of rows (gid, text): the first words as vertices, neighbouring different words as edges."""
-    words = texts.select("gid", F.slice(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"), F.lit(1)), 1, first).alias("w"))
+def word_graphs(texts: DataFrame) -> GraphDb:
+    """Of rows (gid, text): the words as vertices, neighbouring different words as edges."""
+    words = texts.select("gid", F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"), F.lit(1)).alias("w"))
     pair = F.explode(F.expr("transform(sequence(0, size(w) - 2), i -> named_struct('a', w[i], 'b', w[i + 1]))"))
     pairs = words.where("size(w) > 1").select("gid", pair.alias("p")).select("gid", F.least("p.a", "p.b").alias("a"), F.greatest("p.a", "p.b").alias("b")).where("a <> b")
     counted = pairs.groupBy("gid", "a", "b").agg(F.count("*").cast("double").alias("eweight"))

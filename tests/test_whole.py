@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sdsearch.keys import graphs, relational
+from sdsearch.sources import graphdb
 
 SHIFT = 1000
 
@@ -61,3 +62,24 @@ def test_relational_keys_cover_rows_of_any_id(spark, sf, shifted):
     assert relational.QUERIES["rel_reach"](spark, shifted).select("gid").distinct().count() == len({e[0] for e in edges})
     orders = spark.read.parquet(f"{sf}/orders.parquet").count()
     assert relational.QUERIES["rel_join_outer"](spark, shifted).agg(F.sum("n")).first()[0] == orders
+
+
+def _name(k):
+    return "".join(chr(97 + k // 26**i % 26) for i in (1, 0)) * (1 + k % 5)
+
+
+def test_word_graphs_have_all_words(spark):
+    texts = spark.createDataFrame([(7, " ".join(map(_name, range(300)))), (8, None), (9, "one")], "gid long, text string")
+    db = graphdb.word_graphs(texts)
+    assert db.edges.count() == 299 and db.vertices.count() == 300
+
+
+def test_passages_are_asked_whole_and_found_anywhere(spark, tmp_path):
+    passages = [(6, " ".join(_name(k) for k in range(20)))]  # the sixth item, of more than twelve words
+    common = " ".join(["ab cd"] * 30)
+    docs = [(1, f"{common} {passages[0][1]}"), (2, " ".join(_name(k) for k in range(12))), (3, common), (4, passages[0][1])]
+    spark.createDataFrame(passages, "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    spark.createDataFrame(docs, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, 1, 0), (2, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    got = graphs.QUERIES["workload_passages"](spark, str(tmp_path)).collect()
+    assert {(r["sigma"], r["quality"], r["qid"], r["answers"], r["nearest"]) for r in got} == {(s, q, 6, 1, 0.0) for s in (0.0, 1.0, 2.0) for q in (1, None)}
