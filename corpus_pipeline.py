@@ -1,8 +1,8 @@
 """From raw documents to packed training sequences: language, exact copies, near copies, personal data, packing.
 
 Each stage takes what its predecessor kept and returns the columns of `documents`; the last returns the packing.
-Stages keep rows by joining on the document id, so ids are taken as unique from the second stage on: rows that repeat
-an id and an equal text are one row after exact dedup.
+Ids need not be unique or present: exact dedup keeps one row of each group of equal texts by id and text. Near dedup
+keeps by id, so of rows that share an id all stay if one of them does.
 """
 
 from __future__ import annotations
@@ -21,9 +21,12 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of equal texts one stays."""
-    kept = exact_dedup.duplicates(docs).where("kept").select("doc_id").distinct()
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["doc_id"]), "left_semi").dropDuplicates(["doc_id"])
+    """Of equal texts one row stays: the longest, then that of the smallest id; rows of one or no id with other texts stay."""
+    kept = exact_dedup.duplicates(docs).where("kept").select(F.col("doc_id").alias("id"), F.col("text_sha256").alias("sha")).distinct()
+    rows = docs.select(F.struct(*docs.columns).alias("row"), exact_dedup.bare_sha256(F.coalesce("text", F.lit(""))).alias("own"))
+    keepers = rows.join(kept, F.col("row.doc_id").eqNullSafe(F.col("id")) & (F.col("own") == F.col("sha")), "left_semi")
+    first = F.struct(-F.coalesce(F.length("row.text"), F.lit(0)), F.col("row.doc_id"), F.xxhash64("row"))
+    return keepers.groupBy("own").agg(F.min_by("row", first).alias("row")).select("row.*")
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -19,7 +19,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import Store, slices, texts_of
@@ -96,6 +96,11 @@ def _chunks(texts: DataFrame) -> DataFrame:
     return texts.select("fp", "n_bytes", "text").mapInArrow(run, "fp long, n_bytes long, part long, content binary")
 
 
+def bare_sha256(text: Column) -> Column:
+    """SHA-256 of a text without white space."""
+    return F.sha2(F.translate(text, SPACE.decode(), "").cast("binary"), 256)
+
+
 def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, keep_id, group_size, kept, text_sha256 for every row."""
     texts = texts_of(docs, id_col, text_col)
@@ -105,8 +110,7 @@ def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     repeated = store.put("repeated", marks.groupBy("fp", "n_bytes").agg(F.count("*").alias("n")).where("n > 1").select("fp", "n_bytes"))
     row_key = lambda sha: F.xxhash64(F.col("doc_id"), sha)
     members = marks.join(repeated, ["fp", "n_bytes"]).select("fp", "n_bytes", row_key(F.col("text_sha256")).alias("row")).distinct()
-    bare = F.sha2(F.translate("text", SPACE.decode(), "").cast("binary"), 256)
-    compared = texts.select("text", row_key(bare).alias("row")).join(members.hint("shuffle_hash"), "row")
+    compared = texts.select("text", row_key(bare_sha256(F.col("text"))).alias("row")).join(members.hint("shuffle_hash"), "row")
     differing = (
         _chunks(compared)
         .groupBy("fp", "n_bytes", "part")

@@ -28,3 +28,11 @@ def test_a_null_row_goes_through(spark, sf):
     rows = docs.union(spark.createDataFrame([(None, None, None, None, None)] * 2, docs.schema))
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, rows, sf).count() > 0
+
+
+def test_rows_of_one_or_no_id_stay_if_their_texts_differ(spark):
+    texts = [(1, "alpha"), (1, "beta"), (1, "gam ma"), (2, "alpha"), (None, "delta"), (None, "epsilon"), (None, "del ta"), (0, "gamma"), (3, None), (4, " "), (5, "beta")]
+    docs = spark.createDataFrame([(d, t, "en", "web", len(t or "")) for d, t in texts], "doc_id long, text string, lang string, source string, n_chars long")
+    once = corpus_pipeline.exact_copies(spark, docs, "")
+    assert once.columns == docs.columns
+    assert sorted((r["doc_id"] or 0, r["text"]) for r in once.collect()) == [(0, "del ta"), (0, "epsilon"), (1, "alpha"), (1, "beta"), (1, "gam ma"), (4, " ")]
