@@ -141,11 +141,12 @@ def best_image(q: Query, g: Graph, d: Distance | Mixed, sigma: float = INF, max_
 _OUT = "qid long, gid long, distance double, mapping map<string, long>, complete boolean"
 
 
-def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mixed, sigma: float = INF, strict: bool = False, max_steps: int | None = None, shape_only: bool = False) -> DataFrame:
+def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mixed, sigma: float = INF, strict: bool = False, max_steps: int | None = None, shape_only: bool = False, tasks: int | None = None) -> DataFrame:
     """qid, gid, distance, mapping, complete for the pairs (qid, gid) within sigma.
 
     Graphs of pairs are fetched by a semi-join and matched a row at a time; queries, which are small, go with the task.
-    With max_steps a search that was cut off is reported as not complete, and never dropped."""
+    With max_steps a search that was cut off is reported as not complete, and never dropped;
+    `finished` searches those again. tasks: among how many tasks the graphs are dealt (None: as Spark sees fit)."""
     by = {q.qid: q for q in queries}
     wanted = pairs.select("qid", "gid")
     rows = pack(db.keep(wanted.select("gid").distinct())).join(wanted.groupBy("gid").agg(F.collect_set("qid").alias("qids")), "gid")
@@ -161,7 +162,17 @@ def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mi
                         out.append((qid, gid, None if image is None else best, None if image is None else {str(k): v for k, v in image.items()}, complete))
             yield pd.DataFrame(out, columns=["qid", "gid", "distance", "mapping", "complete"]).astype({"qid": "int64", "gid": "int64"})
 
-    return rows.select("gid", "vs", "es", "qids").mapInPandas(run, _OUT)
+    rows = rows.select("gid", "vs", "es", "qids")
+    return (rows.repartition(tasks) if tasks else rows).mapInPandas(run, _OUT)
+
+
+def finished(found: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mixed, sigma: float = INF, strict: bool = False) -> DataFrame:
+    """The rows of a search with a step budget, those that were cut off searched again without one: exact answers."""
+    from ..sources.store import stored
+
+    found = stored(found, "first_pass")
+    tasks = 8 * found.sparkSession.sparkContext.defaultParallelism
+    return found.where("complete").unionByName(search(found.where("not complete"), db, queries, d, sigma, strict, tasks=tasks))
 
 
 def joins(db: GraphDb, q: Query, d: Distance, sigma: float = INF, pairs: DataFrame | None = None) -> DataFrame:

@@ -13,6 +13,7 @@ from ..functions.distance import mutation
 from ..operators import features as feat
 from ..operators import index as ix
 from ..operators.enumerate import Query
+from ..operators.verify import finished
 from ..sources import graphdb
 from ..sources.graphdb import GraphDb
 from ..sources.store import stored
@@ -136,10 +137,12 @@ def quality(spark: SparkSession, sf_dir: str, edges: int = 6, count: int = 4, m:
 
 
 def large_answers(spark: SparkSession, sf_dir: str, edges: int, count: int = 2, m: int = 4, sigma: float = 1.0, max_steps: int = 20_000) -> DataFrame:
-    """qid, gid, distance, complete of searches for large queries; graphs whose search was cut off are told apart."""
+    """qid, gid, distance, complete of searches for large queries; what a first pass of max_steps a graph cuts off is searched
+    again to the end."""
     db, index = _prepared(spark, sf_dir, "basket", m)
     queries = sampler.sample(db, edges, count, min_rare=5)
-    return run(db, index, queries, SearchConfig(sigma, max_edges=m, max_steps=max_steps)).select("qid", "gid", "distance", "complete")
+    first = run(db, index, queries, SearchConfig(sigma, max_edges=m, max_steps=max_steps))
+    return finished(first, db, queries, index.distance, sigma).select("qid", "gid", "distance", "complete")
 
 
 def timings(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 4, m: int = 3, sigma: float = 2.0) -> DataFrame:

@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sdsearch.keys import graphs, relational
+from sdsearch.operators import verify
 from sdsearch.sources import graphdb
 
 SHIFT = 1000
@@ -83,3 +84,13 @@ def test_passages_are_asked_whole_and_found_anywhere(spark, tmp_path):
     spark.createDataFrame([(1, 1, 0), (2, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     got = graphs.QUERIES["workload_passages"](spark, str(tmp_path)).collect()
     assert {(r["sigma"], r["quality"], r["qid"], r["answers"], r["nearest"]) for r in got} == {(s, q, 6, 1, 0.0) for s in (0.0, 1.0, 2.0) for q in (1, None)}
+
+
+def test_searches_cut_off_are_finished(spark, shifted):
+    db, q = graphs.db(spark, shifted), graphs.fixed("q6x")
+    pairs = db.gids().withColumn("qid", F.lit(0).cast("long"))
+    first = verify.search(pairs, db, [q], graphs.UNIT, 2, max_steps=5)
+    assert first.where("not complete").count()
+    got = verify.finished(first, db, [q], graphs.UNIT, 2).collect()
+    want = {g: d for g, d in _brute(db, graphs.FIXED["q6x"]).items() if d <= 2}
+    assert all(r["complete"] for r in got) and len(got) == len(want) and {r["gid"]: r["distance"] for r in got} == want
