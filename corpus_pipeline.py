@@ -16,7 +16,7 @@ from sdsearch.llm.queries import vocabulary
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without a letter, and those whose best two languages tie, go."""
+    """Texts without a letter, and those whose best two languages are nearly as good, go."""
     return lang_id.keep_identified(docs)
 
 

@@ -27,8 +27,8 @@ from .common import remainder, slices
 
 SAMPLE_ROWS, SAMPLE_POINTS, DICTIONARY = 400, 600, 128 << 10
 #: Bytes of a block, below which a text counts as short, of a window for second looks, level of compression, and the
-#: margin that still rejects.
-BLOCK, SHORT, WINDOW, LEVEL, MARGIN = 600, 200, 64, 5, 0.0
+#: margin that still rejects (half of it for short texts, whose sizes are a few whole bytes).
+BLOCK, SHORT, WINDOW, LEVEL, MARGIN = 600, 200, 64, 5, 0.1
 _OTHER = re.compile(r"[\W\d_]+")
 UNKNOWN = "und"
 
@@ -60,6 +60,7 @@ def classify(text: str | None, dictionaries: tuple[tuple[str, bytes], ...], marg
         return UNKNOWN, 0.0, True
     blocks = [data[k : k + BLOCK] for k in range(0, len(data), BLOCK)]
     if len(data) <= SHORT:
+        margin /= 2
         blocks += [data[k + 1 :] for k, c in enumerate(data) if c == 32]
     sizes = _sizes(blocks, dictionaries)
     if len(sizes) == 1:

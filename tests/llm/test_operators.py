@@ -370,3 +370,16 @@ def test_shards_and_blocks_meet(spark, monkeypatch):
     for x in ann_forest.nearest(frame, "vec_id % 50 = 0", k=3).orderBy("rank").collect():
         got[x["query_id"]].append(x["vec_id"])
     assert got == {k: [500, *[i for i in range(3) if i != k][:2]] for k in range(0, 400, 50)} | {500: [0, 1, 2]}
+
+
+def test_language_rejects_mixed_and_unknown_texts():
+    r = random.Random(5)
+    word = lambda letters: "".join(r.choice(letters) for _ in range(r.randint(3, 8)))
+    known = [[word("abcdefghijkl") for _ in range(300)], [word("lmnopqrstuvw") for _ in range(300)]]
+    text = lambda words, n=120: " ".join(r.choice(words) for _ in range(n))
+    dictionaries = tuple((name, text(words, 4000).encode()) for name, words in zip(("x", "y"), known, strict=True))
+    clean = [(name, lang_id.classify(text(words), dictionaries)) for name, words in zip(("x", "y"), known, strict=True) for _ in range(20)]
+    assert all(got[0] == name and not got[2] for name, got in clean)
+    mixed = [lang_id.classify(" ".join(text(known[k % 2], 10) for k in range(20)), dictionaries) for _ in range(20)]
+    foreign = [lang_id.classify(" ".join(word("бвгджзклмн") for _ in range(120)), dictionaries) for _ in range(20)]
+    assert np.mean([x[2] for x in mixed]) > 0.8 and all(x[2] for x in foreign)
