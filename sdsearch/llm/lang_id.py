@@ -1,40 +1,45 @@
 """Languages by compression: a text belongs to the language whose texts, as a raw-content dictionary of zstandard, let
 it be written shortest.
 
-Letters only, in lower case, count. A text is compressed in blocks, so that it leans on the dictionary and not on
-itself; a short one also by its endings after each word, which refines sizes in whole bytes. A narrow margin between
-the best two languages gets a second look in small windows; if it stays narrow, the text is rejected.
+Letters only, in lower case, count. Texts of every length are treated alike: they are cut into blocks, so that they
+lean on the dictionary and not on themselves, and each block is compressed whole and again in small windows from each
+of its first words, which refines sizes in whole bytes. A text whose best two languages are nearly as good is rejected.
 
-Learning takes a bounded sample: about SAMPLE_ROWS rows of each language by a hash of the id, the first SAMPLE_POINTS
-code points of each, until a dictionary has DICTIONARY bytes.
+Learning takes a bounded sample: about SAMPLE_ROWS rows of each language by a hash of the id. Their whole texts are
+cut into pieces of PIECE bytes, and those of least hash fill the language's dictionary of DICTIONARY bytes, so that
+every place of a text is as likely to teach. Only these pieces reach the driver.
 
 Defined results: `und` with score 0, rejected, for null texts, texts without a letter, and when nothing was learned;
-repeated rows are judged one by one; other columns are ignored; an empty table gives an empty result.
+repeated rows are judged one by one, pieces that repeat teach once; equal sizes go to the language that sorts first,
+rejected; other columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
 import functools
-import re
 from collections.abc import Iterator
 
 import pyarrow as pa
+import regex
+import xxhash
 import zstandard
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import remainder, slices
 
-SAMPLE_ROWS, SAMPLE_POINTS, DICTIONARY = 400, 600, 128 << 10
-#: Bytes of a block, below which a text counts as short, of a window for second looks, level of compression, and the
-#: margin that still rejects (half of it for short texts, whose sizes are a few whole bytes).
-BLOCK, SHORT, WINDOW, LEVEL, MARGIN = 600, 200, 64, 5, 0.1
-_OTHER = re.compile(r"[\W\d_]+")
+SAMPLE_ROWS, PIECE, DICTIONARY = 800, 256, 128 << 10
+#: Bytes of a block and of its windows, words of a block that a window starts from, level of compression, and the margin
+#: between the best two languages, as a share of the second's size, up to which a text is rejected.
+BLOCK, WINDOW, WINDOWS, LEVEL, MARGIN = 600, 64, 8, 5, 0.08
+_OTHER = regex.compile(r"[^\p{L}\p{M}]+")
+_LETTER = regex.compile(r"\p{L}")
 UNKNOWN = "und"
 
 
 def letters(text: str | None) -> bytes:
-    return _OTHER.sub(" ", text or "").strip().lower().encode()
+    """Letters, with their marks, in lower case, a space for whatever stands between; nothing if there is no letter."""
+    return _OTHER.sub(" ", text).strip().lower().encode() if text and _LETTER.search(text) else b""
 
 
 @functools.lru_cache(4)
@@ -47,10 +52,19 @@ def _compressors(dictionaries: tuple[tuple[str, bytes], ...]) -> list[tuple[str,
     return out
 
 
-def _sizes(blocks: list[bytes], dictionaries: tuple[tuple[str, bytes], ...]) -> list[tuple[int, str]]:
-    """(bytes, language), fewest first, without what empty frames take."""
-    empty = 9 * len(blocks)
-    return sorted((max(1, sum(len(c.compress(b)) for b in blocks) - empty), lang) for lang, c in _compressors(dictionaries))
+def parts(data: bytes) -> list[bytes]:
+    """The blocks of a text's letters, each followed by its windows."""
+    out = []
+    for at in range(0, len(data), BLOCK):
+        block = data[at : at + BLOCK]
+        out.append(block)
+        space = block.find(b" ")
+        for _ in range(WINDOWS):
+            if space < 0 or space + 1 == len(block):
+                break
+            out.append(block[space + 1 : space + 1 + WINDOW])
+            space = block.find(b" ", space + 1)
+    return out
 
 
 def classify(text: str | None, dictionaries: tuple[tuple[str, bytes], ...], margin: float = MARGIN) -> tuple[str, float, bool]:
@@ -58,42 +72,50 @@ def classify(text: str | None, dictionaries: tuple[tuple[str, bytes], ...], marg
     data = letters(text)
     if not data or not dictionaries:
         return UNKNOWN, 0.0, True
-    blocks = [data[k : k + BLOCK] for k in range(0, len(data), BLOCK)]
-    if len(data) <= SHORT:
-        margin /= 2
-        blocks += [data[k + 1 :] for k, c in enumerate(data) if c == 32]
-    sizes = _sizes(blocks, dictionaries)
+    cut = parts(data)
+    empty = 9 * len(cut)  # what empty frames take
+    sizes = sorted((max(1, sum(len(c.compress(b)) for b in cut) - empty), lang) for lang, c in _compressors(dictionaries))
     if len(sizes) == 1:
         return sizes[0][1], 1.0, False
-    if 1 - sizes[0][0] / sizes[1][0] <= margin:  # a second look in small windows, one from each word
-        sizes = _sizes(blocks + [data[k + 1 : k + 1 + WINDOW] for k, c in enumerate(data) if c == 32], dictionaries)
     gap = 1 - sizes[0][0] / sizes[1][0]
     return sizes[0][1], gap / (gap + 0.02) if gap else 0.0, gap <= margin
 
 
+def pieces(data: bytes) -> Iterator[bytes]:
+    """A text's letters in pieces of whole words, PIECE bytes or a word more each."""
+    at = 0
+    while at < len(data):
+        end = data.find(b" ", at + PIECE)
+        end = len(data) if end < 0 else end
+        yield data[at:end]
+        at = end + 1
+
+
 def learn(docs: DataFrame, lang_col: str = "lang", id_col: str = "doc_id", text_col: str = "text") -> tuple[tuple[str, bytes], ...]:
     """A dictionary for each language of the rows whose crc32(doc_id) mod 3 is not 1."""
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang"), F.substring(text_col, 1, SAMPLE_POINTS).alias("text"))
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(lang_col).alias("lang"), F.col(text_col).alias("text"))
     rows = rows.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & F.coalesce(remainder("doc_id", 3) != 1, F.lit(False)))
     sizes = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
     if not sizes:
         return ()
     span = 1 << 30
-    bounds = F.create_map(*[F.lit(x) for lang, n in sorted(sizes.items()) for x in (lang, min(span, span * 2 * SAMPLE_ROWS // n))])
-    order = F.pmod(F.xxhash64("doc_id"), F.lit(span))
-    texts: dict[str, dict[str, None]] = {lang: {} for lang in sizes}
-    for r in sorted(rows.where(order < bounds[F.col("lang")]).select(order.alias("o"), "doc_id", "lang", "text").collect()):
-        texts[r["lang"]].setdefault(r["text"])  # copies teach once
-    out = []
-    for lang in sorted(texts):
-        content = b""
-        for t in texts[lang]:
-            if len(content) >= DICTIONARY:
-                break
-            content += letters(t) + b" "
-        if len(content) > 8:
-            out.append((lang, content[:DICTIONARY]))
-    return tuple(out)
+    bounds = F.create_map(*[F.lit(x) for lang, n in sorted(sizes.items()) for x in (lang, min(span, span * SAMPLE_ROWS // n))])
+    chosen = rows.where(F.pmod(F.xxhash64("doc_id"), F.lit(span)) < bounds[F.col("lang")])
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            found = {(lang, p) for lang, t in zip(b.column("lang").to_pylist(), b.column("text").to_pylist(), strict=True) for p in pieces(letters(t))}
+            langs, held = zip(*sorted(found), strict=True) if found else ((), ())
+            order = [xxhash.xxh64_intdigest(p) >> 1 for p in held]
+            yield pa.RecordBatch.from_arrays([pa.array(langs, pa.string()), pa.array(held, pa.binary()), pa.array(order, pa.int64())], ["lang", "piece", "o"])
+
+    found = chosen.select("lang", "text").mapInArrow(cut, "lang string, piece binary, o long").distinct()
+    least = found.withColumn("n", F.row_number().over(Window.partitionBy("lang").orderBy("o", "piece"))).where(F.col("n") <= DICTIONARY // PIECE)
+    texts: dict[str, list[bytes]] = {lang: [] for lang in sizes}
+    for r in sorted(least.collect(), key=lambda r: r["n"]):
+        texts[r["lang"]].append(bytes(r["piece"]))
+    joined = ((lang, b" ".join(texts[lang])[:DICTIONARY]) for lang in sorted(texts))
+    return tuple((lang, content) for lang, content in joined if len(content) > 8)
 
 
 def identify(docs: DataFrame, dictionaries: tuple[tuple[str, bytes], ...], id_col: str = "doc_id", text_col: str = "text", margin: float = MARGIN) -> DataFrame:
