@@ -66,11 +66,12 @@ def counter(vocabulary: str) -> Callable[[list[str]], list[int]]:
 
         for k, text in enumerate(texts):
             for part in split_safely(text, pattern=pattern) if len(text) > LONG_TEXT else [text]:
+                size = len(part) if part.isascii() else len(part.encode())
+                if held and held + size > BATCH_BYTES:
+                    flush()
                 parts.append(part)
                 owners.append(k)
-                held += len(part)
-                if held >= BATCH_BYTES:
-                    flush()
+                held += size
         flush()
         return totals
 
