@@ -1,41 +1,44 @@
 """Toxic passages as maximum-scoring segments of token log-odds, with extreme-value calibration.
 
-Learning counts, over a bounded sample of labelled texts, in how many toxic and other texts each word occurs; the
-log-odds of the two rates under an informative Dirichlet prior, shrunk by their standard error, are the words' scores,
-less a drift that makes the mean score of ordinary text negative. One linear scan over a text yields all maximal
-scoring segments (no other segment of the text scores more without containing or touching a better one). As in local
-sequence alignment, a segment's score S among n tokens becomes lambda*S - ln(K*n), whose exceedance is Gumbel: lambda
-solves E[exp(lambda*s)] = 1 over the words of ordinary texts and K is fitted to their best segments. A text's evidence
-is what its significant segments exceed that law by, and a logistic curve over it gives the score.
-
-Defined results: null, empty and wordless texts have the score of no evidence; repeated rows are scored one by one;
-other columns are ignored; without toxic and other labelled texts all scores are 0; labels that name a document
-twice count once, toxic if any is; an empty table gives an empty result.
+Learning counts, over a bounded sample of labelled texts, in how many toxic and other texts each word and each
+beginning of a word occurs. The log-odds of the two rates under an informative Dirichlet prior, shrunk towards zero by
+their standard error, are signed scores: words of toxic texts raise a segment and words of others lower it, as does a
+drift a token. One linear scan yields all maximal scoring segments of a text (no other segment scores more without
+containing or touching a better one). As in local sequence alignment, a segment's score S among n tokens becomes
+rate*S - ln(K*n), whose exceedance is Gumbel: the rate solves E[exp(rate*s)] = 1 over the tokens of ordinary texts and
+K is fitted to their best segments. A text's evidence is what its significant segments exceed that law by, and a
+logistic curve over it gives the score.
+
+All counting is aggregation in Spark. What reaches the driver are the scores of features, as many as SAMPLE_TEXTS
+texts of a class can hold, how often each score occurs, and two numbers a sampled text; no text does.
+
+Defined results: null, empty and wordless texts have the score of no evidence; repeated rows are scored one by one,
+copies of a text teach once a class; a word's score is that of its longest known form, the whole word first; other
+columns are ignored; without toxic and other labelled texts all scores are 0; labels that name a document twice count
+once, toxic if any is; an empty table gives an empty result.
 """
 
 from __future__ import annotations
 
-import functools
 import math
 import re
 from collections import Counter
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remainder, slices, texts_of
+from .common import Store, remainder, slices, texts_of
 
-#: Bounds of learning: labelled texts of each class that are sampled, and words that get a score.
-SAMPLE_TEXTS, MOST_WORDS = 3000, 50_000
-#: Strength of the prior as a share of the texts and at least, standard errors by which log-odds shrink, drift of each
-#: token, least evidence.
-PRIOR, LEAST_PRIOR, SHRINK, DRIFT, LEAST = 0.01, 20.0, 1.64, 0.25, 0.0
-#: Toxic texts that a feature occurs in at least, standard errors and size of its log-odds; lengths of word beginnings.
-LEAST_TEXTS, LEAST_ERRORS, LEAST_SCORE, BEGINNINGS = 5, 3.0, 1.5, (4, 5, 6)
+#: Bound of learning: about so many labelled texts of each class, by a hash of the id.
+SAMPLE_TEXTS = 3000
+#: Strength of the prior as a share of the texts and at least, standard errors by which log-odds shrink, drift of a token.
+PRIOR, LEAST_PRIOR, SHRINK, DRIFT = 0.01, 20.0, 3.0, 0.25
+#: Lengths of word beginnings, which speak for inflected and unseen words.
+BEGINNINGS = (6, 5, 4)
 _WORD = re.compile(r"[^\W\d_]+")
 
 
@@ -44,7 +47,7 @@ def words_of(text: str) -> list[str]:
 
 
 def features(word: str) -> tuple[str, ...]:
-    """A word and its beginnings, which speak for inflected and unseen words."""
+    """A word and its beginnings, longest first."""
     return (word, *(f"{word[:k]}-" for k in BEGINNINGS if len(word) > k))
 
 
@@ -58,7 +61,7 @@ class Scores(dict):
     def __missing__(self, word: str) -> float:
         if len(self) > 200_000:
             self.clear()
-        self[word] = s = max(self.of.get(f, 0.0) for f in features(word))
+        self[word] = s = next((self.of[f] for f in features(word) if f in self.of), 0.0)
         return s
 
     def __reduce__(self):
@@ -66,51 +69,69 @@ class Scores(dict):
 
 
 def segments(scores: list[float]) -> list[tuple[int, int, float]]:
-    """All maximal scoring segments as (begin, end, score), by one pass with a stack of candidates."""
-    out: list[list[float]] = []  # begin, end, total before it, total up to its end
+    """All maximal scoring segments as (begin, end, score), in time linear in the scores.
+
+    Candidates hold the totals before and up to them, and which candidate is the last to begin at a lower total: those
+    between them and it begin no lower, so whoever begins no higher than a candidate passes them over at once."""
+    begin: list[int] = []
+    end: list[int] = []
+    low: list[float] = []
+    high: list[float] = []
+    lower: list[int] = []
     total = 0.0
     for k, s in enumerate(scores):
         before, total = total, total + s
         if s <= 0:
             continue
-        now = [k, k + 1, before, total]
-        while out:
-            j = len(out) - 1
-            while j >= 0 and out[j][2] >= now[2]:
-                j -= 1
-            if j < 0 or out[j][3] >= now[3]:
+        first, start = k, before
+        j = len(low) - 1
+        while True:
+            while j >= 0 and low[j] >= start:
+                j = lower[j]
+            if j < 0 or high[j] >= total:
                 break
-            now = [out[j][0], now[1], out[j][2], now[3]]
-            del out[j:]
-        out.append(now)
-    return [(int(a), int(b), t - f) for a, b, f, t in out]
+            first, start, at, j = begin[j], low[j], j, lower[j]
+            del begin[at:], end[at:], low[at:], high[at:], lower[at:]
+        begin.append(first)
+        end.append(k + 1)
+        low.append(start)
+        high.append(total)
+        lower.append(j)
+    return [(a, b, t - f) for a, b, f, t in zip(begin, end, low, high, strict=True)]
 
 
 @dataclass(frozen=True)
 class Model:
     scores: Scores
-    drift: float
-    rate: float
-    log_k: float
-    weights: tuple[float, float, float]
+    rate: float = 1.0
+    log_k: float = 0.0
+    weights: tuple[float, float, float] = (-30.0, 0.0, 0.0)
+    drift: float = DRIFT
 
     def _scored(self, words: list[str]) -> list[tuple[int, int, float]]:
-        steps, place, last = [], [], -1
+        """Maximal segments of a text's words; whatever stands between two rising words is one step down."""
+        steps, place, down, since = [], [], 0.0, -1
         for k, s in enumerate(map(self.scores.__getitem__, words)):
+            s -= self.drift
             if s > 0:
-                if k > last + 1:  # between scored words every token only drifts, so one step stands for each gap
-                    steps.append(-self.drift * (k - last - 1))
-                    place.append(k - 1)
-                steps.append(s - self.drift)
+                if since >= 0:
+                    steps.append(down)
+                    place.append(since)
+                    down, since = 0.0, -1
+                steps.append(s)
                 place.append(k)
-                last = k
+            else:
+                down, since = down + s, k
         return [(place[a], place[b - 1] + 1, s) for a, b, s in segments(steps)]
 
+    def best(self, words: list[str]) -> float:
+        return max((s for _, _, s in self._scored(words)), default=0.0)
+
     def passages(self, text: str) -> list[tuple[int, int, float]]:
         """Significant segments as (first word, end word, excess over the law of chance)."""
         words = words_of(text)
         law = self.log_k + math.log(max(1, len(words)))
-        return [(a, b, x) for a, b, s in self._scored(words) if (x := self.rate * s - law) > LEAST]
+        return [(a, b, x) for a, b, s in self._scored(words) if (x := self.rate * s - law) > 0]
 
     @staticmethod
     def sum_up(passages: list[tuple[int, int, float]]) -> tuple[float, float]:
@@ -141,75 +162,110 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
     return w
 
 
-def fit(toxic: list[str], other: list[str], shares: tuple[float, float] | None = None) -> Model:
-    """shares: how many labelled texts each class has in all, to undo uneven sampling; by default as in the samples."""
-    if not toxic or not other:
-        return Model(Scores({}), DRIFT, 1.0, 0.0, (-30.0, 0.0, 0.0))
-    counts = [Counter(f for t in group for f in {f for w in set(words_of(t)) for f in features(w)}) for group in (toxic, other)]
-    n1, n0 = len(toxic), len(other)
-    scored: list[tuple[float, str]] = []
+def log_odds(a, b, n1, n0):
+    """Score of a feature that a of n1 toxic and b of n0 other texts hold, for columns: log-odds less SHRINK standard
+    errors, or null where nothing is left."""
+    texts = F.lit(float(n1 + n0))
     strength = max(LEAST_PRIOR, PRIOR * (n1 + n0))
-    for f in counts[0]:
-        a, b = counts[0][f], counts[1][f]
-        if a < LEAST_TEXTS:
-            continue
-        prior = strength * (a + b) / (n1 + n0) + 0.1
-        rest = strength - prior + 0.2
-        odds = math.log((a + prior) / (n1 - a + rest)) - math.log((b + prior) / (n0 - b + rest))
-        error = math.sqrt(1 / (a + prior) + 1 / (b + prior))
-        if odds > LEAST_ERRORS * error and (s := odds - SHRINK * error) > LEAST_SCORE:
-            scored.append((-s, f))
-    scores = Scores({f: -s for s, f in sorted(scored)[:MOST_WORDS]})
-    # the rate solves E exp(rate * s) = 1 over the tokens of ordinary texts
-    seen, tokens = Counter(), 0
-    for t in other:
-        words = words_of(t)
-        tokens += len(words)
-        seen.update(s for s in map(scores.__getitem__, words) if s > 0)
-    plain = max(1, tokens - seen.total())
+    prior = F.lit(strength) * (a + b) / texts + 0.1
+    rest = F.lit(strength + 0.2) - prior
+    odds = F.log((a + prior) / (F.lit(float(n1)) - a + rest)) - F.log((b + prior) / (F.lit(float(n0)) - b + rest))
+    left = F.abs(odds) - SHRINK * F.sqrt(1 / (a + prior) + 1 / (b + prior))
+    return F.when(left > 0, F.signum(odds) * left)
+
+
+def _rate(counts: list[tuple[float, int]]) -> float:
+    """Solves E exp(rate * s) = 1 over tokens of (score, how often); 1 where no positive root exists."""
+    tokens = sum(n for _, n in counts)
 
     def excess(rate: float) -> float:
-        return (plain * math.exp(-rate * DRIFT) + sum(c * math.exp(min(600, rate * (s - DRIFT))) for s, c in seen.items())) / max(1, tokens) - 1
+        return sum(n * math.exp(min(600.0, rate * s)) for s, n in counts) / max(1, tokens) - 1
 
     low, high = 1e-3, 8.0
-    if excess(high) > 0 > excess(low):
-        for _ in range(60):
-            middle = (low + high) / 2
-            low, high = (middle, high) if excess(middle) < 0 else (low, middle)
-    rate = low if excess(8.0) > 0 else 2.0
-    # of a Gumbel law with scale 1, exp(-location) is the mean of exp(-X); here X = rate * best score - ln n
-    raw, total = Model(scores, DRIFT, rate, 0.0, (0.0, 0.0, 0.0)), 0.0
-    for t in other:
-        words = words_of(t)
-        total += max(1, len(words)) * math.exp(-rate * max((s for _, _, s in raw._scored(words)), default=0.0))
-    log_k = -math.log(total / n0)
-    model = Model(scores, DRIFT, rate, log_k, (0.0, 0.0, 0.0))
-    x = np.array([[1.0, math.log1p(a), math.log1p(b)] for a, b in map(model.evidence, [*toxic, *other])])
-    y = np.array([1.0] * n1 + [0.0] * n0)
-    w = _logistic(x, y)
-    if shares:
-        w[0] += math.log(shares[0] / n1) - math.log(shares[1] / n0)
-    return Model(scores, DRIFT, rate, log_k, (float(w[0]), float(max(0.0, w[1])), float(max(0.0, w[2]))))
-
-
-def _sample(docs: DataFrame, labels: DataFrame) -> tuple[list[str], list[str], tuple[float, float]]:
-    """Texts of at most about SAMPLE_TEXTS toxic and as many other labelled rows by a hash of the id, and the classes' sizes."""
+    if not excess(high) > 0 > excess(low):
+        return 1.0
+    for _ in range(60):
+        middle = (low + high) / 2
+        low, high = (middle, high) if excess(middle) < 0 else (low, middle)
+    return low
+
+
+def sample(docs: DataFrame, labels: DataFrame) -> tuple[DataFrame, dict[int, int]]:
+    """(toxic, text) of about SAMPLE_TEXTS labelled rows of each class, copies once, and the classes' sizes."""
     known = labels.where(F.col("toxic").isNotNull() & F.col("doc_id").isNotNull()).where(remainder("doc_id", 5) != 0).groupBy("doc_id").agg(F.max((F.col("toxic") > 0).cast("int")).alias("toxic"))
     sizes = {r["toxic"]: r["n"] for r in known.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     span = 1 << 30
-    part = F.pmod(F.xxhash64("doc_id"), F.lit(span))
-    bound = F.when(F.col("toxic") == 1, min(span, int(span * SAMPLE_TEXTS / max(1, sizes.get(1, 0))))).otherwise(min(span, int(span * SAMPLE_TEXTS / max(1, sizes.get(0, 0)))))
-    chosen = known.where(part < bound)
-    rows = docs.join(F.broadcast(chosen), "doc_id").select("doc_id", "toxic", "text").collect()
-    texts: dict[int, dict[str, int]] = {1: {}, 0: {}}
-    for r in sorted(rows, key=lambda r: r["doc_id"]):  # copies of one text teach once
-        texts[r["toxic"]].setdefault(r["text"], 0)
-    return list(texts[1]), list(texts[0]), (float(sizes.get(1, 0)), float(sizes.get(0, 0)))
+    bound = F.lit(0)
+    for label, n in sizes.items():
+        bound = F.when(F.col("toxic") == label, min(span, span * SAMPLE_TEXTS // n)).otherwise(bound)
+    chosen = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(span)) < bound)
+    # at most about twice SAMPLE_TEXTS ids, so that documents needn't move
+    return docs.join(F.broadcast(chosen), "doc_id").select("toxic", "text").dropDuplicates(), sizes
+
+
+def _features(rows: DataFrame) -> DataFrame:
+    """toxic, feature: each feature of each text once."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, limit=1 << 20):
+            labels, held = [], []
+            for toxic, text in zip(b.column("toxic").to_pylist(), b.column("text").to_pylist(), strict=True):
+                own = {f for w in set(words_of(text)) for f in features(w)}
+                held += own
+                labels += [toxic] * len(own)
+            yield pa.RecordBatch.from_arrays([pa.array(labels, pa.int32()), pa.array(held, pa.string())], ["toxic", "feature"])
+
+    return rows.mapInArrow(run, "toxic int, feature string")
+
+
+def _tokens(rows: DataFrame, scores: Scores) -> DataFrame:
+    """score, n: how often each score occurs among the tokens."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            found = Counter(s for t in b.column("text").to_pylist() for s in map(scores.__getitem__, words_of(t)))
+            yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.float64()), pa.array(list(found.values()), pa.int64())], ["score", "n"])
+
+    return rows.select("text").mapInArrow(run, "score double, n long").groupBy("score").agg(F.sum("n").alias("n"))
+
+
+def _evidence(rows: DataFrame, model: Model) -> DataFrame:
+    """toxic, n (words), top (best score), best and others (evidence) of each text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches):
+            texts = b.column("text").to_pylist()
+            words = [words_of(t) for t in texts]
+            found = [model.evidence(t) for t in texts]
+            yield pa.RecordBatch.from_arrays([b.column("toxic"), pa.array(list(map(len, words)), pa.int64()), pa.array(list(map(model.best, words)), pa.float64()), pa.array([x for x, _ in found], pa.float64()), pa.array([y for _, y in found], pa.float64())], ["toxic", "n", "top", "best", "others"])
+
+    return rows.mapInArrow(run, "toxic int, n long, top double, best double, others double")
 
 
 def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Model:
     """From labelled rows (doc_id, toxic) whose crc32(doc_id) mod 5 is not 0."""
-    return fit(*_sample(texts_of(docs, id_col, text_col), labels.select("doc_id", "toxic")))
+    rows, sizes = sample(texts_of(docs, id_col, text_col), labels.select("doc_id", "toxic"))
+    store = Store(docs.sparkSession, "toxicity")
+    rows = store.put("sample", rows)
+    held = {r["toxic"]: r["n"] for r in rows.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
+    n1, n0 = held.get(1, 0), held.get(0, 0)
+    if not n1 or not n0:
+        return Model(Scores({}))
+    count = lambda label: F.count(F.when(F.col("toxic") == label, 1)).cast("double")
+    counted = _features(rows).groupBy("feature").agg(count(1).alias("a"), count(0).alias("b"))
+    scored = counted.select("feature", log_odds(F.col("a"), F.col("b"), n1, n0).alias("score")).where("score is not null")
+    scores = Scores({r["feature"]: r["score"] for r in scored.collect()})
+    ordinary = rows.where("toxic = 0")
+    rate = _rate(sorted((r["score"] - DRIFT, r["n"]) for r in _tokens(ordinary, scores).collect()))
+    # of a Gumbel law with scale 1, exp(-location) is the mean of exp(-X); here X = rate * best score - ln n
+    chance = F.avg(F.greatest("n", F.lit(1)) * F.exp(-F.lit(rate) * F.col("top")))
+    model = Model(scores, rate, -math.log(_evidence(ordinary, Model(scores, rate)).agg(chance).head()[0]))
+    found = _evidence(rows, model).select("toxic", "best", "others").orderBy("toxic", "best", "others").collect()
+    x = np.array([[1.0, math.log1p(r["best"]), math.log1p(r["others"])] for r in found])
+    w = _logistic(x, np.array([float(r["toxic"]) for r in found]))
+    store.drop("sample")
+    w[0] += math.log(sizes[1] / n1) - math.log(sizes[0] / n0)  # the classes were sampled unevenly
+    return replace(model, weights=(float(w[0]), float(max(0.0, w[1])), float(max(0.0, w[2]))))
 
 
 def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
