@@ -5,12 +5,13 @@ from __future__ import annotations
 import atexit
 import contextlib
 import os
+import re
 import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Text bytes that an Arrow function handles at once; one longer text makes a slice of its own.
@@ -27,6 +28,20 @@ def texts_of(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
 
+def row_key(doc_id: Column, text: Column) -> Column:
+    """128 bits that name a row by its id and text (a null id apart from any other, a null text as empty)."""
+    return F.md5(F.concat(F.coalesce(doc_id.cast("string"), F.lit("-")), F.lit(":"), F.coalesce(text, F.lit(""))).cast("binary"))
+
+
+def keep_rows(docs: DataFrame, keys: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The documents whose row key is in keys (row, each once), one for each: of rows that repeat id and text any stays.
+
+    Documents move once: the join and the choice among repeated rows share one distribution by the key."""
+    rows = docs.select(row_key(F.col(id_col).cast("long"), F.col(text_col)).alias("row"), F.struct(*(F.col(c) for c in docs.columns)).alias("held"))
+    found = rows.join(keys, "row", "left_semi").groupBy("row").agg(F.first("held").alias("held"))
+    return found.select(*(F.col("held")[c].alias(c) for c in docs.columns))
+
+
 def remainder(id_col: str, modulus: int):
     """crc32 of the id written as text, modulo a number: the fixed split between learning and held-out rows."""
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % F.lit(modulus)
@@ -47,11 +62,14 @@ def slices(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int =
 
 
 def workspace(spark: SparkSession) -> str:
-    """The shared folder named in spark.checkpoint.dir; one of our own only where the session names none."""
+    """The shared folder named in spark.checkpoint.dir; one of our own only where the session names none and runs in
+    one process, as in tests: on a cluster a folder of one machine would lose the tables."""
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named
     if not (own := spark.sparkContext.getCheckpointDir()):
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the whole cluster shares")
         spark.sparkContext.setCheckpointDir(f"/tmp/checkpoints/{os.getpid()}")
         own = spark.sparkContext.getCheckpointDir()
     return own

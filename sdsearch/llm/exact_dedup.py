@@ -1,14 +1,17 @@
 """Exact duplicates by composable polynomial fingerprints.
 
 A text without white space is hashed chunk by chunk; the chunks' hashes combine by arithmetic that shifts the left
-part by the length of the right one, so that parts of a huge document can be hashed apart. Rows of equal fingerprint
-and length then meet in a chunkwise comparison: per fingerprint and chunk number, the least and the greatest content
-must be the same. That is an aggregate with partial results in each task, so a group of any size is compared as a
-stream, without collecting its copies. Should contents differ under one fingerprint, the group is parted by SHA-256.
+part by the length of the right one. A text of more than HUGE code points is cut into parts that tasks hash apart, and
+only the parts' numbers meet again. Fingerprints that occur more than once are marked in a table of bits, whose size
+BITS bounds; a second pass over the texts sends on the chunks of those that are marked and no others. Per fingerprint,
+length and chunk number, the least and the greatest content must be the same. That is an aggregate with partial
+results in each task, so a group of any size is compared as a stream, copies leave a task once, and a text that is
+marked by chance is equal to itself. Should contents differ under one fingerprint, the group is parted by SHA-256.
 
 Defined results: null and empty texts are equal to texts of white space only; of equal texts the one with the most
-code points stays, then the smallest doc_id (a null id counts as larger than any); repeated rows each appear in the
-result and count in group_size; other columns are ignored; an empty table gives an empty result.
+code points stays, then the smallest doc_id (a null id counts as larger than any), then the row of least key; repeated
+rows each appear in the result and count in group_size; other columns are ignored; an empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -22,13 +25,17 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Store, slices, texts_of
+from .common import Store, row_key, slices, texts_of
 
 #: Bytes of a chunk; two primes below 2**31 and the base of the polynomials.
 CHUNK = 1 << 15
 PRIMES = (2147483647, 2147483629)
 BASE = 911382323
 SPACE = b"\t\n\x0b\x0c\r "
+WHOLE = (1 << 62) - 1
+#: Code points of a part of a text that is hashed by several tasks, and bits of the table of repeated fingerprints at
+#: least and at most (32 MB).
+HUGE, LEAST_BITS, BITS = 1 << 20, 1 << 16, 1 << 28
 
 
 def _powers(prime: int) -> np.ndarray:
@@ -61,8 +68,11 @@ def fingerprint(data: bytes) -> tuple[int, int, int]:
     return out
 
 
-def fingerprints(docs: DataFrame) -> DataFrame:
-    """doc_id, n_points (code points of the original), n_bytes and fp of the text without white space, its SHA-256."""
+_MARKS = "row string, doc_id long, n_points long, n_bytes long, fp long, text_sha256 string"
+
+
+def _hashed(texts: DataFrame, mask: int) -> DataFrame:
+    """The marks of texts that are hashed in one go."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
@@ -70,30 +80,80 @@ def fingerprints(docs: DataFrame) -> DataFrame:
             for raw in text.cast(pa.binary()).to_pylist():
                 data = raw.translate(None, SPACE)
                 h, g, n = fingerprint(data)
-                fps.append(h << 31 | g)
+                fps.append((h << 31 | g) & mask)
                 sizes.append(n)
                 shas.append(hashlib.sha256(data).hexdigest())
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pc.cast(pc.utf8_length(text), pa.int64()), pa.array(sizes, pa.int64()), pa.array(fps, pa.int64()), pa.array(shas, pa.string())], ["doc_id", "n_points", "n_bytes", "fp", "text_sha256"])
+            yield pa.RecordBatch.from_arrays([b.column("row"), b.column("doc_id"), pc.cast(pc.utf8_length(text), pa.int64()), pa.array(sizes, pa.int64()), pa.array(fps, pa.int64()), pa.array(shas, pa.string())], ["row", "doc_id", "n_points", "n_bytes", "fp", "text_sha256"])
 
-    return docs.mapInArrow(run, "doc_id long, n_points long, n_bytes long, fp long, text_sha256 string")
+    return texts.select("row", "doc_id", "text").mapInArrow(run, _MARKS)
 
 
-def _chunks(texts: DataFrame) -> DataFrame:
-    """fp, n_bytes, part, content: the white-space-free texts in chunks."""
+def _hashed_apart(texts: DataFrame, size: int, mask: int) -> DataFrame:
+    """The same of huge texts, whose parts are dealt among tasks; equal rows are hashed once and counted."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in slices(batches, "content"):
+            found = [fingerprint(raw.translate(None, SPACE)) for raw in b.column("content").cast(pa.binary()).to_pylist()]
+            shifts = [[pow(BASE, n, p) for *_, n in found] for p in PRIMES]
+            columns = [*([f[k] for f in found] for k in range(3)), *shifts]
+            yield pa.RecordBatch.from_arrays([b.column("row"), b.column("part"), *(pa.array(c, pa.int64()) for c in columns)], ["row", "part", "h", "g", "n", "x", "y"])
+
+    once = texts.groupBy("row").agg(F.count("*").alias("times"), F.first("doc_id").alias("doc_id"), F.first("text").alias("text"))
+    whole = once.select("row", "doc_id", "times", F.length("text").cast("long").alias("n_points"), bare_sha256(F.col("text")).alias("text_sha256"))
+    cuts = F.posexplode(F.transform(F.sequence(F.lit(0), F.floor((F.length("text") - 1) / size).cast("int")), lambda k: F.substring("text", k * size + 1, F.lit(size)))).alias("part", "content")
+    parts = once.select("row", cuts).repartition("row", "part").mapInArrow(run, "row string, part int, h long, g long, n long, x long, y long")
+    first = F.struct(*(F.lit(0).cast("long").alias(c) for c in "hgn"))
+    step = lambda s, z: F.struct(*(((s[c] * z[w] + z[c]) % F.lit(p)).alias(c) for c, w, p in zip("hg", "xy", PRIMES, strict=True)), (s["n"] + z["n"]).alias("n"))
+    whole_hash = parts.groupBy("row").agg(F.aggregate(F.array_sort(F.collect_list(F.struct("part", "h", "g", "n", "x", "y"))), first, step).alias("f"))
+    fp = F.shiftleft(F.col("f.h"), 31).bitwiseOR(F.col("f.g")).bitwiseAND(F.lit(mask))
+    copies = F.explode(F.sequence(F.lit(1), F.col("times")))
+    return whole.join(whole_hash, "row").select("row", "doc_id", "n_points", F.col("f.n").alias("n_bytes"), fp.alias("fp"), "text_sha256", copies.alias("copy")).drop("copy")
+
+
+def fingerprints(docs: DataFrame, huge: int = HUGE, mask: int = WHOLE) -> DataFrame:
+    """row (its key), doc_id, n_points (code points of the original), n_bytes, fp of the text without white space, its SHA-256."""
+    keyed = docs.select(row_key(F.col("doc_id"), F.col("text")).alias("row"), "doc_id", "text")
+    return _hashed(keyed.where(F.length("text") <= huge), mask).unionByName(_hashed_apart(keyed.where(F.length("text") > huge), huge, mask))
+
+
+def repeated_bits(repeated: DataFrame) -> np.ndarray:
+    """The bits of the fingerprints that occur more than once, in words of 64, a power of two of them."""
+    n = repeated.count()
+    bits = min(BITS, max(LEAST_BITS, 1 << (16 * n).bit_length()))
+    place = F.pmod(F.col("fp"), F.lit(bits))
+    word = F.shiftright(place, 6).cast("int").alias("word")
+    mask = F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), place.bitwiseAND(F.lit(63)).cast("int"))).alias("mask")
+    out = np.zeros(bits >> 6, np.int64)
+    found = repeated.groupBy(word).agg(mask).toArrow()
+    out[found["word"].to_numpy()] = found["mask"].to_numpy()
+    return out.view(np.uint64)
+
+
+def _marked(fp: int, table: np.ndarray) -> bool:
+    at = fp % (len(table) << 6)
+    return bool(int(table[at >> 6]) >> (at & 63) & 1)
+
+
+def _chunks(texts: DataFrame, table: np.ndarray, mask: int) -> DataFrame:
+    """fp, n_bytes, part, content: the white-space-free texts of marked fingerprints, in chunks."""
+    sent = texts.sparkSession.sparkContext.broadcast(table)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        marks = sent.value
         for b in slices(batches):
             fps, sizes, parts, contents = [], [], [], []
-            for fp, n, raw in zip(b.column("fp").to_pylist(), b.column("n_bytes").to_pylist(), b.column("text").cast(pa.binary()).to_pylist(), strict=True):
+            for raw in b.column("text").cast(pa.binary()).to_pylist():
                 data = raw.translate(None, SPACE)
-                for k, at in enumerate(range(0, len(data), CHUNK)):
-                    fps.append(fp)
-                    sizes.append(n)
-                    parts.append(k)
-                    contents.append(data[at : at + CHUNK])
+                h, g, n = fingerprint(data)
+                if _marked(fp := (h << 31 | g) & mask, marks):
+                    for k, at in enumerate(range(0, len(data), CHUNK)):
+                        fps.append(fp)
+                        sizes.append(n)
+                        parts.append(k)
+                        contents.append(data[at : at + CHUNK])
             yield pa.RecordBatch.from_arrays([pa.array(fps, pa.int64()), pa.array(sizes, pa.int64()), pa.array(parts, pa.int64()), pa.array(contents, pa.binary())], ["fp", "n_bytes", "part", "content"])
 
-    return texts.select("fp", "n_bytes", "text").mapInArrow(run, "fp long, n_bytes long, part long, content binary")
+    return texts.select("text").mapInArrow(run, "fp long, n_bytes long, part long, content binary")
 
 
 def bare_sha256(text: Column) -> Column:
@@ -101,25 +161,36 @@ def bare_sha256(text: Column) -> Column:
     return F.sha2(F.translate(text, SPACE.decode(), "").cast("binary"), 256)
 
 
-def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, keep_id, group_size, kept, text_sha256 for every row."""
+def _groups(docs: DataFrame, id_col: str, text_col: str, mask: int = WHOLE) -> tuple[DataFrame, DataFrame]:
+    """(marks with own: what parts a group whose contents differ; groups by fp, n_bytes, own)."""
     texts = texts_of(docs, id_col, text_col)
     store = Store(texts.sparkSession, "exact-dedup")
-    marks = store.put("marks", fingerprints(texts))
-    # rows whose fingerprint occurs more than once, by a key that spreads copies of one text over all tasks
-    repeated = store.put("repeated", marks.groupBy("fp", "n_bytes").agg(F.count("*").alias("n")).where("n > 1").select("fp", "n_bytes"))
-    row_key = lambda sha: F.xxhash64(F.col("doc_id"), sha)
-    members = marks.join(repeated, ["fp", "n_bytes"]).select("fp", "n_bytes", row_key(F.col("text_sha256")).alias("row")).distinct()
-    compared = texts.select("text", row_key(bare_sha256(F.col("text"))).alias("row")).join(members.hint("shuffle_hash"), "row")
+    marks = store.put("marks", fingerprints(texts, mask=mask))
+    repeated = store.put("repeated", marks.groupBy("fp", "n_bytes").agg(F.count("*").alias("n")).where("n > 1").select("fp"))
     differing = (
-        _chunks(compared)
+        _chunks(texts, repeated_bits(repeated), mask)
         .groupBy("fp", "n_bytes", "part")
         .agg(F.min("content").alias("least"), F.max("content").alias("greatest"))
         .where("least <> greatest")
         .select("fp", "n_bytes", F.lit(True).alias("differs"))
         .distinct()
     )
-    parted = store.put("parted", marks.join(store.put("differing", differing), ["fp", "n_bytes"], "left").withColumn("own", F.when(F.col("differs"), F.col("text_sha256")).otherwise("")).drop("differs"))
-    best = F.min(F.struct((-F.col("n_points")).alias("p"), F.col("doc_id").isNull().alias("u"), F.col("doc_id").alias("d")))
-    groups = store.put("groups", parted.groupBy("fp", "n_bytes", "own").agg(F.count("*").alias("group_size"), best.alias("best")).select("fp", "n_bytes", "own", "group_size", F.col("best.d").alias("keep_id")))
-    return parted.join(groups, ["fp", "n_bytes", "own"]).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
+    differing = store.put("differing", differing)
+    own = F.lit("")
+    if not differing.isEmpty():
+        marks, own = marks.join(differing, ["fp", "n_bytes"], "left"), F.when(F.col("differs"), F.col("text_sha256")).otherwise("")
+    marks = marks.withColumn("own", own)
+    best = F.min(F.struct((-F.col("n_points")).alias("p"), F.col("doc_id").isNull().alias("u"), F.col("doc_id").alias("d"), F.col("row").alias("r")))
+    groups = marks.groupBy("fp", "n_bytes", "own").agg(F.count("*").alias("group_size"), best.alias("best"))
+    return marks, store.put("groups", groups.select("fp", "n_bytes", "own", "group_size", F.col("best.d").alias("keep_id"), F.col("best.r").alias("keep_row")))
+
+
+def duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mask: int = WHOLE) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256 for every row. mask: the bits of fingerprints that count."""
+    marks, groups = _groups(docs, id_col, text_col, mask)
+    return marks.join(groups, ["fp", "n_bytes", "own"]).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
+
+
+def keepers(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """row: the key of the row of each group of equal texts that stays."""
+    return _groups(docs, id_col, text_col)[1].select(F.col("keep_row").alias("row"))
