@@ -7,7 +7,8 @@ So a pair that differs by one bit in the block meets at the home of either, and
 
 Only distinct fingerprints take part, with the least document id of each, so copies of a text cost nothing here.
 Per task all links found collapse into stars; an anchor with more than MOST rows is parted exactly: two fingerprints
-at distance 3 or less agree in one of four parts, which becomes part of the key of a second round. Components then
+at distance 3 or less agree in one of four parts, which becomes part of the key of a second round. Keys with more than
+MOST rows even then are cut into blocks of MOST rows, and each block meets each other in a task of its own. Components then
 come from alternating star contractions on stored tables; nothing but counts reaches the driver.
 
 Defined results: a text of fewer words than a shingle is one shingle; null, empty and wordless texts have fingerprint
@@ -17,6 +18,7 @@ component unless all ids of it are null; other columns are ignored; an empty tab
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 from itertools import accumulate
 
@@ -26,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Store, slices, texts_of
+from .common import Store, row_key, slices, texts_of
 
 #: Words of a shingle, seed of its hash, and bits that linked fingerprints may differ by.
 WORDS, SEED, DISTANCE = 3, 42, 3
@@ -57,14 +59,15 @@ def fingerprint(text: bytes, words: int = WORDS) -> int:
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """doc_id, fp (the 64 bits as a signed long)."""
+    """The columns of docs but text, and fp (the 64 bits as a signed long)."""
+    rest = [c for c in docs.columns if c != "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in slices(batches):
             fps = np.array([fingerprint(t) for t in b.column("text").cast(pa.binary()).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(fps, pa.int64())], ["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in rest), pa.array(fps, pa.int64())], [*rest, "fp"])
 
-    return docs.mapInArrow(run, "doc_id long, fp long")
+    return docs.mapInArrow(run, docs.drop("text").withColumn("fp", F.lit(0).cast("long")).schema)
 
 
 _PLACES = np.arange(1, 32)
@@ -149,19 +152,19 @@ def _links(fp: np.ndarray, home: np.ndarray, starts: np.ndarray, sizes: np.ndarr
     return stars(np.concatenate(a), np.concatenate(b)) if a else (fp[:0], fp[:0])
 
 
-_FOUND = "a long, b long, key long, home boolean"
+_FOUND = "a long, b long, key long, sub long, home boolean"
 
 
 def _compare(rows: DataFrame, keys: list[str], split_at: int | None) -> DataFrame:
-    """a, b: links; with split_at, rows of larger keys come back unchanged with their key, and b null."""
+    """a, b: links; with split_at, rows of larger keys come back unchanged with their key and sub, and b null."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
         passing: tuple | None = None  # the key of a run that is being handed back
 
-        def out(a, b, key=None, home=None) -> pa.RecordBatch:
-            n = len(a)
-            return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.nulls(n, pa.int64()) if b is None else pa.array(b, pa.int64()), pa.nulls(n, pa.int64()) if key is None else pa.array(key, pa.int64()), pa.nulls(n, pa.bool_()) if home is None else pa.array(home, pa.bool_())], ["a", "b", "key", "home"])
+        def out(a, b=None, key=None, sub=None, home=None) -> pa.RecordBatch:
+            long = lambda x: pa.nulls(len(a), pa.int64()) if x is None else pa.array(x, pa.int64())
+            return pa.RecordBatch.from_arrays([long(a), long(b), long(key), long(sub), pa.nulls(len(a), pa.bool_()) if home is None else pa.array(home, pa.bool_())], ["a", "b", "key", "sub", "home"])
 
         def handle(t: np.ndarray, last: bool) -> Iterator[pa.RecordBatch]:
             nonlocal held, passing
@@ -176,7 +179,7 @@ def _compare(rows: DataFrame, keys: list[str], split_at: int | None) -> DataFram
             open_run = not last and not large[-1]
             for k in np.flatnonzero(large):
                 r = t[starts[k] : starts[k] + sizes[k]]
-                yield out(r[:, -2], None, r[:, 0], r[:, -1].astype(bool))
+                yield out(r[:, -2], None, r[:, 0], r[:, 1] if len(keys) > 1 else None, r[:, -1].astype(bool))
             passing = tuple(t[-1, : len(keys)]) if large[-1] else None
             held = [t[starts[-1] :]] if open_run else []
             done = ~large
@@ -218,16 +221,22 @@ def links(distinct: DataFrame, store: Store) -> DataFrame:
     part = F.expr("inline(transform(array(0, 8, 16, 24), x -> named_struct('part', x, 'own', shiftrightunsigned(rest, x) & if(x = 24, 511, 255))))")
     parted = crowded.select("key", F.col("a").alias("fp"), "home", other.alias("rest")).select("key", "fp", "home", part)
     again = parted.select(F.col("key"), (F.col("part") * 512 + F.col("own")).cast("long").alias("sub"), "fp", "home")
-    return found.unionByName(_compare(again, ["key", "sub"], None).select("a", "b")).distinct()
+    second = store.put("parted", _compare(again, ["key", "sub"], MOST))
+    found = found.unionByName(second.where("b is not null").select("a", "b"))
+    crowded = second.where("b is null").select("key", "sub", F.col("a").alias("fp"), "home")
+    sizes = crowded.groupBy("key", "sub").agg(F.ceil(F.count("*") / MOST).cast("int").alias("blocks"))
+    placed = crowded.join(sizes, ["key", "sub"]).withColumn("own", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
+    meets = F.explode(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda k: F.least(k, F.col("own")) * F.col("blocks").cast("long") + F.greatest(k, F.col("own"))))
+    return found.unionByName(_compare(placed.select("key", "sub", meets.alias("pair"), "fp", "home"), ["key", "sub", "pair"], None).select("a", "b")).distinct()
 
 
-def components(edges: DataFrame, store: Store, rounds: int = 40) -> DataFrame:
+def components(edges: DataFrame, store: Store) -> DataFrame:
     """node, root: every node of the links (a, b) and the least node of its component, by alternating star contractions.
 
     A star's centre may have any number of links: joins read both sides from stored tables, where Spark can split a
     large key among tasks; only the count of changes comes to the driver."""
     now, name = store.put("links0", edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).where("a <> b").distinct()), "links0"
-    for k in range(1, rounds + 1):
+    for k in itertools.count(1):  # a round either lowers a link's end or is the last
         both = now.unionByName(now.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = store.put(f"least{k}", both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m")))
         # large star: greater neighbours of a node link to the least of its neighbourhood
@@ -244,18 +253,32 @@ def components(edges: DataFrame, store: Store, rounds: int = 40) -> DataFrame:
         now, name = narrow, f"links{k}"
         if same:
             return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
-    raise RuntimeError(f"components did not settle in {rounds} rounds")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, fingerprint (hex), component_id for every row."""
-    texts = texts_of(docs, id_col, text_col)
-    store = Store(texts.sparkSession, "simhash")
-    marks = store.put("marks", fingerprints(texts))
+def _components_of(marks: DataFrame, store: Store) -> DataFrame:
+    """fp, component_id of each distinct fingerprint. marks: doc_id, fp."""
     distinct = store.put("distinct", marks.groupBy("fp").agg(F.min("doc_id").alias("least")))
     roots = store.put("roots", components(links(distinct, store), store))
     placed = distinct.join(roots, distinct["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     placed = store.put("placed", placed)
     named = store.put("named", placed.groupBy("root").agg(F.min("least").alias("component_id")))
-    of = store.put("of", placed.join(named, "root").select("fp", "component_id"))
+    return store.put("of", placed.join(named, "root").select("fp", "root", "component_id"))
+
+
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, fingerprint (hex), component_id for every row."""
+    texts = texts_of(docs, id_col, text_col)
+    store = Store(texts.sparkSession, "simhash")
+    marks = store.put("marks", fingerprints(texts))
+    of = _components_of(marks, store)
     return marks.join(of, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def keepers(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """row: the key of the row of each component that stays, that of the smallest id (a null one last), then key."""
+    texts = texts_of(docs, id_col, text_col)
+    store = Store(texts.sparkSession, "simhash")
+    marks = store.put("marks", fingerprints(texts.withColumn("row", row_key(F.col("doc_id"), F.col("text")))))
+    first = lambda: F.min(F.struct(F.col("doc_id").isNull().alias("u"), F.col("doc_id").alias("d"), F.col("row").alias("r")))
+    best = marks.groupBy("fp").agg(first().alias("b")).join(_components_of(marks, store).select("fp", "root"), "fp")
+    return best.groupBy("root").agg(F.min("b").alias("b")).select(F.col("b.r").alias("row"))
