@@ -165,11 +165,43 @@ def test_redaction(spark):
 
 
 def test_reliabilities_favour_agreeing_labelers():
-    counts = {"0/1/1/1/1": 90, "0/1/1/1/0": 50, "4/1/-1/0/-1": 40, "4/1/1/0/1": 30, "4/1/1/0/0": 4}
+    plain, odd = "0" * pii.N_FEATURES, "1" + "0" * (pii.N_FEATURES - 1)
+    counts = {f"0/1/1/1/{plain}": 90, f"0/1/1/0/{plain}": 50, f"4/-1/0/-1/{odd}": 40_000, f"4/1/0/1/{plain}": 30_000, f"4/1/0/0/{plain}": 4}
     prob, right = pii.reliabilities(counts)
-    assert prob["4/1/1/0/1"] > 0.9 > 0.2 > prob["4/1/-1/0/-1"] and all(a >= 0.55 and b >= 0.55 for a, b in right.values())
+    assert prob[f"4/1/0/1/{plain}"] > 0.9 > 0.2 > prob[f"4/-1/0/-1/{odd}"] and all(a >= 0.55 and b >= 0.55 for a, b in right.values())
     trained = pii.train(counts)
-    assert trained["4/1/1/0/1"] > 0.5 > trained["4/1/-1/0/-1"]
+    assert trained[f"4/1/0/1/{plain}"] > 0.5 > trained[f"4/-1/0/-1/{odd}"]
+    # shares count, not numbers: ten times the corpus teaches the same
+    assert all(abs(a - trained[k]) < 0.01 for k, a in pii.train({k: 10 * n for k, n in counts.items()}).items() if k.startswith("4/"))
+
+
+def test_what_no_labeler_reads_sways_the_classifier():
+    plain, odd = "0" * pii.N_FEATURES, "0" * (pii.N_FEATURES - 1) + "1"
+    counts = {f"4/1/0/1/{plain}": 500, f"4/-1/0/-1/{odd}": 500, f"4/0/0/0/{plain}": 20, f"4/0/0/0/{odd}": 20}
+    trained = pii.train(counts)
+    assert trained[f"4/0/0/0/{plain}"] > 0.55 > 0.45 > trained[f"4/0/0/0/{odd}"]
+
+
+def test_running_sums_and_greatest(spark):
+    r = random.Random(3)
+    lists = [[], [5], [0, 0], [r.randint(0, 9) for _ in range(2)], [r.randint(0, 9) for _ in range(1000)]]
+    frame = spark.createDataFrame([(k, x) for k, x in enumerate(lists)], "k int, x array<int>")
+    for row in frame.select("k", pii.running(pii.blocks_of(F.col("x")), lambda a, b: a + b).alias("s"), pii.running(pii.blocks_of(F.col("x")), lambda a, b: F.greatest(a, b)).alias("m")).collect():
+        x = lists[row["k"]]
+        assert row["s"] == [sum(x[:k]) for k in range(len(x))] and row["m"] == [max(x[:k], default=0) for k in range(len(x))]
+
+
+def test_a_text_full_of_personal_data(spark):
+    """Many matches in one text: equal to brute force, and in time that doesn't grow with their square."""
+    import time
+
+    text = "é a@b.org, " * 20_000
+    frame = spark.createDataFrame([(1, text)], "doc_id long, text string")
+    began = time.perf_counter()
+    got = pii.digest(frame).head()
+    assert got["n_email"] == 20_000 and got["base_sha256"] == hashlib.sha256(_base(text, BASE_PII)[1].encode()).hexdigest()
+    assert pii.redact(frame).head()["text"] == "é <email>, " * 20_000
+    assert time.perf_counter() - began < 60
 
 
 def test_exact_dedup(spark, odd, docs, empty):
@@ -188,14 +220,27 @@ def test_exact_dedup(spark, odd, docs, empty):
     assert exact_dedup.duplicates(empty).count() == 0
 
 
-def test_fingerprints_compose_and_collisions_part(spark, monkeypatch):
+def test_fingerprints_compose_and_collisions_part(spark):
     data = random.Random(3).randbytes(100_000)
     for cut in (0, 1, 50_000, 99_999):
         assert exact_dedup.combine(exact_dedup.fingerprint(data[:cut]), exact_dedup.fingerprint(data[cut:])) == exact_dedup.fingerprint(data)
     rows = spark.createDataFrame([(1, "ab"), (2, "cd"), (3, "a b"), (4, "abc")], "doc_id long, text string")
-    own = exact_dedup.fingerprints
-    monkeypatch.setattr(exact_dedup, "fingerprints", lambda d: own(d).withColumn("fp", F.lit(5).cast("long")))
-    assert {(r["doc_id"], r["keep_id"]) for r in exact_dedup.duplicates(rows).collect()} == {(1, 3), (2, 2), (3, 3), (4, 4)}
+    assert {(r["doc_id"], r["keep_id"]) for r in exact_dedup.duplicates(rows, mask=0).collect()} == {(1, 3), (2, 2), (3, 3), (4, 4)}
+
+
+def test_huge_texts_are_hashed_in_parts(spark):
+    r = random.Random(8)
+    texts = ["".join(r.choices("ab \n\té😀", k=n)) for n in (0, 1, 50, 51, 500, 5000)]
+    rows = spark.createDataFrame([(k, t) for k, t in enumerate(texts)] + [(5, texts[5]), (None, texts[4])], "doc_id long, text string")
+    whole, apart = (Counter(map(tuple, exact_dedup.fingerprints(rows, n).collect())) for n in (1 << 20, 50))
+    assert whole == apart and sum(whole.values()) == 8
+
+
+def test_marks_of_repeated_fingerprints(spark):
+    r = random.Random(9)
+    fps = [r.getrandbits(62) for _ in range(5000)]
+    table = exact_dedup.repeated_bits(spark.createDataFrame([(f,) for f in fps], "fp long"))
+    assert all(exact_dedup._marked(f, table) for f in fps) and sum(exact_dedup._marked(r.getrandbits(62), table) for _ in range(5000)) < 800
 
 
 def _slow_fingerprint(text):
@@ -280,6 +325,58 @@ def test_toxicity(spark, sf, docs, empty, odd):
     assert {r["score"] < 0.5 for r in toxicity.predict(odd, labels).collect()} == {True}
 
 
+def _slow_segments(s):
+    """The best segment, then the same to both sides of it."""
+    best = max(((sum(s[a:b]), -(b - a), -a, b) for a in range(len(s)) for b in range(a + 1, len(s) + 1)), default=(0, 0, 0, 0))
+    if best[0] <= 1e-12:
+        return []
+    total, _, a, b = best
+    return _slow_segments(s[:-a]) + [total] + _slow_segments(s[b:])
+
+
+def test_toxicity_equals_a_plain_computation(spark):
+    r = random.Random(4)
+    plain, bad = [f"calm{chr(97 + k % 26)}{chr(97 + k // 26)}" for k in range(60)], ["vile", "vileness", "foul", "rotten"]
+    rows = [(k, " ".join(r.choices(plain, k=r.randint(0, 20)) + (r.choices(bad, k=3) if k % 4 == 0 else [])), int(k % 4 == 0)) for k in range(160)]
+    rows += [(200, None, 0), (201, "", 1), (202, rows[4][1], 1), (202, rows[4][1], 1)]
+    docs = spark.createDataFrame([(k, t, 9.0) for k, t, _ in rows], "doc_id long, text string, score double")
+    labels = spark.createDataFrame([(k, y, "x") for k, _, y in rows[:120] + rows[-4:]], "doc_id long, toxic int, text string")
+    got = {(x["doc_id"], x["score"]) for x in toxicity.predict(docs, labels).collect()}
+    known = {k: y for k, _, y in rows[:120] + rows[-4:] if zlib.crc32(str(k).encode()) % 5}
+    own = sorted({(known[k], t or "") for k, t, _ in rows if k in known})
+    n = Counter(y for y, _ in own)
+    seen = [Counter(f for y, t in own if y == label for f in {f for w in t.split() for f in toxicity.features(w)}) for label in (0, 1)]
+    scores = {}
+    for f in set(seen[0]) | set(seen[1]):
+        a, b, strength = seen[1][f], seen[0][f], max(toxicity.LEAST_PRIOR, toxicity.PRIOR * len(own))
+        prior = strength * (a + b) / len(own) + 0.1
+        odds = np.log((a + prior) / (n[1] - a + strength + 0.2 - prior)) - np.log((b + prior) / (n[0] - b + strength + 0.2 - prior))
+        left = abs(odds) - toxicity.SHRINK * np.sqrt(1 / (a + prior) + 1 / (b + prior))
+        if left > 0:
+            scores[f] = np.sign(odds) * left
+    step = lambda t: [next((scores[f] for f in toxicity.features(w) if f in scores), 0.0) - toxicity.DRIFT for w in t.split()]
+    tokens = [s for y, t in own if not y for s in step(t)]
+    grid = [k / 1e4 for k in range(10, 80_000)]
+    rate = next((x for x in grid if np.mean(np.exp(x * np.array(tokens))) >= 1), 1.0) if max(tokens) > 0 else 1.0
+    model = toxicity.learn(docs, labels)
+    assert scores and set(model.scores.of) == set(scores) and all(abs(model.scores.of[f] - s) < 1e-9 for f, s in scores.items()) and abs(model.rate - rate) < 1e-3
+    chance = np.mean([max(1, len(t.split())) * np.exp(-model.rate * max(_slow_segments(step(t)), default=0.0)) for y, t in own if not y])
+    assert abs(model.log_k + np.log(chance)) < 1e-9
+    for k, t, _ in rows:
+        found = sorted((x for s in _slow_segments(step(t or "")) if (x := model.rate * s - model.log_k - np.log(max(1, len((t or "").split())))) > 0), reverse=True)
+        z = model.weights[0] + model.weights[1] * np.log1p(found[0] if found else 0) + model.weights[2] * np.log1p(sum(found[1:]))
+        assert any(d == k and abs(s - 1 / (1 + np.exp(-z))) < 1e-9 for d, s in got)
+
+
+def test_segments_take_time_in_proportion():
+    import time
+
+    for pattern in ([1.0, -2.0], [2.0, -1.1], [1.0, -1.0]):
+        began = time.perf_counter()
+        toxicity.segments(pattern * 100_000)
+        assert time.perf_counter() - began < 5
+
+
 def test_segments_are_all_maximal():
     r = random.Random(2)
     for _ in range(200):
@@ -338,28 +435,52 @@ def test_groups_repack_what_is_left(spark, monkeypatch):
     assert len(got) == 400 and len({r["sequence_id"] for r in got}) <= 1.05 * total / 64 + 1
 
 
-def test_forest(spark, empty):
-    r = np.random.default_rng(1)
-    centres = r.standard_normal((40, 16))
-    v = centres[r.integers(0, 40, 1500)] + 0.4 * r.standard_normal((1500, 16))
-    v *= r.uniform(0.5, 2, (1500, 1))
-    rows = [(k, x.tolist()) for k, x in enumerate(v)] + [(2000, None), (2020, [0.0] * 16), (2040, [float("nan")] + [1.0] * 15), (2060, [None] + [1.0] * 15), (None, [1.0] * 16), (2080, [1.0])]
-    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+def _forest_recall(frame, vectors):
+    """Recall at 20 against brute force, and the share of rows looked at; ranks and scores must be exact."""
+    found, looked = ann_forest.search(frame, "vec_id % 20 = 0")
     got = defaultdict(list)
-    for x in ann_forest.nearest(frame, "vec_id % 20 = 0").collect():
+    for x in found.collect():
         got[x["query_id"]].append((x["rank"], x["vec_id"], x["score"]))
-    assert set(got) == set(range(0, 1500, 20))
     hits = 0
-    for k, found in got.items():
-        found.sort()
-        scores = v @ v[k]
-        assert [n for n, *_ in found] == list(range(1, 21)) and all(abs(scores[i] - s) < 1e-9 for _, i, s in found)
-        best = sorted((-scores[i], i) for i in range(1500) if i != k)[:20]
-        hits += len({i for _, i in best} & {i for _, i, _ in found})
-    assert hits / (20 * len(got)) >= 0.9
-    few = ann_forest.nearest(frame.where("vec_id < 5 or vec_id is null"), "vec_id % 20 = 0").collect()
+    for k, rows in got.items():
+        rows.sort()
+        scores = vectors @ vectors[k]
+        assert [n for n, *_ in rows] == list(range(1, 21)) and all(abs(scores[i] - s) < 1e-9 for _, i, s in rows)
+        assert [(-s, i) for _, i, s in rows] == sorted((-s, i) for _, i, s in rows) and k not in {i for _, i, _ in rows}
+        best = sorted((-scores[i], i) for i in range(len(vectors)) if i != k)[:20]
+        hits += len({i for _, i in best} & {i for _, i, _ in rows})
+    return got, hits / (20 * len(got)), np.mean([r["looked"] for r in looked.collect()]) / len(vectors)
+
+
+def test_forest(spark, empty):
+    r = np.random.default_rng(1)
+    centres = r.standard_normal((150, 32))
+    v = centres[r.integers(0, 150, 5000)] + 0.2 * r.standard_normal((5000, 32))
+    v *= r.uniform(0.9, 1.1, (5000, 1))
+    rows = [(k, x.tolist()) for k, x in enumerate(v)] + [(20_000, None), (20_020, [0.0] * 32), (20_040, [float("nan")] + [1.0] * 31), (20_060, [None] + [1.0] * 31), (20_080, [])]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got, recall, share = _forest_recall(frame, v)
+    assert set(got) == set(range(0, 5000, 20)) and recall >= 0.95 and share < 0.2
+    few = ann_forest.nearest(frame.where("vec_id < 5"), "vec_id % 20 = 0").collect()
     assert sorted(x["vec_id"] for x in few) == [1, 2, 3, 4]
-    assert ann_forest.nearest(frame.where("vec_id > 1999"), "vec_id % 20 = 0").count() == 0
+    assert ann_forest.nearest(frame.where("vec_id > 19999"), "vec_id % 20 = 0").count() == 0
+
+
+def test_forest_recall_on_the_given_vectors(spark):
+    for sf in ("0.01", "0.1"):
+        frame = spark.read.parquet(f"/root/testdata/sf{sf}/embeddings.parquet")
+        vectors = np.array([r["embedding"] for r in frame.orderBy("vec_id").collect()], float)
+        assert _forest_recall(frame, vectors)[1] >= 0.9
+
+
+def test_rows_that_repeat_ids_lack_them_or_are_shorter_take_part(spark):
+    rows = [(0, [1.0, 0.0], "a"), (0, [0.0, 2.0], "b"), (1, [3.0], "c"), (1, [3.0], "c"), (None, [2.0, 1.0], "d"), (20, [0.0, 1.0, 5.0], "e")]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>, row string").withColumns({"v": F.lit(1), "score": F.lit("x"), "asking": F.lit(2)})
+    got = sorted((x["query_id"], x["rank"], -1 if x["vec_id"] is None else x["vec_id"], x["score"]) for x in ann_forest.nearest(frame, "vec_id % 20 = 0").collect())
+    first = [(1, 1, 3.0), (2, 1, 3.0), (3, -1, 2.0), (4, 0, 0.0), (5, 20, 0.0)]
+    second = [(1, 20, 2.0), (2, -1, 2.0), (3, 0, 0.0), (4, 1, 0.0), (5, 1, 0.0)]
+    third = [(1, 0, 2.0), (2, -1, 1.0), (3, 0, 0.0), (4, 1, 0.0), (5, 1, 0.0)]
+    assert got == sorted([(0, *x) for x in first + second] + [(20, *x) for x in third])
 
 
 def test_shards_and_blocks_meet(spark, monkeypatch):
@@ -372,6 +493,36 @@ def test_shards_and_blocks_meet(spark, monkeypatch):
     assert got == {k: [500, *[i for i in range(3) if i != k][:2]] for k in range(0, 400, 50)} | {500: [0, 1, 2]}
 
 
+def test_language_equals_a_plain_computation(docs):
+    import zstandard
+
+    dictionaries = lang_id.learn(docs)
+    letters = lambda t: lang_id.regex.sub(r"[^\p{L}\p{M}]+", " ", t or "").strip().lower().encode()
+    bodies = {lang: {letters(r["text"]) for r in docs.collect() if r["lang"] == lang and zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1} for lang, _ in dictionaries}
+    for lang, content in dictionaries:  # every piece stands in a learning text, and pieces come from all over them
+        places = [b.find(content[k : k + 60]) / len(b) for k in range(0, len(content) - 60, 1500) for b in bodies[lang] if content[k : k + 60] in b]
+        assert len(places) > 20 and max(places) > 0.8 and min(places) < 0.2
+    for r in docs.limit(60).collect():
+        data, size = letters(r["text"]), {}
+        for lang, content in dictionaries:
+            c = zstandard.ZstdCompressor(level=lang_id.LEVEL, dict_data=zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False, write_dict_id=False)
+            size[lang] = 0
+            for at in range(0, len(data), lang_id.BLOCK):
+                block = data[at : at + lang_id.BLOCK]
+                starts = [k + 1 for k, x in enumerate(block) if x == 32 and k + 1 < len(block)][: lang_id.WINDOWS]
+                size[lang] += sum(len(c.compress(x)) - 9 for x in [block, *(block[k : k + lang_id.WINDOW] for k in starts)])
+        first, second = sorted((n, lang) for lang, n in size.items())[:2]
+        lang, _, rejected = lang_id.classify(r["text"], dictionaries)
+        assert lang == first[1] and rejected == (1 - first[0] / second[0] <= lang_id.MARGIN)
+
+
+def test_only_letters_make_a_language(docs):
+    dictionaries = lang_id.learn(docs)
+    assert {lang_id.classify(t, dictionaries)[0] for t in ("½² Ⅷ ٣", "12 _ --", "\u0301", "", None)} == {"und"} != {lang_id.classify("a", dictionaries)[0]}
+    long = "".join(r["text"] + " " for r in docs.where("lang = 'en'").limit(40).collect()) * 20
+    assert lang_id.classify(long, dictionaries)[0] == "en"
+
+
 def test_language_rejects_mixed_and_unknown_texts():
     r = random.Random(5)
     word = lambda letters: "".join(r.choice(letters) for _ in range(r.randint(3, 8)))
