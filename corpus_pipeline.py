@@ -1,8 +1,7 @@
 """From raw documents to packed training sequences: language, exact copies, near copies, personal data, packing.
 
 Each stage takes what its predecessor kept and returns the columns of `documents`; the last returns the packing.
-Ids need not be unique or present: exact dedup keeps one row of each group of equal texts by id and text. Near dedup
-keeps by id, so of rows that share an id all stay if one of them does.
+Ids need not be unique or present: exact and near dedup choose rows by id and text, so one row of each group stays.
 """
 
 from __future__ import annotations
@@ -11,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from sdsearch.llm import exact_dedup, lang_id, packing, pii, simhash
-from sdsearch.llm.common import Store
+from sdsearch.llm.common import Store, keep_rows
 from sdsearch.llm.queries import vocabulary
 
 
@@ -22,17 +21,12 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of equal texts one row stays: the longest, then that of the smallest id; rows of one or no id with other texts stay."""
-    kept = exact_dedup.duplicates(docs).where("kept").select(F.col("doc_id").alias("id"), F.col("text_sha256").alias("sha")).distinct()
-    rows = docs.select(F.struct(*docs.columns).alias("row"), exact_dedup.bare_sha256(F.coalesce("text", F.lit(""))).alias("own"))
-    keepers = rows.join(kept, F.col("row.doc_id").eqNullSafe(F.col("id")) & (F.col("own") == F.col("sha")), "left_semi")
-    first = F.struct(-F.coalesce(F.length("row.text"), F.lit(0)), F.col("row.doc_id"), F.xxhash64("row"))
-    return keepers.groupBy("own").agg(F.min_by("row", first).alias("row")).select("row.*")
+    return keep_rows(docs, exact_dedup.keepers(docs))
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of linked texts the one that names its component, the smallest id, stays."""
-    kept = simhash.near_duplicates(docs).where("doc_id <=> component_id").select("doc_id").distinct()
-    return docs.join(kept, docs["doc_id"].eqNullSafe(kept["doc_id"]), "left_semi")
+    """Of linked texts one row stays, that of the smallest id."""
+    return keep_rows(docs, simhash.keepers(docs))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
