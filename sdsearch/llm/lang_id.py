@@ -31,7 +31,7 @@ from .common import remainder, slices
 SAMPLE_ROWS, PIECE, DICTIONARY = 800, 256, 128 << 10
 #: Bytes of a block and of its windows, words of a block that a window starts from, level of compression, and the margin
 #: between the best two languages, as a share of the second's size, up to which a text is rejected.
-BLOCK, WINDOW, WINDOWS, LEVEL, MARGIN = 600, 64, 8, 5, 0.08
+BLOCK, WINDOW, WINDOWS, LEVEL, MARGIN = 600, 64, 8, 5, 0.02
 _OTHER = regex.compile(r"[^\p{L}\p{M}]+")
 _LETTER = regex.compile(r"\p{L}")
 UNKNOWN = "und"
