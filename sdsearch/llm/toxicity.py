@@ -260,7 +260,7 @@ def learn(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
     # of a Gumbel law with scale 1, exp(-location) is the mean of exp(-X); here X = rate * best score - ln n
     chance = F.avg(F.greatest("n", F.lit(1)) * F.exp(-F.lit(rate) * F.col("top")))
     model = Model(scores, rate, -math.log(_evidence(ordinary, Model(scores, rate)).agg(chance).head()[0]))
-    found = _evidence(rows, model).select("toxic", "best", "others").orderBy("toxic", "best", "others").collect()
+    found = sorted(_evidence(rows, model).select("toxic", "best", "others").collect())
     x = np.array([[1.0, math.log1p(r["best"]), math.log1p(r["others"])] for r in found])
     w = _logistic(x, np.array([float(r["toxic"]) for r in found]))
     store.drop("sample")
