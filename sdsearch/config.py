@@ -2,16 +2,14 @@
 
 from __future__ import annotations
 
-from dataclasses import asdict, dataclass, field
-
-from .functions.distance import Distance
+from dataclasses import asdict, dataclass
 
 
 @dataclass(frozen=True)
 class SearchConfig:
     """sigma: largest distance of an answer. strict: below sigma instead of at most. lam: what a graph without a near
     fragment counts as in weights, in sigmas. eps: fragments of at most this weight are dropped (None: none is).
-    disjoint: what chosen fragments may not share. algo: how the partition is chosen."""
+    disjoint: what chosen fragments may not share. algo: how the partition is chosen. The distance is the index's."""
 
     sigma: float
     strict: bool = False
@@ -23,7 +21,6 @@ class SearchConfig:
     min_edges: int = 1
     max_edges: int = 4
     features: str = "all_up_to"
-    distance: Distance = field(default_factory=Distance)
     index_kind: str | None = None
     planner: str = "exact"
     verify: str = "search"
@@ -33,8 +30,6 @@ class SearchConfig:
     def __post_init__(self):
         if self.disjoint not in ("vertex", "edge"):
             raise ValueError("disjoint is vertex or edge")
-        if self.disjoint == "edge" and self.distance.use_v:
-            raise ValueError("fragments that share vertices charge vertex costs twice: the bound would lose answers")
         if self.lam < 0 or self.min_edges < 1 or self.max_edges < self.min_edges:
             raise ValueError("lam, min_edges or max_edges out of range")
 

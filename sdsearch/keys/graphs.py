@@ -116,15 +116,15 @@ key("skeleton_automorphisms", "SELECT * FROM (VALUES ('path', 3, 2), ('ring', 6,
 SHAPES = {"path2": S.path(2), "path3": S.path(3), "star3": S.star(3), "ring4": S.ring(4)}
 for _name, _sk in SHAPES.items():
     _all = sql.placements(list(_sk.edges))
-    key(f"frag_{_name}_counts", BS + f"SELECT gid, CAST(count(*) / {len(_sk.vperms)} AS BIGINT) AS n FROM ({_all}) GROUP BY gid")(lambda s, d, k=_sk: en.by_pattern(db(s, d).edges, k, once=True).groupBy("gid").agg(F.count("*").alias("n")))
+    key(f"frag_{_name}_counts", BS + f"SELECT gid, CAST(count(*) / {len(_sk.vperms)} AS BIGINT) AS n FROM ({_all}) GROUP BY gid")(lambda s, d, k=_sk: en.by_pattern(db(s, d), k, once=True).groupBy("gid").agg(F.count("*").alias("n")))
     _least = sql.least_vector(_sk.perms())
     key(f"index_dict_{_name}", BS + f"SELECT DISTINCT {_least} AS vec FROM ({_all})")(lambda s, d, k=_sk: en.to_images(db(s, d), k, UNIT).select(F.array_join("vec", ",").alias("vec")).distinct())
     key(f"index_postings_{_name}", BS + f"SELECT {_least} AS vec, gid, CAST(count(*) / {len(_sk.vperms)} AS BIGINT) AS n_occ FROM ({_all}) GROUP BY ALL")(lambda s, d, k=_sk: en.to_images(db(s, d), k, UNIT).groupBy(F.array_join("vec", ",").alias("vec"), "gid").agg(F.count("*").alias("n_occ")))
 _r6 = S.ring(6)
-key("frag_ring6_counts", BS + f"SELECT gid, CAST(count(*) / 12 AS BIGINT) AS n FROM ({sql.placements([(0, 1), (1, 2), (2, 3), (3, 4), (4, 5), (5, 0)])}) GROUP BY gid")(lambda s, d: en.by_pattern(db(s, d).edges, _r6, once=True).groupBy("gid").agg(F.count("*").alias("n")))
+key("frag_ring6_counts", BS + f"SELECT gid, CAST(count(*) / 12 AS BIGINT) AS n FROM ({sql.placements([(0, 1), (1, 2), (2, 3), (3, 4), (4, 5), (5, 0)])}) GROUP BY gid")(lambda s, d: en.by_pattern(db(s, d), _r6, once=True).groupBy("gid").agg(F.count("*").alias("n")))
 _tri = sql.placements([(0, 1), (1, 2), (2, 0)])
 for _name, _with in (("trail", sql.TRAIL), ("prose", sql.words("documents", "doc_id"))):
-    key(f"frag_triangle_{_name}", f"WITH {_with}, {sql.SYM} SELECT gid, CAST(count(*) / 6 AS BIGINT) AS n FROM ({_tri}) GROUP BY gid")(lambda s, d, n=_name: en.by_pattern(db(s, d, n).edges, S.ring(3), once=True).groupBy("gid").agg(F.count("*").alias("n")))
+    key(f"frag_triangle_{_name}", f"WITH {_with}, {sql.SYM} SELECT gid, CAST(count(*) / 6 AS BIGINT) AS n FROM ({_tri}) GROUP BY gid")(lambda s, d, n=_name: en.by_pattern(db(s, d, n), S.ring(3), once=True).groupBy("gid").agg(F.count("*").alias("n")))
 
 
 def _by_size(rows: DataFrame) -> DataFrame:
@@ -139,7 +139,7 @@ def _growth_sql() -> str:
 
 
 key("frag_by_growth", _growth_sql())(lambda s, d: _by_size(en.by_growth(graphdb.pack(db(s, d)), 3)))
-key("frag_by_pattern", _growth_sql())(lambda s, d: _by_size(en.images(db(s, d), S.catalogue(3), UNIT)))
+key("frag_by_pattern", _growth_sql())(lambda s, d: _by_size(en.images(db(s, d), S.catalogue(3), UNIT).select("class_key", "gid", F.explode(F.sequence(F.lit(1).cast("long"), "n_occ")))))
 _support = " UNION ALL ".join(f"SELECT '{n}' AS shape, count(DISTINCT gid) AS support FROM ({sql.placements(list(k.edges))})" for n, k in SHAPES.items())
 
 
@@ -223,13 +223,13 @@ _p3n = S.placed([e[:2] for e in FIXED["p3"]])
 _p3vec = en.least_of(en.fragment_vector(fixed("p3"), _p3n[0], [], _p3n[2], UNIT), _p3n[0], UNIT)
 _d_forms = ", ".join(" + ".join(f"CASE WHEN x[{i + 1}] = '{v}' THEN 0 ELSE 1 END" for i, v in enumerate(form)) for form in en.expand(_p3vec, _p3n[0], UNIT))
 _range_sql = IMGS + f"SELECT vec, CAST(d AS DOUBLE) AS d FROM (SELECT vec, least({_d_forms}) AS d FROM (SELECT DISTINCT vec, string_split(vec, ',') AS x FROM img WHERE class_key = '{_P3.class_key}')) WHERE d <= 1"
-for _kind in ("scan", "trie", "pivots", "pieces"):
+for _kind in ("scan", "trie", "trie_joins", "pivots", "pieces"):
     key(f"range_{_kind}", _range_sql)(_ranged(_kind))
 
 
 @functools.lru_cache(4)
 def _patch_index(s: SparkSession, d: str) -> ix.FragmentIndex:
-    return ix.build(db(s, d, "patch"), [S.path(3)], linear())
+    return ix.build(db(s, d, "patch"), [S.path(3)], linear(), "boxes")
 
 
 def _boxes(kind: str):
@@ -395,11 +395,31 @@ def _catalogued(s: SparkSession, d: str) -> DataFrame:
 
 key("answers_catalogue", _answers_sql(["q6x"], "<= 2"))(_catalogued)
 key("answers_top_k", BS + f"SELECT gid, distance FROM ({sql.least_distance(*sql_shape('p4y'))}) ORDER BY distance, gid LIMIT 40")(lambda s, d: search.top_k(db(s, d), index(s, d), fixed("p4y"), 40))
+_scored_sql = f"SELECT gid, CAST(min({_m2}) AS DOUBLE) AS distance FROM ({sql.placements(sql_shape('p3')[0])}) GROUP BY gid"
+_M9 = {k: 9.0 * v for k, v in M2.items()}
+
+
+@functools.lru_cache(4)
+def _scored_index(s: SparkSession, d: str) -> ix.FragmentIndex:
+    return ix.build(db(s, d), feat.all_up_to(3), mutation(score_e=_M9))
+
+
+# costs of 9 and 18 a label: many graphs are far beyond what unit costs could reach
+key("answers_top_k_scores", BS + f"SELECT gid, 9 * distance AS distance FROM ({_scored_sql}) ORDER BY distance, gid LIMIT 1200")(lambda s, d: search.top_k(db(s, d), _scored_index(s, d), fixed("p3"), 1200))
+key("answers_scores", BS + f"SELECT gid, 9 * distance AS distance FROM ({_scored_sql}) WHERE distance <= 1")(lambda s, d: search.run(db(s, d), _scored_index(s, d), [fixed("p3")], SearchConfig(9, max_edges=3)).select("gid", "distance"))
+key("answers_top_k_weights", BS + f"SELECT gid, distance FROM (SELECT gid, min({_lcost}) AS distance FROM ({sql.placements([(1, 2), (2, 3), (3, 4)])}) GROUP BY gid) ORDER BY distance, gid LIMIT 60")(lambda s, d: search.top_k(db(s, d), _weights_index(s, d), en.make_query(0, _LQ), 60, 1.0))
+for _algo in ("rounds",):
+    key(f"answers_{_algo}", _answers_sql(["q6x"], "<= 1"))(_answers(["q6x"], SearchConfig(1, max_edges=3, algo=_algo)))
+
+
+@functools.lru_cache(4)
+def _weights_index(s: SparkSession, d: str) -> ix.FragmentIndex:
+    return ix.build(db(s, d), feat.paths(2), linear())
 
 
 def _ld_answers(s: SparkSession, d: str) -> DataFrame:
-    own = ix.build(db(s, d), feat.paths(2), linear(), "boxes")
-    return search.run(db(s, d), own, [en.make_query(0, _LQ)], SearchConfig(3.0, max_edges=2, distance=linear())).select("gid", "distance")
+    own = _weights_index(s, d)
+    return search.run(db(s, d), own, [en.make_query(0, _LQ)], SearchConfig(3.0, max_edges=2)).select("gid", "distance")
 
 
 key("answers_ld", BS + f"SELECT gid, distance FROM (SELECT gid, min({_lcost}) AS distance FROM ({sql.placements([(1, 2), (2, 3), (3, 4)])}) GROUP BY gid) WHERE distance <= 3")(_ld_answers)

@@ -11,13 +11,21 @@ from pyspark.sql import functions as F
 
 from ..functions import skeleton as S
 from ..functions.distance import Distance
-from ..sources.graphdb import GraphDb, symmetric
+from ..sources.graphdb import GraphDb, pack, symmetric
+from . import grower
 
 
-def by_pattern(edges: DataFrame, sk: S.Skeleton, once: bool = False) -> DataFrame:
+def by_pattern(db: GraphDb, sk: S.Skeleton, once: bool = False) -> DataFrame:
     """gid, v0.., l0.. and w0..: the embeddings of a shape (labels and weights of its edges); once: one of each image.
 
-    One join a further edge, all on gid and a known vertex, so that rows of a graph stay where a hash of gid put them."""
+    Grown within packed graphs: whatever the shape, rows are shuffled once at most, to pack them."""
+    return grower.occurrences(pack(db), sk, once)
+
+
+def by_joins(edges: DataFrame, sk: S.Skeleton, once: bool = False) -> DataFrame:
+    """The same by one join a further edge on gid and a known vertex: declarative, and for graphs too large for a row.
+
+    Spark moves both sides for each join, as keys differ, so its cost is a shuffle of all partial embeddings an edge."""
     # a join condition on an alias can't drop columns before the next join; names are made unique instead
     sym = symmetric(edges)
     order = sk.join_order()
@@ -76,22 +84,19 @@ def least_vector(vec: Column, sk: S.Skeleton, d: Distance) -> Column:
 
 
 def embeddings(db: GraphDb, sk: S.Skeleton, d: Distance, once: bool = False) -> DataFrame:
-    emb = by_pattern(db.edges, sk, once)
+    emb = by_joins(db.edges, sk, once)
     return with_vertex_values(db, emb, sk) if d.use_v else emb
 
 
 def to_images(db: GraphDb, sk: S.Skeleton, d: Distance) -> DataFrame:
-    """class_key, gid, vec: a row an image (edge set), with its least vector."""
+    """class_key, gid, vec: a row an image (edge set), with its least vector, by joins."""
     one = embeddings(db, sk, d, once=True).withColumn("raw", vector(sk, d))
     return one.select(F.lit(sk.class_key).alias("class_key"), "gid", least_vector(F.col("raw"), sk, d).alias("vec"))
 
 
 def images(db: GraphDb, skeletons, d: Distance) -> DataFrame:
-    """The images of several shapes; rows of a graph stay together."""
-    import functools
-
-    placed = GraphDb(db.vertices, db.edges.repartition("gid"))
-    return functools.reduce(DataFrame.unionByName, [to_images(placed, sk, d) for sk in skeletons])
+    """class_key, gid, vec, n_occ: the least vectors of several shapes' images in each graph, with how many have them."""
+    return grower.images(pack(db), skeletons, d)
 
 
 def connected_edge_sets(edges: list[tuple], max_edges: int) -> Iterator[tuple[int, ...]]:

@@ -2,15 +2,13 @@
 
 from __future__ import annotations
 
-import functools
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import skeleton as S
-from ..sources.graphdb import GraphDb
+from ..sources.graphdb import GraphDb, pack
 from ..sources.store import stored
-from .enumerate import by_pattern
+from . import grower
 
 
 def all_up_to(m: int) -> list[S.Skeleton]:
@@ -27,9 +25,7 @@ def rings(m: int) -> list[S.Skeleton]:
 
 def support(db: GraphDb, skeletons) -> DataFrame:
     """class_key, gid of each shape that a graph holds."""
-    edges = db.edges.repartition("gid")
-    one = [by_pattern(edges, s, once=True).select(F.lit(s.class_key).alias("class_key"), "gid").distinct() for s in skeletons]
-    return functools.reduce(DataFrame.unionByName, one)
+    return grower.counts(pack(db), skeletons).select("class_key", "gid")
 
 
 def subshapes(s: S.Skeleton) -> set[str]:
@@ -82,10 +78,10 @@ def discriminative(db: GraphDb, skeletons, gamma: float = 1.5) -> list[S.Skeleto
 
 def estimate_rows(db: GraphDb, m: int, fraction: float = 0.1, seed: int = 42) -> dict[int, int]:
     """Expected occurrences by number of edges, scaled up from a sample of graphs: what an index of m edges would hold."""
-    part = db.sample(fraction, seed)
-    out: dict[int, int] = {}
-    for s in S.catalogue(m):
-        out[s.n_e] = out.get(s.n_e, 0) + int(by_pattern(part.edges, s, once=True).count() / fraction)
+    sizes = {s.class_key: s.n_e for s in S.catalogue(m)}
+    out = dict.fromkeys(range(1, m + 1), 0)
+    for r in grower.counts(pack(db.sample(fraction, seed)), S.catalogue(m)).groupBy("class_key").agg(F.sum("n").alias("n")).collect():
+        out[sizes[r["class_key"]]] += int(r["n"] / fraction)
     return out
 
 

@@ -6,10 +6,11 @@ by shape, so that a query reads the shapes it has; large shapes are further cut
 from __future__ import annotations
 
 import json
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from ..functions.distance import Distance, is_metric
 from ..functions.skeleton import Skeleton
@@ -17,10 +18,15 @@ from ..sources.graphdb import GraphDb
 from ..sources.store import stored
 from .enumerate import images
 
+#: Vectors of a dictionary that the driver may hold as a trie; beyond it the trie stays a table.
+SMALL = 200_000
+
 
 @dataclass(frozen=True)
 class FragmentIndex:
-    """dictionary: class_key, seq_id, vec. postings: class_key, seq_id, gid, n_occ. graphs: gid."""
+    """dictionary: class_key, seq_id, vec. postings: class_key, seq_id, gid, n_occ. graphs: gid. size: of the dictionary.
+
+    tables: what range queries of this kind descend."""
 
     dictionary: DataFrame
     postings: DataFrame
@@ -30,6 +36,7 @@ class FragmentIndex:
     n: int
     kind: str = "scan"
     tables: dict = field(default_factory=dict)
+    size: int = 0
 
     @property
     def max_edges(self) -> int:
@@ -48,14 +55,29 @@ def choose(d: Distance) -> str:
 
 
 def build(db: GraphDb, skeletons, d: Distance, kind: str | None = None) -> FragmentIndex:
-    found = images(db, list(skeletons), d)
-    postings = found.groupBy("class_key", "vec", "gid").agg(F.count("*").alias("n_occ")).withColumn("seq_id", seq_id())
-    postings = stored(postings, "postings")
-    dictionary = stored(postings.select("class_key", "seq_id", "vec").distinct(), "dictionary")
-    graphs = stored(db.gids(), "graphs")
-    index = FragmentIndex(dictionary, postings.select("class_key", "seq_id", "gid", "n_occ"), graphs, {s.class_key: s for s in skeletons}, d, graphs.count(), kind or "scan")
+    """Graphs are packed (one shuffle, none if they are stored so) and their images grown within them; the structure that
+    range queries descend is built here, once."""
+    found = images(db, list(skeletons), d).withColumn("seq_id", seq_id())
+    postings = stored(found.select("class_key", "seq_id", "vec", "gid", "n_occ"), "postings", "class_key")
+    dictionary = stored(postings.select("class_key", "seq_id", "vec").distinct(), "dictionary", "class_key")
+    graphs = stored(db.gids(), "gids")
+    index = FragmentIndex(dictionary, postings.select("class_key", "seq_id", "gid", "n_occ"), graphs, {s.class_key: s for s in skeletons}, d, graphs.count(), kind or choose(d), size=dictionary.count())
     check_ids(index)
-    return index
+    return structured(index)
+
+
+def structured(index: FragmentIndex) -> FragmentIndex:
+    """With the stored tables of its kind. A dictionary of at most SMALL vectors is descended by the driver instead."""
+    tables: dict = {}
+    if index.kind == "trie" and index.size > SMALL:
+        tables["trie"] = stored(build_trie(index), "trie", "class_key")
+    elif index.kind == "boxes":
+        rows, pages = build_boxes(index)
+        tables["boxes"] = (stored(rows, "box_rows", "class_key"), stored(pages, "box_pages", "class_key"))
+    elif index.kind == "pivots":
+        rows, pivots = build_pivots(index)
+        tables["pivots"] = (stored(rows, "pivot_rows", "class_key"), pivots)
+    return replace(index, tables=tables)
 
 
 def check_ids(index: FragmentIndex) -> None:
@@ -65,18 +87,36 @@ def check_ids(index: FragmentIndex) -> None:
 
 
 def locate(index: FragmentIndex, class_key: str) -> FragmentIndex:
-    """The part of one shape: a partition of the tables, not a scan."""
+    """The part of one shape: its partition of the tables, which are stored by shape, is all that is read."""
     only = F.col("class_key") == class_key
-    return FragmentIndex(index.dictionary.where(only), index.postings.where(only), index.graphs, {k: s for k, s in index.skeletons.items() if k == class_key}, index.distance, index.n, index.kind)
+    own = {name: tuple(x.where(only) if isinstance(x, DataFrame) else x for x in t) if isinstance(t, tuple) else t.where(only) for name, t in index.tables.items() if name != "local"}
+    return replace(index, dictionary=index.dictionary.where(only), postings=index.postings.where(only), skeletons={k: s for k, s in index.skeletons.items() if k == class_key}, tables=own)
 
 
-def save(index: FragmentIndex, path: str, buckets: int = 8) -> None:
-    """Tables partitioned by shape, postings sorted by vector, and the parameters."""
+def save(index: FragmentIndex, path: str, buckets: int | None = None) -> None:
+    """Tables partitioned by shape, postings sorted by vector, the structures, and the parameters.
+
+    buckets: files of a shape, by a hash of the graph (None: as many as tasks that run at once)."""
+    buckets = buckets or max(8, index.graphs.sparkSession.sparkContext.defaultParallelism)
     index.dictionary.write.mode("overwrite").partitionBy("class_key").parquet(f"{path}/dictionary")
     part = F.pmod(F.xxhash64("gid"), F.lit(buckets))
     index.postings.withColumn("bucket", part).repartition("class_key", "bucket").sortWithinPartitions("class_key", "bucket", "seq_id").write.mode("overwrite").partitionBy("class_key").parquet(f"{path}/postings")
     index.graphs.write.mode("overwrite").parquet(f"{path}/graphs")
-    about = {"skeletons": [[k, [list(e) for e in s.edges]] for k, s in index.skeletons.items()], "distance": [index.distance.kind, index.distance.use_e, index.distance.use_v, index.distance.score_e, index.distance.score_v, index.distance.scale], "n": index.n, "kind": index.kind}
+    extra: dict = {}
+    for name, t in index.tables.items():
+        for k, x in enumerate(t if isinstance(t, tuple) else (t,)):
+            if isinstance(x, DataFrame):
+                x.write.mode("overwrite").partitionBy("class_key").parquet(f"{path}/{name}{k}")
+                extra.setdefault(name, []).append(x.schema.json())
+            elif name == "pivots":
+                extra["chosen"] = x
+    describe(index, path, extra)
+
+
+def describe(index: FragmentIndex, path: str, tables: dict | None = None) -> None:
+    """The parameters beside the tables; n is -1 for an index that a stream adds to."""
+    d = index.distance
+    about = {"skeletons": [[k, [list(e) for e in s.edges]] for k, s in index.skeletons.items()], "distance": [d.kind, d.use_e, d.use_v, d.score_e, d.score_v, d.scale], "n": index.n, "kind": index.kind, "size": index.size, "tables": tables or {}}
     index.graphs.sparkSession.createDataFrame([(json.dumps(about),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/about")
 
 
@@ -90,7 +130,19 @@ def load(spark: SparkSession, path: str) -> FragmentIndex:
     # partition names come back as strings whatever they look like
     read = lambda name, cols: spark.read.schema(cols).parquet(f"{path}/{name}")
     vec = "array<double>" if kind == "linear" else "array<string>"
-    return FragmentIndex(read("dictionary", f"seq_id long, vec {vec}, class_key string"), read("postings", "seq_id long, gid long, n_occ long, class_key string").select("class_key", "seq_id", "gid", "n_occ"), spark.read.parquet(f"{path}/graphs"), skeletons, Distance(kind, use_e, use_v, *scores, scale), about["n"], about["kind"])
+    tables: dict = {}
+    for name, schemas in about["tables"].items():
+        if name != "chosen":
+            parts = tuple(read(f"{name}{k}", schema).select(*schema.names) for k, schema in enumerate(StructType.fromJson(json.loads(x)) for x in schemas))
+            tables[name] = parts[0] if name == "trie" else (*parts, about["tables"]["chosen"]) if name == "pivots" else parts
+    dictionary = read("dictionary", f"seq_id long, vec {vec}, class_key string").select("class_key", "seq_id", "vec")
+    postings = read("postings", "seq_id long, gid long, n_occ long, class_key string").select("class_key", "seq_id", "gid", "n_occ")
+    graphs = spark.read.parquet(f"{path}/graphs").select("gid")
+    own = FragmentIndex(dictionary, postings, graphs, skeletons, Distance(kind, use_e, use_v, *scores, scale), about["n"], about["kind"], tables, about["size"])
+    if own.n >= 0:
+        return own
+    dictionary = stored(dictionary.distinct(), "dictionary", "class_key")
+    return structured(replace(own, dictionary=dictionary, n=graphs.count(), size=dictionary.count()))
 
 
 def append(index: FragmentIndex, db: GraphDb) -> FragmentIndex:
@@ -98,14 +150,21 @@ def append(index: FragmentIndex, db: GraphDb) -> FragmentIndex:
     more = build(db, index.skeletons.values(), index.distance, index.kind)
     if not more.graphs.join(index.graphs, "gid", "left_semi").isEmpty():
         raise ValueError("a graph id is indexed already")
-    return FragmentIndex(index.dictionary.unionByName(more.dictionary).distinct(), index.postings.unionByName(more.postings), index.graphs.unionByName(more.graphs), index.skeletons, index.distance, index.n + more.n, index.kind)
+    dictionary = stored(index.dictionary.unionByName(more.dictionary).distinct(), "dictionary", "class_key")
+    return structured(replace(index, dictionary=dictionary, postings=index.postings.unionByName(more.postings), graphs=index.graphs.unionByName(more.graphs), n=index.n + more.n, size=dictionary.count()))
+
+
+def compacted(index: FragmentIndex) -> FragmentIndex:
+    """After many appends and removals: the same rows in as few files as they fill."""
+    return replace(index, postings=stored(index.postings, "postings", "class_key"), graphs=stored(index.graphs, "gids"))
 
 
 def remove(index: FragmentIndex, ids: DataFrame) -> FragmentIndex:
     """Without some graphs; vectors that no graph has any more go."""
     postings = index.postings.join(ids, "gid", "left_anti")
     graphs = index.graphs.join(ids, "gid", "left_anti")
-    return FragmentIndex(index.dictionary.join(postings, ["class_key", "seq_id"], "left_semi"), postings, graphs, index.skeletons, index.distance, graphs.count(), index.kind)
+    dictionary = stored(index.dictionary.join(postings, ["class_key", "seq_id"], "left_semi"), "dictionary", "class_key")
+    return structured(replace(index, dictionary=dictionary, postings=postings, graphs=graphs, n=graphs.count(), size=dictionary.count()))
 
 
 def stats(index: FragmentIndex) -> DataFrame:

@@ -9,6 +9,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.store import workspace
+
 Weights = dict[int, float]
 Neighbours = dict[int, set[int]]
 
@@ -29,6 +31,17 @@ def greedy(w: Weights, near: Neighbours, size: dict[int, int] | None = None) ->
     return out
 
 
+def rounds(w: Weights, near: Neighbours, size: dict[int, int] | None = None) -> list[int]:
+    """The same set by rounds: every live node that outranks all its live neighbours joins at once."""
+    rank = {f: k for k, f in enumerate(sorted(w, key=_rank(w, size)))}
+    live, out = set(w), []
+    while live:
+        win = {f for f in live if all(rank[f] < rank[g] for g in near.get(f, set()) & live)}
+        out += sorted(win, key=rank.__getitem__)
+        live -= win.union(*(near.get(f, set()) for f in win))
+    return sorted(out, key=rank.__getitem__)
+
+
 def kset_greedy(w: Weights, near: Neighbours, k: int = 2, size: dict[int, int] | None = None) -> list[int]:
     """Each round takes the heaviest independent set of at most k live nodes."""
     live, out = sorted(w, key=_rank(w, size)), []
@@ -103,8 +116,10 @@ def optimality_ratio(w: Weights, near: Neighbours, chosen) -> float:
 
 
 def choose(algo: str, w: Weights, near: Neighbours, size: dict[int, int] | None = None, k: int = 2, seed: int = 42) -> list[int]:
-    if algo == "greedy" or algo == "rounds":
+    if algo == "greedy":
         return greedy(w, near, size)
+    if algo == "rounds":
+        return rounds(w, near, size)
     if algo == "kset":
         return kset_greedy(w, near, k, size)
     if algo == "exact":
@@ -133,18 +148,18 @@ def choose_batch(nodes: DataFrame, edges: DataFrame, algo: str = "greedy", k: in
     return listed.groupBy("qid").applyInPandas(one, "qid long, fid int")
 
 
-def greedy_rounds(nodes: DataFrame, edges: DataFrame, most: int = 64) -> DataFrame:
+def greedy_rounds(nodes: DataFrame, edges: DataFrame) -> DataFrame:
     """The greedy set by rounds over tables: every node that outranks all its live neighbours joins at once.
 
     nodes: qid, fid, w, n_e; edges: qid, fa, fb. Rounds are checkpointed, each is a few joins."""
     spark = nodes.sparkSession
-    if spark.sparkContext.getConf().get("spark.checkpoint.dir") is None and spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir("/tmp/checkpoints/rounds")
+    if spark.sparkContext.getCheckpointDir() is None:
+        spark.sparkContext.setCheckpointDir(workspace(spark))
     order = Window.partitionBy("qid").orderBy(F.desc("w"), F.desc("n_e"), "fid")
     live = nodes.withColumn("r", F.row_number().over(order)).select("qid", "fid", "r").checkpoint()
     links = edges.select("qid", F.col("fa").alias("a"), F.col("fb").alias("b")).unionByName(edges.select("qid", F.col("fb").alias("a"), F.col("fa").alias("b"))).checkpoint()
     chosen = None
-    for _ in range(most):
+    while True:  # the first live node of a query always wins, so rounds end
         ranked = live.select("qid", F.col("fid").alias("b"), F.col("r").alias("rb"))
         best = links.join(ranked, ["qid", "b"]).groupBy("qid", F.col("a").alias("fid")).agg(F.min("rb").alias("first"))
         win = live.join(best, ["qid", "fid"], "left").where("first is null or r < first").select("qid", "fid").checkpoint()
@@ -153,7 +168,6 @@ def greedy_rounds(nodes: DataFrame, edges: DataFrame, most: int = 64) -> DataFra
         live = live.join(gone, ["qid", "fid"], "left_anti").checkpoint()
         if live.isEmpty():
             return chosen
-    raise RuntimeError("rounds did not end")
 
 
 def gadget(w: dict[int, float], edges: list[tuple[int, int]]) -> tuple[list[tuple[int, int]], dict[int, list[tuple[int, int]]]]:

@@ -7,12 +7,13 @@ from __future__ import annotations
 
 import functools
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources.store import stored
 from .enumerate import Fragment, expand
-from .index import FragmentIndex, build_boxes, build_pivots, build_trie
+from .index import SMALL, FragmentIndex, build_boxes, build_pivots, build_trie
 
 
 def probes(fragments: list[Fragment]) -> dict[tuple[str, tuple], int]:
@@ -27,7 +28,7 @@ def probes_frame(spark: SparkSession, index: FragmentIndex, numbered: dict) -> D
     return spark.createDataFrame(rows, f"probe int, class_key string, qvec array<{kind}>")
 
 
-def _distance(index: FragmentIndex, keys) -> Column:
+def distance_of(index: FragmentIndex, keys) -> Column:
     """Distance of vec and qvec; positions of edges and vertices depend on the shape where both are used."""
     d = index.distance
     sizes = {k: index.skeletons[k].n_e for k in keys}
@@ -39,7 +40,7 @@ def _distance(index: FragmentIndex, keys) -> Column:
     return out
 
 
-def _closest(rows: DataFrame, sigma: float) -> DataFrame:
+def within(rows: DataFrame, sigma: float) -> DataFrame:
     return rows.where(F.col("d") <= sigma).groupBy("class_key", "seq_id", "probe").agg(F.min("d").alias("d"))
 
 
@@ -49,17 +50,59 @@ def scan(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
     keys = {k for k, _ in numbered if k in index.skeletons}
     asked = F.broadcast(probes_frame(spark, index, numbered))
     rows = index.dictionary.where(F.col("class_key").isin(sorted(keys))).join(asked, "class_key")
-    return _closest(rows.withColumn("d", _distance(index, keys) if keys else F.lit(0.0)), sigma)
+    return within(rows.withColumn("d", distance_of(index, keys) if keys else F.lit(0.0)), sigma)
+
+
+def _local_trie(index: FragmentIndex) -> dict:
+    """Per shape the vectors as nested tables by value, ending in names; small (checked), and read once an index."""
+    if "local" not in index.tables:
+        out: dict = {}
+        for r in index.dictionary.collect():
+            node = out.setdefault(r["class_key"], {})
+            for x in r["vec"][:-1]:
+                node = node.setdefault(x, {})
+            node[r["vec"][-1]] = r["seq_id"]
+        index.tables["local"] = out
+    return index.tables["local"]
+
+
+def _descend(node: dict, asked: tuple, at: int, so_far: float, cost, sigma: float, found: dict) -> None:
+    for value, below in node.items():
+        total = so_far + cost(value, asked[at], at)
+        if total <= sigma:
+            if at + 1 < len(asked):
+                _descend(below, asked, at + 1, total, cost, sigma, found)
+            elif total < found.get(below, float("inf")):
+                found[below] = total
 
 
 def trie(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
-    """Down the tree of label sequences, a level a join; branches that cost more than sigma end."""
+    """Down the tree of label sequences; branches that cost more than sigma end.
+
+    A small dictionary is descended by the driver, so that a query starts with the postings; a larger one by joins, a
+    level a join, whose smaller side Spark sends out only if it is small."""
+    if not any(k in index.skeletons for k, _ in numbered):
+        return scan(index, numbered, sigma)
+    if index.size <= SMALL:
+        spark, d, rows = index.dictionary.sparkSession, index.distance, []
+        tree = _local_trie(index)
+        for (key, vec), probe in sorted(numbered.items(), key=lambda x: x[1]):
+            if key in tree:
+                n_e, found = (index.skeletons[key].n_e if d.use_e else 0), {}
+                for asked in expand(vec, index.skeletons[key], d):
+                    _descend(tree[key], asked, 0, 0.0, lambda x, y, at, n=n_e: d.value(x, y, at >= n), sigma, found)
+                rows += [(key, s, probe, x) for s, x in found.items()]
+        columns = zip(*rows, strict=True) if rows else ((), (), (), ())
+        kinds = (pa.string(), pa.int64(), pa.int32(), pa.float64())
+        return spark.createDataFrame(pa.Table.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], ["class_key", "seq_id", "probe", "d"]))
+    return trie_joins(index, numbered, sigma)
+
+
+def trie_joins(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
+    """The descent as joins of the stored levels."""
     spark, d = index.dictionary.sparkSession, index.distance
-    nodes = index.tables.get("trie")
-    nodes = build_trie(index) if nodes is None else nodes
-    nodes = stored(nodes, "trie")
-    asked = probes_frame(spark, index, numbered).distinct().withColumn("ask", F.monotonically_increasing_id())
-    asked = stored(asked, "asked")
+    nodes = index.tables["trie"] if "trie" in index.tables else stored(build_trie(index), "trie", "class_key")
+    asked = probes_frame(spark, index, numbered).distinct()
     out = []
     for key, sk in sorted(index.skeletons.items()):
         if not any(k == key for k, _ in numbered):
@@ -69,18 +112,16 @@ def trie(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
         for depth in range(1, width + 1):
             level = own.where(F.col("depth") == depth).select("node", "parent", "value", "seq_id")
             vertex = d.use_v and depth > (sk.n_e if d.use_e else 0)
-            if state is None:
-                paired = level.crossJoin(F.broadcast(asked.where(F.col("class_key") == key).select("ask", "probe", "qvec"))).withColumn("so_far", F.lit(0.0))
+            if state is None:  # the first level has a node a label, and the probes are as many as a query has fragments
+                paired = level.crossJoin(F.broadcast(asked.where(F.col("class_key") == key).select("probe", "qvec"))).withColumn("so_far", F.lit(0.0))
             else:
-                paired = level.join(F.broadcast(state.withColumnRenamed("node", "parent")), "parent")
+                paired = level.join(state.withColumnRenamed("node", "parent"), "parent")
             cost = F.col("so_far") + d.cost(F.col("value"), F.col("qvec")[depth - 1], vertex)
             state = paired.withColumn("so_far", cost).where(F.col("so_far") <= sigma)
             if depth < width:
-                state = state.select("node", "ask", "probe", "qvec", "so_far")
+                state = state.select("node", "probe", "qvec", "so_far")
         out.append(state.select(F.lit(key).alias("class_key"), "seq_id", "probe", F.col("so_far").alias("d")))
-    if not out:
-        return scan(index, numbered, sigma)
-    return _closest(functools.reduce(DataFrame.unionByName, out), sigma)
+    return within(functools.reduce(DataFrame.unionByName, out), sigma)
 
 
 def boxes(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
@@ -94,7 +135,7 @@ def boxes(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
     gap = F.aggregate(F.zip_with(F.arrays_zip("lo", "hi"), "qvec", lambda b, q: F.greatest(b["lo"] - q, q - b["hi"], F.lit(0.0))), F.lit(0.0), lambda s, x: s + x)
     near = pages.join(asked, "class_key").where(gap * F.lit(index.distance.scale) <= sigma).select("class_key", "page_id", "probe", "qvec")
     hit = rows.join(near, ["class_key", "page_id"])
-    return _closest(hit.withColumn("d", _distance(index, keys) if keys else F.lit(0.0)), sigma)
+    return within(hit.withColumn("d", distance_of(index, keys) if keys else F.lit(0.0)), sigma)
 
 
 def pivots(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
@@ -113,7 +154,7 @@ def pivots(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
     for k in range(n):
         on &= rows[f"p{k}"].between(q[f"q{k}"] - slack, q[f"q{k}"] + slack)
     hit = rows.join(q, on).drop(q["class_key"])
-    return _closest(hit.withColumn("d", _distance(index, {a[1] for a in asked})), sigma)
+    return within(hit.withColumn("d", distance_of(index, {a[1] for a in asked})), sigma)
 
 
 def pieces(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
@@ -138,22 +179,22 @@ def pieces(index: FragmentIndex, numbered: dict, sigma: float) -> DataFrame:
         right = asked.select("probe", "qvec", F.posexplode(cut("qvec")).alias("k", "piece"))
         near = left.join(F.broadcast(right), ["k", "piece"]).select("seq_id", "vec", "probe", "qvec").distinct()
         out.append(near.select(F.lit(key).alias("class_key"), "seq_id", "probe", d.between(F.col("vec"), F.col("qvec"), sk.n_e).alias("d")))
-    return _closest(functools.reduce(DataFrame.unionByName, out), sigma) if out else scan(index, numbered, sigma)
+    return within(functools.reduce(DataFrame.unionByName, out), sigma) if out else scan(index, numbered, sigma)
 
 
-KINDS = {"scan": scan, "trie": trie, "boxes": boxes, "pivots": pivots, "pieces": pieces}
+KINDS = {"scan": scan, "trie": trie, "trie_joins": trie_joins, "boxes": boxes, "pivots": pivots, "pieces": pieces}
 
 
 def answer(index: FragmentIndex, numbered: dict, sigma: float, kind: str | None = None) -> DataFrame:
     return KINDS[kind or index.kind](index, numbered, sigma)
 
 
-def per_graph(index: FragmentIndex, hits: DataFrame) -> DataFrame:
+def per_graph(index: FragmentIndex, hits: DataFrame, keys: set[str] | None = None) -> DataFrame:
     """probe, gid, d: the least distance of a probe to a graph, for graphs within reach."""
-    # hits are dictionary rows (bounded by label combinations of the asked shapes), postings are the large side
-    joined = index.postings.join(hits, ["class_key", "seq_id"])
+    # postings are the large side, of which only the asked shapes' parts are read
+    joined = index.postings.where(F.col("class_key").isin(sorted(index.skeletons if keys is None else keys))).join(hits, ["class_key", "seq_id"])
     return joined.groupBy("probe", "gid").agg(F.min("d").alias("d"))
 
 
 def fragment_distance(index: FragmentIndex, numbered: dict, sigma: float, kind: str | None = None) -> DataFrame:
-    return per_graph(index, answer(index, numbered, sigma, kind))
+    return per_graph(index, answer(index, numbered, sigma, kind), {k for k, _ in numbered})

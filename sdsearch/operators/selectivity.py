@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .index import FragmentIndex
-from .rangequery import answer, per_graph
+from .rangequery import distance_of, within
 
 
 def weights(dist: DataFrame, n: int, sigma: float, lam: float = 1.0, all_probes: DataFrame | None = None) -> DataFrame:
@@ -26,13 +26,16 @@ def drop_weak(weighted: DataFrame, eps: float | None) -> DataFrame:
 def catalog(index: FragmentIndex, max_sigma: float) -> DataFrame:
     """class_key, vec, dist, n_graphs: for each known vector how many graphs are how far, as a table made beforehand.
 
-    The self-join is within a shape's dictionary, which label combinations bound."""
-    rows = index.dictionary.collect()
-    numbered = {(r["class_key"], tuple(r["vec"])): k for k, r in enumerate(sorted(rows, key=str))}
-    near = per_graph(index, answer(index, numbered, max_sigma, "scan"))
-    named = index.dictionary.sparkSession.createDataFrame([(k, key, list(vec)) for (key, vec), k in numbered.items()], f"probe int, class_key string, vec array<{'double' if index.distance.numeric else 'string'}>")
-    counted = near.groupBy("probe", F.col("d").alias("dist")).agg(F.count("*").alias("n_graphs"))
-    return counted.join(F.broadcast(named), "probe").select("class_key", "vec", "dist", "n_graphs")
+    The dictionary meets its own rearrangements shape by shape, in tables throughout."""
+    forms = F.lit(None)
+    for key, sk in sorted(index.skeletons.items()):
+        perms = sk.perms(index.distance.use_e, index.distance.use_v)
+        forms = F.when(F.col("class_key") == key, F.array_distinct(F.array(*[F.array(*[F.col("vec")[i] for i in p]) for p in perms]))).otherwise(forms)
+    asked = index.dictionary.select("class_key", F.col("seq_id").alias("probe"), F.explode(forms).alias("qvec"))
+    hits = within(index.dictionary.join(asked, "class_key").withColumn("d", distance_of(index, set(index.skeletons))), max_sigma)
+    near = index.postings.join(hits, ["class_key", "seq_id"]).groupBy("class_key", "probe", "gid").agg(F.min("d").alias("dist"))
+    counted = near.groupBy("class_key", F.col("probe").alias("seq_id"), "dist").agg(F.count("*").alias("n_graphs"))
+    return counted.join(index.dictionary, ["class_key", "seq_id"]).select("class_key", "vec", "dist", "n_graphs")
 
 
 def from_catalog(table: DataFrame, n: int, sigma: float, lam: float = 1.0) -> DataFrame:

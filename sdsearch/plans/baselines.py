@@ -28,7 +28,7 @@ def shape_prune(index: FragmentIndex, queries: list[Query], db: GraphDb | None =
     spark = index.postings.sparkSession
     rows = sorted({(q.qid, f.class_key) for q in queries for f in query_fragments(q, index.skeletons, index.distance, 1, min(max_edges, index.max_edges))})
     wanted = spark.createDataFrame(rows, "qid long, class_key string")
-    held = index.postings.select("class_key", "gid").distinct().join(F.broadcast(wanted), "class_key")
+    held = index.postings.where(F.col("class_key").isin(sorted({k for _, k in rows}))).select("class_key", "gid").distinct().join(F.broadcast(wanted), "class_key")
     need = wanted.groupBy("qid").agg(F.count("*").alias("need"))
     out = held.groupBy("qid", "gid").agg(F.count("*").alias("have")).join(F.broadcast(need), "qid").where("have = need").select("qid", "gid")
     bare = [q.qid for q in queries if q.qid not in {r[0] for r in rows}]

@@ -5,6 +5,7 @@ are asked once, and what comes to the driver are the weights of distinct fragmen
 
 from __future__ import annotations
 
+from collections import Counter
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -12,6 +13,7 @@ from pyspark.sql import functions as F
 
 from ..config import SearchConfig
 from ..operators import mwis, overlap, rangequery, selectivity
+from ..operators.contain import by_shape
 from ..operators.enumerate import Fragment, Query, query_fragments
 from ..operators.index import FragmentIndex
 from ..operators.verify import joins, search
@@ -87,6 +89,8 @@ def choose_partition(fragments: list[Fragment], w: dict[int, float], config: Sea
 
 
 def plan(index: FragmentIndex, queries: list[Query], config: SearchConfig) -> Plan:
+    if config.disjoint == "edge" and index.distance.use_v:
+        raise ValueError("fragments that share vertices charge vertex costs twice: the bound would lose answers")
     spark, n = index.postings.sparkSession, index.n
     fragments = {q.qid: query_fragments(q, index.skeletons, index.distance, config.min_edges, config.max_edges) for q in queries}
     empty = [q.qid for q in queries if not fragments[q.qid]]
@@ -108,7 +112,8 @@ def plan(index: FragmentIndex, queries: list[Query], config: SearchConfig) -> Pl
             lost = [qid for qid, fs in fragments.items() if not fs and qid not in empty]
             if lost:
                 everything = everything.unionByName(index.graphs.select(F.explode(F.array(*[F.lit(k).cast("long") for k in lost])).alias("qid"), "gid"))
-    asked = {key: p for key, p in probe_of.items() if any((f.class_key, f.vec) == key for fs in fragments.values() for f in fs)}
+    left = {(f.class_key, f.vec) for fs in fragments.values() for f in fs}
+    asked = {key: p for key, p in probe_of.items() if key in left}
     dist = rangequery.fragment_distance(index, asked, config.sigma, config.index_kind) if asked else _rows(spark, [], "probe int, gid long, d double")
     dist = stored(dist, "dist")
     # probes that reach no graph have no row: they weigh the cutoff
@@ -134,7 +139,8 @@ def plan(index: FragmentIndex, queries: list[Query], config: SearchConfig) -> Pl
 
         bounded = per_graph_bounds(dist, inside, fragments, probe_of, config)
     else:
-        bounded = bounded_intersection(dist, _rows(spark, [(qid, p, times.get((qid, p), 0), sum(w[0] == qid for w in wanted)) for qid, p in wanted], "qid long, probe int, times int, need long"))
+        need = Counter(qid for qid, _ in wanted)
+        bounded = bounded_intersection(dist, _rows(spark, [(qid, p, times.get((qid, p), 0), need[qid]) for qid, p in wanted], "qid long, probe int, times int, need long"))
         bounded = bounded.unionByName(everything.withColumn("lower_bound", F.lit(0.0)))
     return Plan(fragments, probe_of, weights, chosen, dist, inside, bounded.where(config.within(F.col("lower_bound"))))
 
@@ -158,15 +164,16 @@ def run(db: GraphDb, index: FragmentIndex, queries: list[Query], config: SearchC
     return search(found, db, queries, index.distance, config.sigma, config.strict, config.max_steps)
 
 
-def top_k(db: GraphDb, index: FragmentIndex, q: Query, k: int, start: float = 0.0, step: float = 1.0, limit: float = 1e6) -> DataFrame:
-    """gid, distance of the k closest graphs that hold the shape, ties by id: sigma rises until k are found."""
-    sigma = start
+def top_k(db: GraphDb, index: FragmentIndex, q: Query, k: int, start: float = 0.0, step: float = 1.0) -> DataFrame:
+    """gid, distance of the k closest graphs that hold the shape, ties by id; all of them if they are fewer.
+
+    sigma rises until k are found, or as many as hold the shape, whatever the costs are."""
+    sigma, holding = start, None
     while True:
-        found = run(db, index, [q], SearchConfig(sigma, distance=index.distance, max_edges=index.max_edges)).select("gid", "distance")
-        found = stored(found, "found")
-        if found.count() >= k or sigma > len(q.edges) * 2 * step and sigma >= limit:
-            return found.orderBy("distance", "gid").limit(k)
-        # beyond the cost of changing everything nothing new can come under unit costs
-        if not index.distance.numeric and sigma >= len(q.edges) + len(q.vertices):
+        found = stored(run(db, index, [q], SearchConfig(sigma, max_edges=index.max_edges)).select("gid", "distance"), "found")
+        n = found.count()
+        if n < k and holding is None:
+            holding = by_shape(q, db).count()
+        if n >= k or n >= holding:
             return found.orderBy("distance", "gid").limit(k)
         sigma = max(sigma + step, sigma * 2)

@@ -102,7 +102,7 @@ def vertex_labels(spark: SparkSession, sf_dir: str, edges: int = 8, count: int =
     queries = sampler.sample(db, edges, count)
     both = ix.build(db, feat.all_up_to(m), mutation(use_v=True))
     one = counts("vertex_labels", plain, queries, {"edges": SearchConfig(sigma, max_edges=m)})
-    return one.unionByName(counts("vertex_labels", both, queries, {"edges+vertices": SearchConfig(sigma, max_edges=m, distance=both.distance)}))
+    return one.unionByName(counts("vertex_labels", both, queries, {"edges+vertices": SearchConfig(sigma, max_edges=m)}))
 
 
 def feature_sets(spark: SparkSession, sf_dir: str, edges: int = 10, count: int = 5, m: int = 3, sigma: float = 2.0) -> DataFrame:

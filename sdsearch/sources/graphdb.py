@@ -15,29 +15,36 @@ from .tables import EDGE_SCHEMA, VERTEX_SCHEMA, table
 
 @dataclass(frozen=True)
 class GraphDb:
+    """graphs: the same rows packed, a row a graph, where they have been stored so."""
+
     vertices: DataFrame
     edges: DataFrame
+    graphs: DataFrame | None = None
+
+    def _each(self, change) -> GraphDb:
+        return GraphDb(change(self.vertices), change(self.edges), None if self.graphs is None else change(self.graphs))
 
     def where(self, condition) -> GraphDb:
         """The graphs whose gid meets a condition."""
-        return GraphDb(self.vertices.where(condition), self.edges.where(condition))
+        return self._each(lambda t: t.where(condition))
 
     def sample(self, fraction: float, seed: int = 42) -> GraphDb:
         """A share of the graphs by a hash of their ids."""
         return self.where(F.pmod(F.xxhash64("gid", F.lit(seed)), F.lit(1 << 20)) < int(fraction * (1 << 20)))
 
     def keep(self, ids: DataFrame) -> GraphDb:
-        return GraphDb(self.vertices.join(ids, "gid", "left_semi"), self.edges.join(ids, "gid", "left_semi"))
+        return self._each(lambda t: t.join(ids, "gid", "left_semi"))
 
     def gids(self) -> DataFrame:
-        return self.vertices.select("gid").distinct()
+        return self.vertices.select("gid").distinct() if self.graphs is None else self.graphs.select("gid")
 
     def count(self) -> int:
         return self.gids().count()
 
     def stored(self) -> GraphDb:
         """Written once, so that what follows neither derives it again nor carries its plan."""
-        return GraphDb(stored(self.vertices, "vertices"), stored(self.edges, "edges"))
+        flat = GraphDb(stored(self.vertices, "vertices"), stored(self.edges, "edges"))
+        return GraphDb(flat.vertices, flat.edges, stored(pack(flat), "graphs"))
 
 
 def normalize(vertices: DataFrame, edges: DataFrame) -> GraphDb:
@@ -58,6 +65,8 @@ def symmetric(edges: DataFrame) -> DataFrame:
 
 def pack(db: GraphDb) -> DataFrame:
     """A row a graph: vs and es as sorted arrays of structs, and their sizes."""
+    if db.graphs is not None:
+        return db.graphs
     vs = db.vertices.groupBy("gid").agg(F.sort_array(F.collect_list(F.struct("vid", "vlabel", "vweight"))).alias("vs"))
     es = db.edges.groupBy("gid").agg(F.sort_array(F.collect_list(F.struct("src", "dst", "elabel", "eweight"))).alias("es"))
     none = F.array().cast("array<struct<src: bigint, dst: bigint, elabel: string, eweight: double>>")

@@ -5,6 +5,7 @@ A window of a user is one graph; a watermark says when it is complete, so result
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from dataclasses import replace
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -12,6 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..config import SearchConfig
+from ..functions.distance import Distance, mutation
 from ..operators import index as ix
 from ..operators.enumerate import Query
 from ..plans.search import run
@@ -83,14 +85,14 @@ def stateful_graphs(events: DataFrame, gap_minutes: int = 60, late: str = "1 hou
     return marked.groupBy("user_id").applyInPandasWithState(step, shape, "n long, first long, last long", "append", GroupStateTimeout.EventTimeTimeout)
 
 
-def match(windows: DataFrame, skeletons, queries: list[Query], config: SearchConfig, sink: Callable[[DataFrame, int], None], checkpoint: str | None = None):
+def match(windows: DataFrame, skeletons, queries: list[Query], config: SearchConfig, sink: Callable[[DataFrame, int], None], checkpoint: str | None = None, distance: Distance | None = None):
     """Starts a stream that searches each batch of closed windows for the standing queries and gives answers to sink."""
 
     def batch(rows: DataFrame, number: int) -> None:
         own = rows.persist()
         if not own.isEmpty():
             db = db_of(own).stored()
-            found = ix.build(db, skeletons, config.distance)
+            found = ix.build(db, skeletons, distance or mutation(edge_only=True))
             sink(run(db, found, queries, config).select("qid", "gid", "distance"), number)
         own.unpersist()
 
@@ -99,15 +101,17 @@ def match(windows: DataFrame, skeletons, queries: list[Query], config: SearchCon
 
 
 def index_sink(windows: DataFrame, skeletons, distance, path: str, checkpoint: str | None = None):
-    """Starts a stream that adds each batch's fragments to the postings at a path; a batch seen again is written over."""
+    """Starts a stream that adds each batch's fragments to the index at a path, for index.load; a batch seen again is
+    written over. A window closes once, so its graph comes once."""
 
     def batch(rows: DataFrame, number: int) -> None:
-        db = db_of(rows).stored()
-        built = ix.build(db, skeletons, distance)
+        built = ix.build(db_of(rows).stored(), skeletons, distance, "scan")
         for name, frame in (("postings", built.postings), ("dictionary", built.dictionary)):
-            frame.write.mode("overwrite").parquet(f"{path}/{name}/batch={number}")
+            frame.write.mode("overwrite").partitionBy("class_key").parquet(f"{path}/{name}/batch={number}")
+        built.graphs.write.mode("overwrite").parquet(f"{path}/graphs/batch={number}")
+        ix.describe(replace(built, n=-1, kind=ix.choose(distance)), path)
 
-    writer = windows.dropDuplicates(["user_id", "start"]).writeStream.outputMode("append").foreachBatch(batch)
+    writer = windows.writeStream.outputMode("append").foreachBatch(batch)
     return (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).trigger(availableNow=True).start()
 
 

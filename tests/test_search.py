@@ -11,8 +11,8 @@ from sdsearch.functions import skeleton as S
 from sdsearch.functions import udfs
 from sdsearch.functions.distance import linear, mutation
 from sdsearch.keys import graphs as keys
-from sdsearch.operators import contain, features, index, overlap, rangequery, selectivity, verify
-from sdsearch.operators.enumerate import by_growth, by_pattern, make_query, query_fragments
+from sdsearch.operators import contain, features, grower, index, overlap, rangequery, selectivity, verify
+from sdsearch.operators.enumerate import by_growth, by_joins, by_pattern, images, make_query, query_fragments, to_images
 from sdsearch.plans import baselines, metrics, sampler, search
 from sdsearch.sources import graphdb, tables
 
@@ -127,7 +127,7 @@ def test_weights_and_linear_searches(baskets):
     q = make_query(0, [(1, 2, "?", 40.0), (2, 3, "?", 45.0), (3, 4, "?", 30.0)])
     want = {k: d for k, d in found(baselines.full_scan(baskets, [q], linear())).items() if d <= 4}
     for kind in ("scan", "boxes", "pivots"):
-        assert found(search.run(baskets, own, [q], SearchConfig(4, max_edges=2, distance=linear(), index_kind=kind))) == want
+        assert found(search.run(baskets, own, [q], SearchConfig(4, max_edges=2, index_kind=kind))) == want
 
 
 def test_vertex_costs(baskets):
@@ -135,7 +135,7 @@ def test_vertex_costs(baskets):
     own = index.build(baskets, features.all_up_to(2), d)
     q = make_query(0, [(1, 2, "b"), (2, 3, "c")], {1: "B1", 2: "ASIA", 3: "B2"})
     for kind in ("scan", "trie", "pivots", "pieces"):
-        assert found(search.run(baskets, own, [q], SearchConfig(2, max_edges=2, distance=d, index_kind=kind))) == {k: x for k, x in found(baselines.full_scan(baskets, [q], d)).items() if x <= 2}
+        assert found(search.run(baskets, own, [q], SearchConfig(2, max_edges=2, index_kind=kind))) == {k: x for k, x in found(baselines.full_scan(baskets, [q], d)).items() if x <= 2}
 
 
 def test_numeric_fixture(spark):
@@ -164,8 +164,8 @@ def test_growth_finds_what_patterns_find(baskets):
     few = baskets.where("gid < 12")
     grown = {r["class_key"]: r["count"] for r in by_growth(graphdb.pack(few), 4).groupBy("class_key").count().collect()}
     for s in features.all_up_to(4):
-        assert by_pattern(few.edges, s, once=True).count() == grown.get(s.class_key, 0)
-        assert by_pattern(few.edges, s).count() == len(s.vperms) * grown.get(s.class_key, 0)
+        assert by_pattern(few, s, once=True).count() == grown.get(s.class_key, 0)
+        assert by_pattern(few, s).count() == len(s.vperms) * grown.get(s.class_key, 0)
 
 
 def test_index_survives_saving_and_changes(spark, baskets, basket_index, tmp_path):
@@ -218,6 +218,65 @@ def test_features(baskets):
         features.select(name, baskets, 3)
 
 
+def test_growing_within_graphs_equals_joins(baskets, monkeypatch):
+    few = graphdb.GraphDb(baskets.vertices, baskets.edges).where("gid < 25")
+    for d in (D, mutation(use_v=True), linear(use_v=True), mutation(use_e=False, use_v=True)):
+        for s in [*features.all_up_to(3), S.ring(4), S.star(4)]:
+            joined = to_images(few, s, d).groupBy("class_key", "gid", "vec").agg(F.count("*").alias("n_occ"))
+            grown = images(few, [s], d)
+            assert not joined.exceptAll(grown).count() and not grown.exceptAll(joined).count()
+    order = lambda rows: sorted(map(repr, rows.collect()))
+    assert order(by_pattern(few, S.path(3))) == order(by_joins(few.edges, S.path(3)))
+
+
+def test_memory_bounds_of_growth_change_nothing(baskets, monkeypatch):
+    import numpy as np
+
+    es = [(int(r["src"]), int(r["dst"])) for r in baskets.edges.where("gid = 7").collect()]
+    table = graphdb.pack(baskets.where("gid = 7")).toArrow().select(["gid", "vs", "es"]).to_batches()[0]
+    whole = {s.class_key: grower.vectors(grower.Batch.read(table), s, D) for s in features.all_up_to(4)}
+    monkeypatch.setattr(grower, "ROWS", 7)
+    for s in features.all_up_to(4):
+        assert all(np.array_equal(a, b) for a, b in zip(whole[s.class_key], grower.vectors(grower.Batch.read(table), s, D), strict=True))
+    assert len(es) > 10 and [len(b.column("gid")) for b in grower.batches_of([table])] == [1]
+
+
+def test_an_index_is_built_without_moving_graphs(baskets, basket_index):
+    plan = images(baskets, features.all_up_to(4), D)._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+    part = index.locate(basket_index, S.path(2).class_key).postings
+    assert "PartitionFilters: [isnotnull(class_key" in part._jdf.queryExecution().executedPlan().toString().replace("\n", " ")
+
+
+def test_edge_disjoint_parts_need_a_distance_without_vertices(spark):
+    db = graphdb.from_lists(spark, {1: [(1, 2, "a"), (2, 3, "a")]}, {(1, 1): "x", (1, 2): "y", (1, 3): "x"}).stored()
+    own = index.build(db, features.all_up_to(1), mutation(use_v=True))
+    q = make_query(0, [(1, 2, "a"), (2, 3, "a")], {1: "x", 2: "z", 3: "x"})
+    assert found(search.run(db, own, [q], SearchConfig(1, max_edges=1))) == {(0, 1): 1.0}
+    with pytest.raises(ValueError):
+        search.plan(own, [q], SearchConfig(1, max_edges=1, disjoint="edge"))
+
+
+@pytest.mark.parametrize("d", [mutation(score_e={("a", "b"): 7.0, ("b", "c"): 7.0, ("a", "c"): 14.0}), linear(), mutation(use_v=True)], ids=["scores", "weights", "vertices"])
+def test_the_closest_graphs_under_any_costs(baskets, d):
+    own = index.build(baskets, features.all_up_to(2), d)
+    q = make_query(0, [(1, 2, "c", 40.0), (2, 3, "c", 45.0), (3, 4, "c", 1.0)], {v: ("?", 2.0) for v in range(1, 5)})
+    want = sorted((x, g) for (_, g), x in found(baselines.full_scan(baskets, [q], d)).items())
+    for k in (3, 40, 1000):
+        assert [(r["distance"], r["gid"]) for r in search.top_k(baskets, own, q, k).collect()] == want[:k]
+
+
+def test_stored_structures_answer_after_loading(spark, baskets, tmp_path):
+    for kind, d in (("boxes", linear()), ("pivots", D), ("trie", D)):
+        own = index.build(baskets, features.all_up_to(2), d, kind)
+        index.save(own, str(tmp_path / kind))
+        back = index.load(spark, str(tmp_path / kind))
+        f = query_fragments(make_query(0, [(1, 2, "b", 40.0), (2, 3, "c", 45.0)]), own.skeletons, d)
+        rows = lambda i, k: sorted(map(tuple, rangequery.fragment_distance(i, rangequery.probes(f), 1, k).collect()))
+        assert back.kind == kind and set(back.tables) == set(own.tables) and rows(back, None) == rows(own, "scan")
+    assert rows(own, "trie_joins") == rows(own, "scan") == rows(index.compacted(own), None)
+
+
 def test_graph_files(spark, baskets, tmp_path):
     few = baskets.where("gid < 8")
     tables.write_transactions(few.vertices, few.edges, str(tmp_path / "g"))

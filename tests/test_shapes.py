@@ -66,8 +66,6 @@ def test_contracts_of_score_tables():
 
 
 def test_config_refuses_unsafe_settings():
-    with pytest.raises(ValueError):
-        SearchConfig(1, disjoint="edge", distance=D.mutation(use_v=True))
     with pytest.raises(ValueError):
         SearchConfig(1, max_edges=0)
     assert SearchConfig(1, strict=True).within(0.5) and not SearchConfig(1, strict=True).within(1)
@@ -233,3 +231,19 @@ def test_tag_tree():
     rows = tag_tree("<html><body><p>a<br>b</p><div><p>x</div></body></html>")
     assert [(r[1], r[3], r[4]) for r in rows] == [("html", None, 0), ("body", "html", 1), ("p", "body", 2), ("br", "p", 3), ("div", "body", 2), ("p", "div", 3)]
     assert tag_tree(None) == []
+
+
+def test_rounds_equal_greedy():
+    import random
+
+    r = random.Random(6)
+    for _ in range(60):
+        n = r.randint(1, 14)
+        w = {k: float(r.randint(1, 5)) for k in range(n)}
+        near = {k: set() for k in range(n)}
+        for a in range(n):
+            for b in range(a):
+                if r.random() < 0.3:
+                    near[a].add(b)
+                    near[b].add(a)
+        assert sorted(mwis.rounds(w, near)) == sorted(mwis.greedy(w, near)) == sorted(mwis.choose("rounds", w, near))

@@ -6,7 +6,9 @@ from pyspark.sql import functions as F
 from sdsearch.config import SearchConfig
 from sdsearch.functions.distance import mutation
 from sdsearch.operators import features as feat
+from sdsearch.operators import index
 from sdsearch.operators.enumerate import make_query
+from sdsearch.plans import search
 from sdsearch.sources import graphdb, tables
 from sdsearch.sources.graphdb import GraphDb
 from sdsearch.streaming import stream
@@ -32,7 +34,7 @@ def test_windows_equal_batch(spark, folder):
     out = stream.drain(stream.graphs(stream.read_events(spark, folder, per_trigger=1)), "t_windows")
     got = {(r["user_id"], r["start"]): len(r["events"]) for r in out.where("user_id >= 0").collect()}
     want = {(r["user_id"], r["start"]): r["n"] for r in batch_windows(spark, folder).collect()}
-    assert got and set(got) <= set(want) and all(want[k] == n for k, n in got.items()) and len(got) >= 0.9 * len(want)
+    assert got == want
 
 
 def test_edges_of_windows_equal_batch_graphs(spark, sf):
@@ -47,6 +49,10 @@ def test_sliding_and_session_windows(spark, folder):
     for kind, extra in (("sliding", {"slide": "12 hours"}), ("session", {})):
         out = stream.drain(stream.graphs(events, kind, "1 day" if kind == "sliding" else "2 hours", **extra), f"t_{kind}")
         assert out.columns == ["user_id", "start", "end", "events"]
+        e = spark.read.schema(stream.EVENT_SCHEMA).parquet(folder)
+        span = F.window("ts", "1 day", "12 hours") if kind == "sliding" else F.session_window("ts", "2 hours")
+        want = {(r["user_id"], r["w"]["start"], r["w"]["end"]): r["n"] for r in e.where("user_id >= 0").groupBy("user_id", span.alias("w")).agg(F.count("*").alias("n")).collect()}
+        assert {(r["user_id"], r["start"], r["end"]): len(r["events"]) for r in out.where("user_id >= 0").collect()} == want
 
 
 def test_stateful_graphs_hold_all_events(spark, folder, sf):
@@ -67,13 +73,20 @@ def test_standing_queries_equal_a_batch_search(spark, folder, tmp_path):
     from sdsearch.plans.baselines import full_scan
 
     want = {(r["gid"], r["distance"]) for r in full_scan(stream.db_of(w).stored(), [q], mutation(), 1).collect()}
-    assert {(r["gid"], r["distance"]) for r in found} <= want and len(found) >= 0.9 * len(want)
+    assert {(r["gid"], r["distance"]) for r in found} == want and len(found) == len(want)
 
 
 def test_index_sink_and_joins(spark, folder, tmp_path):
     run = stream.index_sink(stream.graphs(stream.read_events(spark, folder)), feat.all_up_to(1), mutation(), str(tmp_path / "ix"), str(tmp_path / "cp"))
     run.awaitTermination()
-    assert spark.read.parquet(str(tmp_path / "ix/postings")).count() > 0
+    own, e = index.load(spark, str(tmp_path / "ix")), spark.read.schema(stream.EVENT_SCHEMA).parquet(folder)
+    w = e.groupBy("user_id", F.window("ts", "1 day").alias("w")).agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type", "value"))).alias("events")).select("user_id", F.col("w.start").alias("start"), "events")
+    db = stream.db_of(w).stored()
+    whole = index.build(db, feat.all_up_to(1), mutation())
+    assert own.n == whole.n > 0 and not own.postings.exceptAll(whole.postings).count() and not whole.postings.exceptAll(own.postings).count()
+    q = make_query(7, [(1, 2, "view"), (2, 3, "view")])
+    rows = lambda i: sorted(map(tuple, search.run(db, i, [q], SearchConfig(0, max_edges=1)).select("gid", "distance").collect()))
+    assert rows(own) == rows(whole)
     costs = tables.score_matrix(spark, {("view", "purchase"): 2.0})
     rich = stream.drain(stream.enrich(stream.read_events(spark, folder), costs), "t_rich")
     assert rich.where("event_type = 'view' and score = 2.0").count() > 0
