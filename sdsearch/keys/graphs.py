@@ -509,6 +509,101 @@ def _sized(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame([(held, n["vectors"], n["postings"])], "skeletons long, vectors long, postings long")
 
 
+# workloads on fixed queries, every number checked by SQL -----------------------------------------------------------
+
+_LABELS = "abacbaabcabaabcaabcbaacb"
+_GROWN = {
+    "path": lambda m: [(k, k + 1) for k in range(m)],
+    "ring": lambda m: [(0, 1), (1, 2), (2, 3), (3, 0), *((0 if k == 4 else k - 1, k) for k in range(4, m))],
+    "comb": lambda m: [(k // 2, k + 1) if k % 2 else (k // 2, k + 1) for k in range(m)],
+}
+
+
+def grown_queries(m: int) -> list[en.Query]:
+    """A path, a ring with a tail and a tree of forks, of m edges each, with labels of one fixed row."""
+    return [en.make_query(n, [(a, b, _LABELS[(k + 3 * n) % len(_LABELS)]) for k, (a, b) in enumerate(shape(m))]) for n, shape in enumerate(_GROWN.values())]
+
+
+def _counted_workload(name: str, edges: int, m: int, settings: dict[str, SearchConfig]) -> None:
+    shapes = {k.class_key: k for k in S.catalogue(m)}
+    own = {q.qid: en.query_fragments(q, shapes, UNIT, 1, m) for q in grown_queries(edges)}
+    numbered = rangequery.probes([f for fs in own.values() for f in fs])
+    forms = [(p, k, v) for (k, vec), p in numbered.items() for v in en.expand(vec, shapes[k], UNIT)]
+    at = lambda sk: [tuple([k for k, _ in sk.join_order()].index(i) for i in p) for p in sk.perms()]
+    held = " UNION ALL ".join(f"SELECT '{sk.class_key}' AS class_key, gid, {sql.least_vector(at(sk))} AS vec FROM ({sql.placements([sk.edges[k] for k, _ in sk.join_order()])})" for sk in shapes.values())
+    images = f"WITH RECURSIVE {sql.BASKET}, {sql.SYM}, img AS MATERIALIZED (SELECT DISTINCT * FROM ({held}))"
+    oracle = sql.filter_counts(images, own, numbered, forms, [(s, c.sigma, c.lam, c.eps) for s, c in settings.items()], name)
+    key(name, oracle)(lambda s, d: workloads.counts(name, index(s, d, m), grown_queries(edges), settings))
+    # the reduction of each group and sigma, from the same counts
+    if all(c.lam == 1.0 and c.eps is None for c in settings.values()):
+        share = "CASE " + " ".join(f"WHEN y_struct <= {g} * {_N} THEN {k}" for k, g in enumerate(metrics.GROUPS[:-1])) + f" ELSE {len(metrics.GROUPS) - 1} END"
+        ratio = f"SELECT grp, sigma, count(*) AS queries, CASE WHEN avg(y_filter) > 0 THEN round(avg(y_struct) / avg(y_filter), 6) END AS ratio_of_means, round(avg(CASE WHEN y_filter > 0 THEN y_struct / y_filter END), 6) AS mean_of_ratios FROM (SELECT *, {share} AS grp FROM counted) GROUP BY grp, sigma"
+        head, _, tail_ = oracle.rpartition("    SELECT '")
+        key(f"{name}_reduction", f"{head.rstrip()}, counted AS (SELECT '{tail_}) {ratio}")(
+            lambda s, d: metrics.reduction(workloads.counts(name, index(s, d, m), grown_queries(edges), settings), index(s, d, m).n).withColumns({"ratio_of_means": F.round("ratio_of_means", 6), "mean_of_ratios": F.round("mean_of_ratios", 6)})
+        )
+
+
+for _edges in (16, 24):
+    _counted_workload(f"fixed_sigma_q{_edges}", _edges, 3, {f"sigma={s}": SearchConfig(s, max_edges=3) for s in (1, 2, 3, 4)})
+_counted_workload("fixed_lambda_q16", 16, 3, {f"lam={x}": SearchConfig(2, lam=x, max_edges=3) for x in (0.0, 0.25, 0.5, 0.75, 1.0, 2.0, 10.0)})
+_counted_workload("fixed_eps_q16", 16, 3, {f"eps={x}": SearchConfig(2, eps=x, max_edges=3) for x in (0.0, 0.1, 0.2, 0.5)})
+for _m in (1, 2, 4):
+    _counted_workload(f"fixed_fragments_{_m}_q16", 16, _m, {f"m={_m}, sigma={s}": SearchConfig(s, max_edges=_m) for s in (1, 2)})
+
+# the toy of three graphs and two decoys, as a table: a threshold of 1 keeps the first and the third
+_TOY_RINGS = {1: ("sdsdsd", "ssdt", [(3, 11, "t")]), 2: ("ssssss", "ssds", [(4, 11, "d")]), 3: ("dsdsds", "ssds", [(5, 11, "s"), (11, 12, "d")]), 5: ("sdsdsd", "tttt", [])}
+
+
+def _toy_edges(x: str, tail: str, more: list) -> list[tuple]:
+    return [(k, k % 6 + 1, c) for k, c in zip(range(1, 7), x, strict=True)] + list(zip((1, 7, 8, 9), (7, 8, 9, 10), tail, strict=True)) + more
+
+
+_TOY = {g: _toy_edges(*x) for g, x in _TOY_RINGS.items()} | {4: [(k, k + 1, c) for k, c in zip(range(1, 13), "dsdssdsdssds", strict=True)]}
+_TOY_Q = _toy_edges("sdsdsd", "ssds", [])
+_toy_sql = "WITH s(gid, u, v, elabel, eweight) AS MATERIALIZED (VALUES " + ", ".join(f"({g}, {a}, {b}, '{x}', 0.0), ({g}, {b}, {a}, '{x}', 0.0)" for g, es in _TOY.items() for a, b, x in es) + ") "
+_toy_least = sql.least_distance([e[:2] for e in _TOY_Q], [e[2] for e in _TOY_Q])
+
+
+@functools.lru_cache(4)
+def _toy(s: SparkSession) -> tuple[GraphDb, ix.FragmentIndex, ix.FragmentIndex]:
+    own = graphdb.from_lists(s, _TOY).stored()
+    return own, ix.build(own, feat.all_up_to(4) + [S.ring(6)], UNIT), ix.build(own, feat.all_up_to(1), UNIT)
+
+
+key("toy_answers", _toy_sql + f"SELECT CAST(gid AS BIGINT) AS gid, distance FROM ({_toy_least}) WHERE distance <= 1")(lambda s, d: search.run(_toy(s)[0], _toy(s)[1], [en.make_query(0, _TOY_Q)], SearchConfig(1, max_edges=6)).select("gid", "distance"))
+key("toy_distances", _toy_sql + f"SELECT CAST(gid AS BIGINT) AS gid, distance FROM ({_toy_least})")(lambda s, d: verify.minimum(en.make_query(0, _TOY_Q), _toy(s)[0], UNIT))
+key("toy_single_edges_prune", _toy_sql + "SELECT count(DISTINCT gid) AS kept FROM s")(lambda s, d: search.candidates(_toy(s)[2], [en.make_query(0, _TOY_Q)], SearchConfig(1, max_edges=1)).agg(F.count("*").alias("kept")))
+_ring6 = sql.least_distance([(k, (k + 1) % 6) for k in range(6)], list("sdsdsd"))
+key("toy_ring_prunes", _toy_sql + f"SELECT CAST(gid AS BIGINT) AS gid, distance AS d FROM ({_ring6}) WHERE distance <= 1")(
+    lambda s, d: rangequery.fragment_distance(_toy(s)[1], rangequery.probes(en.query_fragments(en.make_query(0, [(k, (k + 1) % 6, c) for k, c in enumerate("sdsdsd")]), _toy(s)[1].skeletons, UNIT, 6, 6)), 1).select("gid", "d")
+)
+
+# the same search from a stored and loaded index, from one that was appended to, and from joins -----------------------
+
+
+def _loaded(s: SparkSession, d: str) -> DataFrame:
+    from ..sources.store import workspace
+
+    path = f"{workspace(s)}/saved-{abs(hash(d))}"
+    ix.save(index(s, d), path)
+    return search.run(db(s, d), ix.load(s, path), [fixed("r4y")], SearchConfig(1, max_edges=3)).select("qid", "gid", "distance")
+
+
+def _appended(s: SparkSession, d: str) -> DataFrame:
+    """Odd graphs added to an index of the even ones, some taken away and added again: all answers."""
+    odd, few = db(s, d).where("gid % 2 = 1"), db(s, d).where("gid % 7 = 0")
+    own = ix.append(ix.build(db(s, d).where("gid % 2 = 0"), feat.all_up_to(2), UNIT), odd)
+    own = ix.compacted(ix.append(ix.remove(own, few.gids()), few))
+    return search.run(db(s, d), own, [fixed("r4y")], SearchConfig(1, max_edges=2)).select("qid", "gid", "distance")
+
+
+key("answers_loaded_index", _answers_sql(["r4y"], "<= 1"))(_loaded)
+key("answers_changed_index", _answers_sql(["r4y"], "<= 1"))(_appended)
+key("frag_joins_path3", BS + f"SELECT gid, CAST(count(*) / 2 AS BIGINT) AS n FROM ({sql.placements(list(S.path(3).edges))}) GROUP BY gid")(lambda s, d: en.by_joins(db(s, d).edges, S.path(3), once=True).groupBy("gid").agg(F.count("*").alias("n")))
+key("full_scan_q3", BS + f"SELECT CAST(0 AS BIGINT) AS qid, gid, distance FROM ({sql.least_distance(*sql_shape('p3'))}) WHERE distance <= 1")(lambda s, d: baselines.full_scan(db(s, d), [fixed("p3")], UNIT, 1))
+key("features_estimate_whole", IMGS + ", k AS (SELECT class_key, round(sum(1.0 / auts)) AS n FROM img GROUP BY class_key) SELECT n_e, CAST(sum(n) AS BIGINT) AS expected_rows FROM k JOIN (VALUES " + ", ".join(f"('{x.class_key}', {x.n_e})" for x in S.catalogue(3)) + ") AS t(class_key, n_e) USING (class_key) GROUP BY n_e")(lambda s, d: s.createDataFrame(sorted(feat.estimate_rows(db(s, d), 3, 1.0).items()), "n_e int, expected_rows long"))
+
 # workloads ---------------------------------------------------------------------------------------------------------
 
 key("workload_sigma_q16")(lambda s, d: workloads.sweep_sigma(s, d, 16, 4, (1, 2, 3, 4), 4, min_rare=5))
