@@ -444,7 +444,19 @@ def _bounded(s: SparkSession, d: str) -> DataFrame:
 
 
 key("candidates_bound", _bound_sql())(_bounded)
-key("candidates_batch")(lambda s, d: search.candidates(index(s, d), [fixed("q6x", 0), fixed("q6y", 1)], _CONFIG))
+
+
+def _filtered(names: list[str], choice: str = "w > 0", last: str = "len(rest) = 0") -> str:
+    """The filter's tables for fixed queries at sigma 2, fragments of up to 3 edges."""
+    shapes = {k.class_key: k for k in S.catalogue(3)}
+    own = {n: en.query_fragments(fixed(x, n), shapes, UNIT, 1, 3) for n, x in enumerate(names)}
+    numbered = rangequery.probes([f for fs in own.values() for f in fs])
+    forms = [(p, k, v) for (k, vec), p in numbered.items() for v in en.expand(vec, shapes[k], UNIT)]
+    return sql.filter_tables(IMGS.strip().replace("WITH ", "WITH RECURSIVE ", 1), own, numbered, forms, [("", SIGMA, 1.0, None)], choice, last)
+
+
+_INSIDE = "FROM hit JOIN need USING (cid, qid) WHERE have = need AND bound <= 2"
+key("candidates_batch", _filtered(["q6x", "q6y"]) + f" SELECT CAST(qid AS BIGINT) AS qid, gid, bound AS lower_bound {_INSIDE}")(lambda s, d: search.candidates(index(s, d), [fixed("q6x", 0), fixed("q6y", 1)], _CONFIG))
 
 # baselines ---------------------------------------------------------------------------------------------------------
 
@@ -454,8 +466,14 @@ _needs = sorted({f.class_key for f in en.query_fragments(fixed("q6x"), {k.class_
 key("shape_prune_q6", IMGS + f"SELECT gid FROM img WHERE class_key IN ({', '.join(repr(k) for k in _needs)}) GROUP BY gid HAVING count(DISTINCT class_key) = {len(_needs)}")(lambda s, d: baselines.shape_prune(index(s, d), [fixed("q6x")]).select("gid"))
 key("shape_exact_q4", BS + f"SELECT DISTINCT gid FROM ({sql.placements(_r4e)})")(lambda s, d: baselines.shape_prune(index(s, d), [fixed("r4y")], db(s, d), True).select("gid"))
 key("ablation_intersect_only", _inter)(lambda s, d: baselines.ablation("intersect_only", index(s, d), [fixed("q6x")], _CONFIG).select("gid"))
+_reached = "(SELECT qid, gid, count(*) AS reached, sum(d * times) AS b FROM dist JOIN part USING (cid, probe) GROUP BY ALL)"
+_ablated = {
+    "bound_only": _filtered(["q6x"]) + f" SELECT CAST(qid AS BIGINT) AS qid, gid FROM {_reached} WHERE reached = (SELECT count(*) FROM part) AND b <= 2",
+    "single": _filtered(["q6x"], last="step = 1") + f" SELECT CAST(qid AS BIGINT) AS qid, gid {_INSIDE}",
+    "edges": _filtered(["q6x"], choice="w > 0 AND n_e = 1") + f" SELECT CAST(qid AS BIGINT) AS qid, gid {_INSIDE}",
+}
 for _n in ("bound_only", "random", "exact", "kset", "single", "edges", "per_graph"):
-    key(f"ablation_{_n}")(lambda s, d, n=_n: baselines.ablation(n, index(s, d), [fixed("q6x")], _CONFIG))
+    key(f"ablation_{_n}", _ablated.get(_n))(lambda s, d, n=_n: baselines.ablation(n, index(s, d), [fixed("q6x")], _CONFIG))
 
 # features ----------------------------------------------------------------------------------------------------------
 
@@ -485,7 +503,7 @@ def _causes(s: SparkSession, d: str) -> DataFrame:
     return metrics.drop_causes(search.plan(index(s, d), qs, _CONFIG), baselines.shape_prune(index(s, d), qs), index(s, d).graphs, qs)
 
 
-key("drop_causes")(_causes)
+key("drop_causes", _filtered(["q6x"]) + f" SELECT CAST(h.qid AS BIGINT) AS qid, CAST((SELECT n FROM n) AS BIGINT) - y_struct AS shape, y_struct - y_filter AS distance, y_filter AS kept FROM held h JOIN kept USING (qid)")(_causes)
 key("drop_causes_shape", IMGS + f"SELECT {_N} - count(*) AS shape FROM (SELECT gid FROM img WHERE class_key IN ({', '.join(repr(k) for k in _needs)}) GROUP BY gid HAVING count(DISTINCT class_key) = {len(_needs)})")(lambda s, d: _causes(s, d).select("shape"))
 
 
@@ -498,7 +516,7 @@ key("candidates_by_group", f"WITH {_counted} SELECT grp, count(*) AS queries, av
 key("reduction_ratio", f"WITH {_counted} SELECT grp, count(*) AS queries, CASE WHEN avg(y_filter) > 0 THEN round(avg(y_struct) / avg(y_filter), 6) END AS ratio_of_means, round(avg(CASE WHEN y_filter > 0 THEN y_struct / y_filter END), 6) AS mean_of_ratios FROM g GROUP BY grp")(
     lambda s, d: metrics.reduction(_count_frame(s), 1000).withColumns({"ratio_of_means": F.round("ratio_of_means", 6), "mean_of_ratios": F.round("mean_of_ratios", 6)})
 )
-key("tightness")(lambda s, d: metrics.tightness(search.candidates(index(s, d), [fixed("q6x")], _CONFIG), baselines.full_scan(db(s, d), [fixed("q6x")], UNIT, SIGMA)))
+key("tightness", _filtered(["q6x"]) + f", a AS ({sql.least_distance(*sql_shape('q6x'))}), c AS (SELECT qid, gid, bound {_INSIDE}) SELECT CAST(qid AS BIGINT) AS qid, gid, bound / distance AS tightness FROM c JOIN a USING (gid) WHERE distance > 0 AND distance <= 2")(lambda s, d: metrics.tightness(search.candidates(index(s, d), [fixed("q6x")], _CONFIG), baselines.full_scan(db(s, d), [fixed("q6x")], UNIT, SIGMA)))
 key("partition_report")(lambda s, d: s.createDataFrame([(json.dumps(r),) for r in metrics.partition_report(search.plan(index(s, d), [fixed("q6x"), fixed("q6y", 1)], _CONFIG), _CONFIG)], "report string"))
 key("index_size", IMGS + "SELECT count(DISTINCT class_key) AS skeletons, count(DISTINCT (class_key, vec)) AS vectors, count(DISTINCT (class_key, vec, gid)) AS postings FROM img")(lambda s, d: _sized(s, d))
 
@@ -532,14 +550,14 @@ def _counted_workload(name: str, edges: int, m: int, settings: dict[str, SearchC
     at = lambda sk: [tuple([k for k, _ in sk.join_order()].index(i) for i in p) for p in sk.perms()]
     held = " UNION ALL ".join(f"SELECT '{sk.class_key}' AS class_key, gid, {sql.least_vector(at(sk))} AS vec FROM ({sql.placements([sk.edges[k] for k, _ in sk.join_order()])})" for sk in shapes.values())
     images = f"WITH RECURSIVE {sql.BASKET}, {sql.SYM}, img AS MATERIALIZED (SELECT DISTINCT * FROM ({held}))"
-    oracle = sql.filter_counts(images, own, numbered, forms, [(s, c.sigma, c.lam, c.eps) for s, c in settings.items()], name)
+    tables = sql.filter_tables(images, own, numbered, forms, [(s, c.sigma, c.lam, c.eps) for s, c in settings.items()])
+    oracle = tables + sql.filter_counts(name)
     key(name, oracle)(lambda s, d: workloads.counts(name, index(s, d, m), grown_queries(edges), settings))
     # the reduction of each group and sigma, from the same counts
     if all(c.lam == 1.0 and c.eps is None for c in settings.values()):
         share = "CASE " + " ".join(f"WHEN y_struct <= {g} * {_N} THEN {k}" for k, g in enumerate(metrics.GROUPS[:-1])) + f" ELSE {len(metrics.GROUPS) - 1} END"
         ratio = f"SELECT grp, sigma, count(*) AS queries, CASE WHEN avg(y_filter) > 0 THEN round(avg(y_struct) / avg(y_filter), 6) END AS ratio_of_means, round(avg(CASE WHEN y_filter > 0 THEN y_struct / y_filter END), 6) AS mean_of_ratios FROM (SELECT *, {share} AS grp FROM counted) GROUP BY grp, sigma"
-        head, _, tail_ = oracle.rpartition("    SELECT '")
-        key(f"{name}_reduction", f"{head.rstrip()}, counted AS (SELECT '{tail_}) {ratio}")(
+        key(f"{name}_reduction", f"{tables}, counted AS ({sql.filter_counts(name)}) {ratio}")(
             lambda s, d: metrics.reduction(workloads.counts(name, index(s, d, m), grown_queries(edges), settings), index(s, d, m).n).withColumns({"ratio_of_means": F.round("ratio_of_means", 6), "mean_of_ratios": F.round("mean_of_ratios", 6)})
         )
 

@@ -84,12 +84,13 @@ def least_vector(perms: list[tuple[int, ...]], prefix: str = "l") -> str:
     return f"least({', '.join(forms)})" if len(forms) > 1 else forms[0]
 
 
-def filter_counts(images: str, fragments: dict[int, list], probe_of: dict, forms: list[tuple], configs: list[tuple], workload: str) -> str:
-    """workload, sigma, setting, qid, y_struct, y_filter: the whole filter in SQL, for queries known beforehand.
+def filter_tables(images: str, fragments: dict[int, list], probe_of: dict, forms: list[tuple], configs: list[tuple], choice: str = "w > 0", last: str = "len(rest) = 0") -> str:
+    """The whole filter as SQL tables, for queries known beforehand: hit, need, part, kept, held and what leads to them.
 
     images: the CTEs of img(class_key, gid, vec); fragments: by query, with their numbers; forms: (probe, class_key,
     rearranged vector); configs: (setting, sigma, lam, eps or None). Weights, the greedy choice (heaviest, most edges,
-    least number), intersection and bound are all spelled out over least distances from the images themselves."""
+    least number), intersection and bound are all spelled out over least distances from the images themselves.
+    choice: which fragments the partition may take; last: the state of the choice that counts."""
     values = lambda rows: "VALUES " + ", ".join("(" + ", ".join(map(str, r)) + ")" for r in rows)
     near = {(q, f.fid): [g.fid for g in fs if g.fid != f.fid and set(g.vset) & set(f.vset)] for q, fs in fragments.items() for f in fs}
     return f"""{images}, cfg(cid, setting, sigma, lam, eps) AS ({values([(k, f"'{s}'", x, lam, "NULL" if eps is None else eps) for k, (s, x, lam, eps) in enumerate(configs)])}),
@@ -104,15 +105,20 @@ def filter_counts(images: str, fragments: dict[int, list], probe_of: dict, forms
     wt AS MATERIALIZED (SELECT cid, probe, (coalesce(sum(d), 0) + (any_value(n) - count(d)) * (any_value(lam) * any_value(sigma))) / any_value(n) AS w
         FROM (SELECT DISTINCT probe FROM form) CROSS JOIN cfg CROSS JOIN n LEFT JOIN dist USING (cid, probe) GROUP BY cid, probe),
     f AS MATERIALIZED (SELECT cid, qid, fid, probe, n_e, near, w FROM fr JOIN wt USING (probe) JOIN cfg USING (cid) WHERE eps IS NULL OR w > eps),
-    g(cid, qid, step, taken, rest) AS (SELECT cid, qid, 0, []::INT[], list(fid) FROM f WHERE w > 0 GROUP BY cid, qid
+    g(cid, qid, step, taken, rest) AS (SELECT cid, qid, 0, []::INT[], list(fid) FROM f WHERE {choice} GROUP BY cid, qid
         UNION ALL SELECT cid, qid, step + 1, list_append(taken, p), list_filter(rest, lambda x: x <> p AND NOT list_contains(near, x))
         FROM (SELECT b.*, fr.near FROM (SELECT g.cid, g.qid, step, taken, rest, (SELECT arg_max(f.fid, (f.w, f.n_e, -f.fid)) FROM f WHERE f.cid = g.cid AND f.qid = g.qid AND list_contains(g.rest, f.fid)) AS p FROM g WHERE len(rest) > 0) b JOIN fr ON fr.qid = b.qid AND fr.fid = b.p)),
-    part AS (SELECT cid, qid, probe, count(*) AS times FROM (SELECT cid, qid, unnest(taken) AS fid FROM g WHERE len(rest) = 0) JOIN f USING (cid, qid, fid) GROUP BY ALL),
+    part AS (SELECT cid, qid, probe, count(*) AS times FROM (SELECT cid, qid, unnest(taken) AS fid FROM g WHERE {last}) JOIN f USING (cid, qid, fid) GROUP BY ALL),
     wanted AS (SELECT DISTINCT cid, qid, probe FROM f),
     need AS (SELECT cid, qid, count(*) AS need FROM wanted GROUP BY ALL),
     hit AS (SELECT cid, qid, gid, count(*) AS have, sum(d * coalesce(times, 0)) AS bound FROM dist JOIN wanted USING (cid, probe) LEFT JOIN part USING (cid, qid, probe) GROUP BY ALL),
     kept AS (SELECT cid, qid, count(*) AS y_filter FROM hit JOIN need USING (cid, qid) JOIN cfg USING (cid) WHERE have = need AND bound <= sigma GROUP BY ALL),
     held AS (SELECT qid, count(*) AS y_struct FROM (SELECT qid, gid FROM (SELECT DISTINCT class_key, gid FROM img) JOIN cls USING (class_key) GROUP BY qid, gid
-        HAVING count(*) = (SELECT count(*) FROM cls c WHERE c.qid = cls.qid)) GROUP BY qid)
+        HAVING count(*) = (SELECT count(*) FROM cls c WHERE c.qid = cls.qid)) GROUP BY qid)"""
+
+
+def filter_counts(workload: str) -> str:
+    """workload, sigma, setting, qid, y_struct, y_filter of the filter's tables."""
+    return f"""
     SELECT '{workload}' AS workload, CAST(sigma AS DOUBLE) AS sigma, setting, CAST(q.qid AS BIGINT) AS qid, CAST(coalesce(y_struct, 0) AS BIGINT) AS y_struct, CAST(coalesce(y_filter, 0) AS BIGINT) AS y_filter
     FROM (SELECT DISTINCT qid FROM fr) q CROSS JOIN cfg LEFT JOIN held USING (qid) LEFT JOIN kept USING (cid, qid)"""
