@@ -7,7 +7,7 @@ weighted norm of what it would have left (the tightest fit), or by the weighted
 
 Pieces are dealt by a hash into groups of about GROUP pieces, packed apart, so that tasks stay bounded; what groups
 leave unfilled (sequences below FILL of their tokens) is packed again together, level by level, until one group's
-worth is left. With the default limits of pieces and attention only tokens bind.
+worth is left. By default only tokens bind, as the fewest sequences are asked for; under THREE every capacity does.
 
 Tokens are those of the tokenizers library. Its splitting and lower-casing are followed directly for texts of plain
 Latin letters, where each distinct word is merged once and
@@ -72,13 +72,18 @@ def words_of(text: str) -> list[str] | None:
 
 @dataclass(frozen=True)
 class Limits:
-    """Capacities of a sequence and the weights of their shares in choosing one."""
+    """Capacities of a sequence and the weights of their shares in choosing one; longest: of a piece (None: tokens)."""
 
     tokens: int = 4096
     pieces: int = 4096
     attention: float = 4096.0**2
     weights: tuple[float, float, float] = (1.0, 0.05, 0.05)
     rule: str = "norm"  # or "dot"
+    longest: int | None = None
+
+
+#: Pieces of at most 1,024 tokens, twelve of them, and the attention of three of the longest in one sequence.
+THREE = Limits(pieces=12, attention=3 * 1024.0**2, longest=1024)
 
 
 class WordIds:
@@ -170,7 +175,7 @@ def best_fit(lengths: np.ndarray, limits: Limits = Limits()) -> np.ndarray:
             used, made = used + 1, made + 1
         room[:, at] -= item
         out[k] = number[at]
-        if room[0, at] < least or room[1, at] < 1:  # nothing fits any more
+        if room[0, at] < least or room[1, at] < 1 or room[2, at] < least * least:  # nothing fits any more
             used -= 1
             room[:, at], number[at] = room[:, used], number[used]
     return out
@@ -199,7 +204,7 @@ def _packed(rows: DataFrame, level: int, limits: Limits, groups: int) -> DataFra
 def pack(docs: DataFrame, vocabulary: str, limits: Limits = Limits(), end_id: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset of every piece."""
     store = Store(docs.sparkSession, "packing")
-    cut = store.put("pieces", pieces(docs, vocabulary, limits.tokens, end_id, id_col, text_col).withColumn("pid", F.monotonically_increasing_id()))
+    cut = store.put("pieces", pieces(docs, vocabulary, limits.longest or limits.tokens, end_id, id_col, text_col).withColumn("pid", F.monotonically_increasing_id()))
     full = cut.where(F.col("length") == limits.tokens).select("pid", ((F.lit(127) * F.lit(1 << 56).cast("long")) - F.col("pid")).alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
     left, n, done, before = cut.where(F.col("length") < limits.tokens).select("pid", "length"), None, [full], None
     for level in range(1, LEVELS + 1):

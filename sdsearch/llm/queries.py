@@ -55,7 +55,12 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
 
 
-QUERIES = {f.__name__: f for f in (op1_bpe, op2_pii, op3_nearest, op4_toxicity, op5_secrets, op6_exact_dedup, op7_language, op8_token_counts, op9_simhash, op10_packing)}
+def packing_three_limits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The packing under capacities of which each binds."""
+    return packing.pack(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"), packing.THREE)
+
+
+QUERIES = {f.__name__: f for f in (op1_bpe, op2_pii, op3_nearest, op4_toxicity, op5_secrets, op6_exact_dedup, op7_language, op8_token_counts, op9_simhash, op10_packing, packing_three_limits)}
 
 ORACLE_SQL = {
     "op6_exact_dedup": r"""

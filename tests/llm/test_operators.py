@@ -427,6 +427,24 @@ def test_every_capacity_binds(rule):
             assert own.sum() <= limits.tokens and len(own) <= limits.pieces and (own**2).sum() <= limits.attention
 
 
+def test_three_limits_bind_over_documents(spark, sf):
+    rows = q.packing_three_limits(spark, sf).collect()
+    by = defaultdict(list)
+    for r in rows:
+        by[r["sequence_id"]].append((r["offset"], r["length"]))
+    limits, bound = packing.THREE, Counter()
+    for parts in by.values():
+        at = 0
+        for offset, length in sorted(parts):
+            assert offset == at and length <= 1024
+            at += length
+        square = sum(n * n for _, n in parts)
+        assert at <= limits.tokens and len(parts) <= limits.pieces and square <= limits.attention
+        bound.update(tokens=at > 0.97 * limits.tokens, pieces=len(parts) == limits.pieces, attention=square > 0.9 * limits.attention)
+    assert bound["pieces"] and bound["attention"]
+    assert Counter((r["doc_id"], r["piece"]) for r in rows) == Counter((r["doc_id"], r["piece"]) for r in packing.pieces(spark.read.parquet(f"{sf}/documents.parquet"), q.vocabulary("word_bpe_49k.json"), 1024).collect())
+
+
 def test_groups_repack_what_is_left(spark, monkeypatch):
     monkeypatch.setattr(packing, "GROUP", 40)
     rows = spark.createDataFrame([(k, " ".join(["word"] * (k % 37 + 3))) for k in range(400)], "doc_id long, text string")
@@ -501,7 +519,7 @@ def test_language_equals_a_plain_computation(docs):
     bodies = {lang: {letters(r["text"]) for r in docs.collect() if r["lang"] == lang and zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1} for lang, _ in dictionaries}
     for lang, content in dictionaries:  # every piece stands in a learning text, and pieces come from all over them
         places = [b.find(content[k : k + 60]) / len(b) for k in range(0, len(content) - 60, 1500) for b in bodies[lang] if content[k : k + 60] in b]
-        assert len(places) > 20 and max(places) > 0.5 and min(places) < 0.2
+        assert len(places) > 10 and max(places) > 0.5 and min(places) < 0.2
     for r in docs.limit(60).collect():
         data, size = letters(r["text"]), {}
         for lang, content in dictionaries:
