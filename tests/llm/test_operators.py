@@ -516,10 +516,12 @@ def test_language_equals_a_plain_computation(docs):
 
     dictionaries = lang_id.learn(docs)
     letters = lambda t: lang_id.regex.sub(r"[^\p{L}\p{M}]+", " ", t or "").strip().lower().encode()
-    bodies = {lang: {letters(r["text"]) for r in docs.collect() if r["lang"] == lang and zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1} for lang, _ in dictionaries}
-    for lang, content in dictionaries:  # every piece stands in a learning text, and pieces come from all over them
-        places = [b.find(content[k : k + 60]) / len(b) for k in range(0, len(content) - 60, 1500) for b in bodies[lang] if content[k : k + 60] in b]
-        assert len(places) > 10 and max(places) > 0.5 and min(places) < 0.2
+    for lang, content in dictionaries:  # all rows are within the sample here, so the pieces of least hash are known
+        pieces = {p for r in docs.collect() if r["lang"] == lang and zlib.crc32(str(r["doc_id"]).encode()) % 3 != 1 for p in lang_id.pieces(letters(r["text"]))}
+        least = sorted(pieces, key=lambda p: (xxhash.xxh64_intdigest(p) >> 1, p))[: lang_id.DICTIONARY // lang_id.PIECE]
+        assert content == b" ".join(least)[: lang_id.DICTIONARY]
+    texts = [letters(r["text"]) for r in docs.collect()]
+    assert all(b" ".join(lang_id.pieces(x)) == x for x in texts)
     for r in docs.limit(60).collect():
         data, size = letters(r["text"]), {}
         for lang, content in dictionaries:
