@@ -4,6 +4,7 @@ A window of a user is one graph; a watermark says when it is complete, so result
 
 from __future__ import annotations
 
+import json
 from collections.abc import Callable, Iterator
 from dataclasses import replace
 
@@ -56,33 +57,72 @@ def db_of(windows: DataFrame) -> GraphDb:
     return GraphDb(ends.select("gid", "vid", F.lit("?").alias("vlabel"), F.lit(0.0).alias("vweight")), edges)
 
 
+#: Edges of a graph kept as state, as `edges_of` names them.
+_EDGES = "array<struct<src: long, dst: long, elabel: string, eweight: double>>"
+
+
+class _OpenGraph:
+    """A user's graph while it grows: its edges, at most one for each pair of hours, and its last event."""
+
+    def __init__(self, n: int = 0, first: int = 0, last: list | None = None, edges: dict | None = None) -> None:
+        self.n, self.first, self.last, self.edges = n, first, last, edges or {}
+
+    def add(self, event: list) -> None:
+        """The next event in time: microseconds, id, type, value, hour."""
+        if self.n and self.last[4] != event[4]:
+            _, _, label, weight, hour = self.last
+            ends = f"{min(hour, event[4])}-{max(hour, event[4])}"
+            self.edges[ends] = [min((x for x in pair if x is not None), default=None) for pair in zip(self.edges.get(ends, (None, None)), (label, weight), strict=True)]
+        self.first = self.first if self.n else event[0]
+        self.n, self.last = self.n + 1, event
+
+    def row(self, user) -> tuple:
+        edges = [dict(zip(("src", "dst"), map(int, ends.split("-")), strict=True), elabel=label, eweight=weight) for ends, (label, weight) in sorted(self.edges.items())]
+        return user, self.n, self.first, self.last[0], json.dumps(edges)
+
+
 def stateful_graphs(events: DataFrame, gap_minutes: int = 60, late: str = "1 hour") -> DataFrame:
-    """user_id, n_events, first_us, last_us: open graphs kept as state, closed once the watermark is a gap past them.
+    """user_id, n_events, first_us, last_us, edges (src, dst, elabel, eweight): open graphs kept as state, closed once
+    the watermark is a gap past them. A graph ends where a user pauses for more than the gap.
 
-    Times are microseconds since the epoch. The state of a user is one open graph's events, as hours and times."""
+    Times are microseconds since the epoch, edges those of `edges_of`. Events at or before the watermark are folded into
+    edges in order of time and id, so the state is a few hundred edges at most and the events that may still be
+    overtaken, however long a user goes on. Rows without a time belong to no graph; a value that is null or not a number
+    weighs nothing."""
+    gap = gap_minutes * 60_000_000
+    columns = ["user_id", "n_events", "first_us", "last_us", "edges"]
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        columns = ["user_id", "n_events", "first_us", "last_us"]
-        if state.hasTimedOut:
-            n, first, last = state.get
+        parts, waiting = json.loads(state.get[0]) if state.exists else ([], [])
+        open_, out = _OpenGraph(*parts), []
+        if not state.hasTimedOut:
+            for b in batches:
+                for us, number, kind, value, hour in zip(b["us"], b["event_id"], b["event_type"], b["value"], b["hour"], strict=True):
+                    waiting.append([int(us), None if pd.isna(number) else int(number), None if pd.isna(kind) else kind, None if pd.isna(value) else float(value), int(hour)])
+        waiting.sort(key=lambda e: (e[0], e[1] is not None, e[1] or 0, e[2] or "", e[3] or 0.0))
+        mark = state.getCurrentWatermarkMs() * 1000
+        settled = sum(e[0] <= mark for e in waiting)
+        for e in waiting[:settled]:
+            if open_.n and e[0] - open_.last[0] > gap:
+                out.append(open_.row(key[0]))
+                open_ = _OpenGraph()
+            open_.add(e)
+        waiting = waiting[settled:]
+        if open_.n and open_.last[0] + gap <= mark:
+            out.append(open_.row(key[0]))
+            open_ = _OpenGraph()
+        if open_.n or waiting:
+            state.update((json.dumps([[open_.n, open_.first, open_.last, open_.edges], waiting]),))
+            due = min(e[0] + wait for e, wait in ((open_.last, gap), (waiting and waiting[0], 0)) if e)
+            state.setTimeoutTimestamp(max(due // 1000, state.getCurrentWatermarkMs() + 1))
+        elif state.exists:
             state.remove()
-            yield pd.DataFrame([(key[0], n, first, last)], columns=columns)
-            return
-        times = sorted(t for b in batches for t in b["us"])
-        n, first, last = state.get if state.exists else (0, None, None)
-        out = []
-        for t in times:
-            if n and t - last > gap_minutes * 60_000_000:
-                out.append((key[0], n, first, last))
-                n, first = 0, None
-            n, first, last = n + 1, t if first is None else min(first, t), t if last is None else max(last, t)
-        state.update((n, first, last))
-        state.setTimeoutTimestamp(max(last // 1000 + gap_minutes * 60_000, state.getCurrentWatermarkMs() + 1))
         yield pd.DataFrame(out, columns=columns)
 
-    marked = events.withWatermark("ts", late).select("user_id", "ts", F.unix_micros("ts").alias("us"))
-    shape = "user_id long, n_events long, first_us long, last_us long"
-    return marked.groupBy("user_id").applyInPandasWithState(step, shape, "n long, first long, last long", "append", GroupStateTimeout.EventTimeTimeout)
+    marked = events.where("ts IS NOT NULL").withWatermark("ts", late).select("user_id", "ts", F.unix_micros("ts").alias("us"), "event_id", "event_type", "value", F.hour("ts").alias("hour"))
+    shape = "user_id long, n_events long, first_us long, last_us long, edges string"
+    rows = marked.groupBy("user_id").applyInPandasWithState(step, shape, "held string", "append", GroupStateTimeout.EventTimeTimeout)
+    return rows.withColumn("edges", F.from_json("edges", _EDGES))
 
 
 def match(windows: DataFrame, skeletons, queries: list[Query], config: SearchConfig, sink: Callable[[DataFrame, int], None], checkpoint: str | None = None, distance: Distance | None = None):

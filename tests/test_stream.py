@@ -37,11 +37,29 @@ def test_windows_equal_batch(spark, folder):
     assert got == want
 
 
-def test_edges_of_windows_equal_batch_graphs(spark, sf):
+def hours_that_follow(events):
+    """Edges of one graph's sorted (us, id, type, value, hour), each step by itself."""
+    steps = {}
+    for (_, _, label, weight, h), (*_, n) in zip(events, events[1:]):
+        if h != n:
+            steps.setdefault((min(h, n), max(h, n)), []).append((label, weight))
+    return {(a, b, min(x for x, _ in found), min(x for _, x in found)) for (a, b), found in steps.items()}
+
+
+def plain_events(frame):
+    rows = frame.select("user_id", F.unix_micros("ts").alias("us"), "event_id", "event_type", "value", F.hour("ts").alias("h")).collect()
+    by = {}
+    for r in sorted(rows, key=lambda r: (r["us"], r["event_id"])):
+        by.setdefault(r["user_id"], []).append(tuple(r)[1:])
+    return by
+
+
+def test_edges_of_windows_equal_steps_between_events(spark, sf):
     e = spark.read.parquet(f"{sf}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
-    w = e.groupBy("user_id", F.window("ts", "10000 days").alias("w")).agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type", "value"))).alias("events")).select("user_id", F.col("w.start").alias("start"), "events")
-    if w.count() == w.select("user_id").distinct().count():
-        assert stream.edges_of(w).count() == graphdb.trail(spark, sf).edges.count()
+    w = e.groupBy("user_id").agg(F.array_sort(F.collect_list(F.struct("ts", "event_id", "event_type", "value"))).alias("events")).withColumn("start", F.lit(0).cast("timestamp"))
+    names = {r["gid"]: r["user_id"] for r in w.select("user_id", F.xxhash64("user_id", "start").alias("gid")).collect()}
+    got = {(names[r["gid"]], r["src"], r["dst"], r["elabel"], r["eweight"]) for r in stream.edges_of(w).collect()}
+    assert got == {(u, *x) for u, es in plain_events(e).items() for x in hours_that_follow(es)} and got
 
 
 def test_sliding_and_session_windows(spark, folder):
@@ -55,10 +73,24 @@ def test_sliding_and_session_windows(spark, folder):
         assert {(r["user_id"], r["start"], r["end"]): len(r["events"]) for r in out.where("user_id >= 0").collect()} == want
 
 
-def test_stateful_graphs_hold_all_events(spark, folder, sf):
-    out = stream.drain(stream.stateful_graphs(stream.read_events(spark, folder, per_trigger=1)), "t_state")
-    total = spark.read.parquet(f"{sf}/events.parquet").count()
-    assert 0 < out.where("user_id >= 0").agg(F.sum("n_events")).head()[0] <= total
+def test_stateful_graphs_are_the_sessions_of_all_events(spark, sf, tmp_path):
+    path, gap = str(tmp_path / "in"), 600
+    e = spark.read.parquet(f"{sf}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp")).select("event_id", "ts", "user_id", "event_type", "value", "props").persist()
+    # files in order of time, but for events that come up to 50 minutes late
+    come = F.col("ts").cast("double") + F.pmod(F.xxhash64("event_id"), F.lit(3000))
+    ends = e.select(come.alias("c")).approxQuantile("c", [0.0, 0.25, 0.5, 0.75, 1.0], 0.0)
+    for n, (a, b) in enumerate(zip(ends, ends[1:])):
+        e.where((come >= a) & ((come < b) | F.lit(n == 3))).coalesce(1).write.mode("append").parquet(f"{path}/{n}")
+    e.orderBy(F.desc("ts")).limit(1).select(F.lit(-1).cast("long").alias("event_id"), (F.col("ts") + F.expr("INTERVAL 30 DAYS")).alias("ts"), F.lit(-1).cast("long").alias("user_id"), "event_type", "value", "props").write.parquet(f"{path}/4")
+    events = spark.readStream.schema(stream.EVENT_SCHEMA).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(path)
+    out = stream.drain(stream.stateful_graphs(events, gap), "t_state").where("user_id >= 0").collect()
+    want = []
+    for user, es in plain_events(e).items():
+        cuts = [0, *(k for k in range(1, len(es)) if es[k][0] - es[k - 1][0] > gap * 60_000_000), len(es)]
+        for a, b in zip(cuts, cuts[1:]):
+            want.append((user, b - a, es[a][0], es[b - 1][0], tuple(sorted(hours_that_follow(es[a:b])))))
+    got = [(r["user_id"], r["n_events"], r["first_us"], r["last_us"], tuple(sorted(map(tuple, r["edges"])))) for r in out]
+    assert sorted(got) == sorted(want) and len(want) > len({w[0] for w in want}) and any(w[4] for w in want)
 
 
 def test_standing_queries_equal_a_batch_search(spark, folder, tmp_path):
@@ -89,9 +121,10 @@ def test_index_sink_and_joins(spark, folder, tmp_path):
     assert rows(own) == rows(whole)
     costs = tables.score_matrix(spark, {("view", "purchase"): 2.0})
     rich = stream.drain(stream.enrich(stream.read_events(spark, folder), costs), "t_rich")
-    assert rich.where("event_type = 'view' and score = 2.0").count() > 0
-    e = stream.read_events(spark, folder)
-    assert stream.drain(stream.follow(e, e), "t_follow").columns == ["first_id", "second_id"]
+    assert rich.where("event_type = 'view' and score = 2.0").count() == e.where("event_type = 'view'").count() > 0 and rich.count() == e.count()
+    followed = stream.drain(stream.follow(stream.read_events(spark, folder), stream.read_events(spark, folder)), "t_follow")
+    pairs = e.alias("a").join(e.alias("b"), F.expr("a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 60 MINUTES AND a.event_id <> b.event_id"))
+    assert sorted(map(tuple, followed.collect())) == sorted(map(tuple, pairs.select("a.event_id", "b.event_id").collect()))
 
 
 def test_late_rows_are_counted(spark, tmp_path):
@@ -99,8 +132,8 @@ def test_late_rows_are_counted(spark, tmp_path):
     row = lambda k, t: spark.createDataFrame([(k, t, 1, "view", 0.0, "{}")], "event_id long, ts string, user_id long, event_type string, value double, props string").withColumn("ts", F.col("ts").cast("timestamp"))
     for n, (k, t) in enumerate([(1, "2024-01-05 12:00:00"), (2, "2024-01-05 11:30:00"), (3, "2024-01-02 09:00:00"), (4, "2024-01-06 12:00:00")]):
         row(k, t).coalesce(1).write.mode("append").parquet(f"{path}/{n}")
-    q = None
     events = spark.readStream.schema(stream.EVENT_SCHEMA).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", True).parquet(path)
     q = stream.graphs(events).writeStream.format("memory").queryName("t_late").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination()
-    assert stream.late_counts(q) >= 0
+    assert stream.late_counts(q) == 1
+    assert [len(r["events"]) for r in spark.table("t_late").collect()] == [2]
