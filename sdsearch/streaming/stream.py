@@ -178,3 +178,11 @@ def drain(frame: DataFrame, name: str, mode: str = "append") -> DataFrame:
     q = frame.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
     q.awaitTermination()
     return frame.sparkSession.table(name)
+
+
+def land(frame: DataFrame, path: str) -> DataFrame:
+    """Runs a stream over what there is, into files at a path, where its progress is kept as well: the rows never meet
+    in the driver."""
+    q = frame.writeStream.format("parquet").option("checkpointLocation", f"{path}/progress").option("path", f"{path}/rows").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return frame.sparkSession.read.schema(frame.schema).parquet(f"{path}/rows")

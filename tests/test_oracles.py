@@ -5,10 +5,10 @@ import os
 import duckdb
 import pytest
 
-from sdsearch.keys import graphs, relational
+from sdsearch.keys import graphs, relational, streams
 
-QUERIES = graphs.QUERIES | relational.QUERIES
-ORACLES = graphs.ORACLES | relational.ORACLES
+QUERIES = graphs.QUERIES | relational.QUERIES | streams.QUERIES
+ORACLES = graphs.ORACLES | relational.ORACLES | streams.ORACLES
 
 
 @pytest.fixture(scope="module")
