@@ -19,6 +19,8 @@ from ..functions.distance import Distance
 
 #: Rows of embeddings that are grown at once, and edges of the graphs of a batch.
 ROWS, EDGES = 1 << 20, 1 << 16
+#: Labels of a batch up to which a shape's last edge is counted by label instead of grown.
+FEW_LABELS = 64
 
 
 @dataclass
@@ -61,9 +63,12 @@ class Batch:
         return cls(gid, vid, of, u, w, k, np.searchsorted(u, np.arange(len(vid) + 1)), labels(e.field("elabel")), numbers(e.field("eweight")), labels(v.field("vlabel")), numbers(v.field("vweight")))
 
 
-def embeddings(g: Batch, sk: S.Skeleton, once: bool = True) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """(vertices, edges): rows of embeddings, a column a vertex and an edge of the shape; once: one of each image."""
+def embeddings(g: Batch, sk: S.Skeleton, once: bool = True, short: int = 0) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(vertices, edges): rows of embeddings, a column a vertex and an edge of the shape; once: one of each image.
+
+    short: so many edges of the shape, the last of its order, are left out; their columns hold -1."""
     order, asked = sk.join_order(), sk.orderings() if once else []
+    order = order[: len(order) - short]
     degree = np.diff(g.first)
 
     def kept(vs: np.ndarray, es: np.ndarray, known: set[int], new: list[int]) -> tuple[np.ndarray, np.ndarray]:
@@ -154,10 +159,52 @@ def _distinct(rows: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndar
     return rows[first], np.add.reduceat(counts[order], np.flatnonzero(first))
 
 
+def _by_last_label(g: Batch, sk: S.Skeleton, at_e: np.ndarray, n_labels: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(graph, codes of the edges, embeddings) for a shape whose last edge brings a vertex, with no row an image: at the
+    known end, links of each label are counted once a vertex, less those to vertices that are already taken."""
+    k = sk.join_order()[-1][0]
+    known = set().union(*(sk.edges[j] for j, _ in sk.join_order()[:-1]))
+    a = next(v for v in sk.edges[k] if v in known)
+    n_v, top = len(g.first) - 1, n_labels**sk.n_e
+    free_at = np.bincount(g.u.astype(np.int64) * n_labels + at_e[g.edge], minlength=n_v * n_labels).reshape(n_v, n_labels)
+    links = g.u.astype(np.int64) * (n_v + 1) + g.v
+    weight = [n_labels ** (sk.n_e - 1 - j) for j in range(sk.n_e)]
+    span, keys, counts = len(g.gid) * top, np.zeros(0, np.int64), np.zeros(0, np.int64)
+    dense = np.zeros(span, np.int64) if span <= 1 << 22 else None
+    for vs, es in embeddings(g, sk, once=False, short=1):
+        for start in range(0, len(vs), ROWS // 4):
+            v, e = vs[start : start + ROWS // 4], es[start : start + ROWS // 4]
+            free = free_at[v[:, a]]
+            for c in known - {a}:
+                wanted = v[:, a].astype(np.int64) * (n_v + 1) + v[:, c]
+                where = np.minimum(np.searchsorted(links, wanted), len(links) - 1)
+                taken = np.flatnonzero(links[where] == wanted)
+                free[taken, at_e[g.edge[where[taken]]]] -= 1
+            base = g.of[v[:, a]].astype(np.int64) * top
+            for j in range(sk.n_e):
+                if j != k:
+                    base += at_e[e[:, j]] * weight[j]
+            row, label = np.nonzero(free)
+            key, n = base[row] + label * weight[k], free[row, label]
+            if dense is not None:
+                dense += np.bincount(key, n, span).astype(np.int64)
+                continue
+            key, at = np.unique(np.concatenate((keys, key)), return_inverse=True)
+            keys, counts = key, np.bincount(at, np.concatenate((counts, n))).astype(np.int64)
+    if dense is not None:
+        keys = np.flatnonzero(dense)
+        counts = dense[keys]
+    return keys // top, np.stack([keys // w % n_labels for w in weight], axis=1), counts
+
+
 def vectors(g: Batch, sk: S.Skeleton, d: Distance) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(number of the graph, codes of the least vector, occurrences) of a shape's images in each graph."""
-    at_e, at_v = _coded(g, d)[2:]
+    names, _, at_e, at_v = _coded(g, d)
     perms = sk.perms(d.use_e, d.use_v)
+    if sk.n_e > 1 and sk.join_order()[-1][1] and d.use_e and not (d.use_v or d.numeric) and len(names) <= FEW_LABELS and len(g.gid) * len(names) ** sk.n_e < 1 << 62:
+        of, codes, n = _by_last_label(g, sk, at_e, len(names))
+        rows, n = _distinct(np.concatenate((of[:, None], _least(codes, perms)), axis=1), n)
+        return rows[:, 0], rows[:, 1:], n // len(sk.vperms)
     held, counts = np.zeros((0, 1 + len(perms[0])), np.int64), np.zeros(0, np.int64)
     for vs, es in embeddings(g, sk):
         raw = np.concatenate([x for x in ((at_e[es] if d.use_e else None), (at_v[vs] if d.use_v else None)) if x is not None], axis=1)

@@ -6,6 +6,7 @@ from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -16,6 +17,8 @@ from ..sources.graphdb import GraphDb, pack
 from .enumerate import Query
 
 INF = float("inf")
+#: Edges from which on a query is matched with bounds for the rest of its walk.
+GUIDED = 4
 
 
 def match_order(q: Query, common: dict | None = None) -> list[int]:
@@ -138,6 +141,130 @@ def best_image(q: Query, g: Graph, d: Distance | Mixed, sigma: float = INF, max_
     return best, image, complete
 
 
+@dataclass
+class Links:
+    """A graph's links in both directions as columns, sorted by their first end, for bounds over all vertices at once."""
+
+    ids: list
+    at: dict
+    first: np.ndarray
+    to: np.ndarray
+    label: np.ndarray
+    labels: list
+
+    @classmethod
+    def of(cls, g: Graph) -> Links:
+        ids = sorted(g.near)
+        at = {x: k for k, x in enumerate(ids)}
+        labels = sorted({value[0] for near in g.near.values() for value in near.values()}, key=str)
+        code = {x: k for k, x in enumerate(labels)}
+        flat = [(at[y], code[value[0]]) for x in ids for y, value in g.near[x].items()]
+        to, label = np.array(flat, np.int64).reshape(-1, 2).T
+        return cls(ids, at, np.cumsum([0] + [len(g.near[x]) for x in ids]), to, label, labels)
+
+
+def counted(q: Query, d: Distance | Mixed) -> bool:
+    """Whether costs are whole numbers for labels that differ, and the query is one that `guided` can walk."""
+    return isinstance(d, Distance) and not d.numeric and d.score_e is None and d.score_v is None and float(d.scale).is_integer() and len(q.edges) <= 400 and S.connected(q.ends)
+
+
+def guided(q: Query, g: Graph, links: Links, d: Distance, sigma: float = INF, max_steps: int | None = None) -> tuple[float, dict | None, bool]:
+    """What best_image gives, for large queries: the query is walked depth first, and each place is weighed with the least
+    that the rest of the walk can cost from there when images may overlap, worked out for all places beforehand."""
+    scale = float(d.scale)
+    need, has = Counter(e[2] for e in q.edges), Counter(value[0] for near in g.near.values() for value in near.values())
+    beside: dict = {}
+    for a, b, label, _ in q.edges:
+        beside.setdefault(a, {})[b] = label
+        beside.setdefault(b, {})[a] = label
+    if len(beside) > len(g.near) or 2 * len(q.edges) > len(links.to):
+        return INF, None, True
+    if d.use_e and sum(max(0, n - has[x] // 2) for x, n in need.items()) * scale > sigma:
+        return INF, None, True
+    n, degree = len(links.ids), np.diff(links.first)
+    place = {v: np.where(degree >= len(near), 0.0, INF) for v, near in beside.items()}
+    if d.use_e and sigma != INF:  # links that a vertex lacks, label by label
+        own = np.bincount(np.repeat(np.arange(n), degree) * max(1, len(links.labels)) + links.label, minlength=n * max(1, len(links.labels))).reshape(n, -1)
+        for v, near in beside.items():
+            lacking = sum(np.maximum(0, c - (own[:, links.labels.index(x)] if x in links.labels else 0)) for x, c in Counter(near.values()).items())
+            place[v] = np.where(lacking * scale <= sigma, place[v], INF)
+    if d.use_v:
+        named, wanted = np.array([g.vertices[x][0] for x in links.ids], object), {x[0]: x[1] for x in q.vertices}
+        for v in beside:
+            place[v] = place[v] + scale * (named != wanted.get(v, "?"))
+    root = min(beside, key=lambda v: (int(np.isfinite(place[v]).sum()), -len(beside[v]), str(v)))
+    walk, parent, back, stack = [], {root: None}, {}, [(root, None)]
+    while stack:  # a depth-first walk: what is not on the way down leads to a vertex above
+        v, up = stack.pop()
+        if v in back:
+            continue
+        parent[v], back[v] = up, [w for w in beside[v] if w in back and w != up]
+        walk.append(v)
+        stack.extend((w, v) for w in sorted(beside[v], key=lambda w: (-len(beside[w]), str(w))) if w not in back)
+    step = {x: np.array([0.0 if y == x or not d.use_e else scale for y in links.labels])[links.label] for x in need}
+    empty, starts = degree == 0, links.first[:-1]  # a last value stands behind all links, for vertices without any
+    rest, least = {v: place[v].copy() for v in walk}, {}
+    for v in reversed(walk[1:]):  # rest[v]: from v's place on; least[v]: over the places beside its parent's
+        cheapest = np.minimum.reduceat(np.append(step[beside[v][parent[v]]] + rest[v][links.to], INF), starts)
+        cheapest[empty] = INF
+        least[v] = cheapest
+        rest[parent[v]] += cheapest
+    best, image, steps, complete = INF, None, 0, True
+    order = np.lexsort((np.arange(n), degree, rest[root]))
+    rest_of, least_of = {v: rest[v].tolist() for v in walk}, {v: least[v].tolist() for v in walk[1:]}
+    near = [{links.at[y]: value[0] for y, value in g.near[x].items()} for x in links.ids]
+    thick, to, used = degree.tolist(), {}, set()
+
+    def differs(label, other) -> float:
+        return scale if d.use_e and label != other else 0.0
+
+    def go(k: int, bound: float) -> None:
+        nonlocal best, image, steps, complete
+        steps += 1
+        if max_steps is not None and steps > max_steps:
+            complete = False
+            return
+        if k == len(walk):
+            best, image = bound, {v: links.ids[x] for v, x in to.items()}
+            return
+        v = walk[k]
+        x, label, ways = to[parent[v]], beside[v][parent[v]], []
+        base, further = bound - least_of[v][x], rest_of[v]
+        for y, other in near[x].items():
+            if y in used:
+                continue
+            total = base + differs(label, other) + further[y]
+            if total > sigma or total >= best:
+                continue
+            for w in back[v]:
+                closing = near[y].get(to[w], near)
+                if closing is near:
+                    break
+                total += differs(beside[v][w], closing)
+            else:
+                if total <= sigma and total < best:
+                    ways.append((total, thick[y], y))
+        for total, _, y in sorted(ways):
+            if total >= best or not complete:
+                return
+            to[v] = y
+            used.add(y)
+            go(k + 1, total)
+            used.discard(y)
+            del to[v]
+
+    for x in order.tolist():
+        bound = rest_of[root][x]
+        if bound > sigma or bound >= best or bound == INF or not complete:
+            break
+        to[root] = x
+        used.add(x)
+        go(1, bound)
+        used.clear()
+        to.clear()
+    return best, image, complete
+
+
 _OUT = "qid long, gid long, distance double, mapping map<string, long>, complete boolean"
 
 
@@ -147,7 +274,7 @@ def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mi
     Graphs of pairs are fetched by a semi-join and matched a row at a time; queries, which are small, go with the task.
     With max_steps a search that was cut off is reported as not complete, and never dropped;
     `finished` searches those again. tasks: among how many tasks the graphs are dealt (None: as Spark sees fit)."""
-    by = {q.qid: q for q in queries}
+    by, walkable = {q.qid: q for q in queries}, {q.qid: counted(q, d) for q in queries}
     wanted = pairs.select("qid", "gid")
     rows = pack(db.keep(wanted.select("gid").distinct())).join(wanted.groupBy("gid").agg(F.collect_set("qid").alias("qids")), "gid")
 
@@ -155,9 +282,13 @@ def search(pairs: DataFrame, db: GraphDb, queries: list[Query], d: Distance | Mi
         for batch in batches:
             out = []
             for gid, vs, es, qids in zip(batch["gid"], batch["vs"], batch["es"], batch["qids"], strict=True):
-                g, common = Graph.of(vs, es), Counter(e["elabel"] for e in es)
+                g, common, links = Graph.of(vs, es), Counter(e["elabel"] for e in es), None
                 for qid in sorted(map(int, qids)):
-                    best, image, complete = best_image(by[qid], g, d, sigma, max_steps, match_order(by[qid], common), shape_only)
+                    if len(by[qid].edges) > GUIDED and walkable[qid] and not shape_only:
+                        links = links or Links.of(g)
+                        best, image, complete = guided(by[qid], g, links, d, sigma, max_steps)
+                    else:
+                        best, image, complete = best_image(by[qid], g, d, sigma, max_steps, match_order(by[qid], common), shape_only)
                     if image is not None and (best < sigma if strict else best <= sigma) or not complete:
                         out.append((qid, gid, None if image is None else best, None if image is None else {str(k): v for k, v in image.items()}, complete))
             yield pd.DataFrame(out, columns=["qid", "gid", "distance", "mapping", "complete"]).astype({"qid": "int64", "gid": "int64"})

@@ -13,7 +13,7 @@ from ..functions.distance import mutation
 from ..operators import features as feat
 from ..operators import index as ix
 from ..operators.enumerate import Query
-from ..operators.verify import finished
+from ..operators.verify import finished, search
 from ..sources import graphdb
 from ..sources.graphdb import GraphDb
 from ..sources.store import stored
@@ -115,14 +115,19 @@ def feature_sets(spark: SparkSession, sf_dir: str, edges: int = 10, count: int =
     return out
 
 
-def passages(spark: SparkSession, sf_dir: str, sigmas=(0, 1, 2), m: int = 3) -> DataFrame:
+def passages(spark: SparkSession, sf_dir: str, sigmas=(0, 1, 2), m: int = 3, max_steps: int = 20_000) -> DataFrame:
     """sigma, quality, qid, answers, nearest: for each benchmark passage, asked whole, the documents whose word graphs
-    hold it within sigma and the least distance, by the documents' quality (null for documents without a label)."""
+    hold it within sigma and the least distance, by the documents' quality (null for documents without a label).
+
+    Labels of edges and of vertices count, as a passage is to be located. The filter reads an index of edge labels,
+    whose distances are never larger. What max_steps a graph cuts off is searched again to the end."""
     asked = graphdb.passage(spark, sf_dir).stored()
-    queries = sampler.whole_graphs(asked)
+    queries, both = sampler.whole_graphs(asked), mutation(use_v=True)
     db, index = _prepared(spark, sf_dir, "prose", m)
+    left = stored(plan(index, queries, SearchConfig(max(sigmas), max_edges=m)).candidates, "candidates")
     # answers within a smaller sigma are those of the largest that are near enough, as distances are exact
-    found = stored(run(db, index, queries, SearchConfig(max(sigmas), max_edges=m)).select("qid", "gid", "distance"), "found")
+    first = search(left, db, queries, both, max(sigmas), max_steps=max_steps, tasks=4 * spark.sparkContext.defaultParallelism)
+    found = stored(finished(first, db, queries, both, max(sigmas)).select("qid", "gid", "distance"), "found")
     labels = graphdb.table(spark, sf_dir, "labels").select(F.col("doc_id").alias("gid"), "quality").distinct()
     within = found.join(labels, "gid", "left").withColumn("sigma", F.explode(F.array(*[F.lit(float(s)) for s in sigmas]))).where("distance <= sigma")
     return within.groupBy("sigma", "quality", "qid").agg(F.countDistinct("gid").alias("answers"), F.min("distance").alias("nearest"))
@@ -155,8 +160,6 @@ def timings(spark: SparkSession, sf_dir: str, edges: int = 16, count: int = 4, m
     found = stored(plan(index, queries, config).candidates, "candidates")
     rows.append(("filter, a query of a batch", (time.perf_counter() - began) / max(1, len(queries))))
     began = time.perf_counter()
-    from ..operators.verify import search
-
     search(found, db, queries, index.distance, sigma, max_steps=200_000).write.format("noop").mode("overwrite").save()
     rows.append(("verify, a query of a batch", (time.perf_counter() - began) / max(1, len(queries))))
     rows.append(("filter, one query", metrics.timed(lambda: plan(index, queries[:1], config).candidates, 1)))

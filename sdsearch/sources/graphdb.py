@@ -44,7 +44,10 @@ class GraphDb:
     def stored(self) -> GraphDb:
         """Written once, so that what follows neither derives it again nor carries its plan."""
         flat = GraphDb(stored(self.vertices, "vertices"), stored(self.edges, "edges"))
-        return GraphDb(flat.vertices, flat.edges, stored(pack(flat), "graphs"))
+        graphs, tasks = stored(pack(flat), "graphs"), 2 * self.edges.sparkSession.sparkContext.defaultParallelism
+        if graphs.rdd.getNumPartitions() < tasks // 2:  # few bytes may be much work: they are dealt to all tasks
+            graphs = stored(graphs.repartition(tasks, "gid"), "graphs")
+        return GraphDb(flat.vertices, flat.edges, graphs)
 
 
 def normalize(vertices: DataFrame, edges: DataFrame) -> GraphDb:

@@ -1,12 +1,16 @@
 """Registered queries do the whole job: every graph, every word, every text."""
 
 import itertools
+import random
 
 import pytest
 from pyspark.sql import functions as F
 
+from sdsearch.functions import skeleton as S
+from sdsearch.functions.distance import mutation
 from sdsearch.keys import graphs, relational
-from sdsearch.operators import verify
+from sdsearch.operators import grower, verify
+from sdsearch.operators.enumerate import make_query
 from sdsearch.sources import graphdb
 
 SHIFT = 1000
@@ -94,3 +98,51 @@ def test_searches_cut_off_are_finished(spark, shifted):
     got = verify.finished(first, db, [q], graphs.UNIT, 2).collect()
     want = {g: d for g, d in _brute(db, graphs.FIXED["q6x"]).items() if d <= 2}
     assert all(r["complete"] for r in got) and len(got) == len(want) and {r["gid"]: r["distance"] for r in got} == want
+
+
+def _random_graph(rnd):
+    edges = {}
+    for _ in range(rnd.randint(4, 16)):
+        a, b = sorted(rnd.sample(range(9), 2))
+        edges[a, b] = rnd.choice("abc")
+    return [(a, b, label) for (a, b), label in sorted(edges.items())]
+
+
+def _connected(rnd):
+    edges, n = {}, 1
+    for _ in range(rnd.randint(3, 7)):
+        a, b = rnd.randrange(n), rnd.randrange(n) if rnd.random() < 0.3 else n
+        if a != b:
+            edges.setdefault((min(a, b), max(a, b)), rnd.choice("abc"))
+            n = max(n, b + 1)
+    return [(a, b, label) for (a, b), label in edges.items()]
+
+
+def test_guided_walks_find_what_plain_searches_find():
+    rnd = random.Random(11)
+    for _ in range(300):
+        es, ends = _random_graph(rnd), _connected(rnd)
+        if not ends:
+            continue
+        # a vertex without links stands last
+        rows = [{"src": a, "dst": b, "elabel": x, "eweight": 0.0} for a, b, x in es]
+        g = verify.Graph.of([{"vid": v, "vlabel": rnd.choice("xy"), "vweight": 0.0} for v in range(10)], rows)
+        q = make_query(0, ends, {v: rnd.choice("xy") for e in ends for v in e[:2]})
+        for d in (mutation(edge_only=True), mutation(use_v=True)):
+            assert verify.counted(q, d)
+            for sigma in (0, 1, 2, verify.INF):
+                best, image, complete = verify.guided(q, g, verify.Links.of(g), d, sigma)
+                assert complete and best == verify.best_image(q, g, d, sigma)[0]
+                assert (image is None) == (best == verify.INF) and (image is None or len(set(image.values())) == len({v for e in ends for v in e[:2]}))
+
+
+def test_last_edges_counted_by_label_give_the_images_grown(spark, monkeypatch):
+    rnd = random.Random(3)
+    db = graphdb.from_lists(spark, {g: _random_graph(rnd) for g in range(1, 13)})
+    rows = graphdb.pack(db).select("gid", "vs", "es").toArrow().combine_chunks().to_batches()[0]
+    batch, unit = grower.Batch.read(rows), mutation(edge_only=True)
+    for sk in S.catalogue(4):
+        short = sorted(map(str, zip(*(x.tolist() for x in grower.vectors(batch, sk, unit)), strict=True)))
+        monkeypatch.setattr(grower, "FEW_LABELS", 0)
+        assert short == sorted(map(str, zip(*(x.tolist() for x in grower.vectors(batch, sk, unit)), strict=True)))
+        monkeypatch.undo()
