@@ -146,3 +146,18 @@ def test_last_edges_counted_by_label_give_the_images_grown(spark, monkeypatch):
         monkeypatch.setattr(grower, "FEW_LABELS", 0)
         assert short == sorted(map(str, zip(*(x.tolist() for x in grower.vectors(batch, sk, unit)), strict=True)))
         monkeypatch.undo()
+
+
+def test_word_graphs_move_no_text_and_join_repeated_ids(spark):
+    from pyspark.sql.functions import col
+
+    def plan_of(rows):
+        return graphdb.word_graphs(rows).edges._jdf.queryExecution().executedPlan().toString()
+
+    once = spark.createDataFrame([(1, "The cat the Cat sat"), (2, None), (3, "cat"), (4, "so so"), (5, "")], "gid long, text string")
+    assert "Exchange" not in plan_of(once)
+    got = graphdb.word_graphs(once)
+    assert sorted(map(tuple, got.edges.collect())) == [(1, 1, 2, "S", 1.0), (1, 1, 3, "S", 3.0)]
+    assert sorted(map(tuple, got.vertices.collect())) == [(1, 1, "c", 3.0), (1, 2, "s", 3.0), (1, 3, "t", 3.0)]
+    twice = once.withColumn("text", col("text")).union(spark.createDataFrame([(1, "a cat elephants"), (None, "b c")], once.schema))
+    assert sorted(map(tuple, graphdb.word_graphs(twice).edges.collect())) == [(1, 1, 2, "S", 1.0), (1, 2, 3, "L", 1.0), (1, 2, 4, "S", 1.0), (1, 2, 5, "S", 3.0)]
