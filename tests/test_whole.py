@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 from sdsearch.functions import skeleton as S
 from sdsearch.functions.distance import mutation
 from sdsearch.keys import graphs, relational
-from sdsearch.operators import grower, verify
+from sdsearch.operators import enumerate as enumerate_
+from sdsearch.operators import features, grower, verify
 from sdsearch.operators.enumerate import make_query
 from sdsearch.sources import graphdb
 
@@ -161,3 +162,13 @@ def test_word_graphs_move_no_text_and_join_repeated_ids(spark):
     assert sorted(map(tuple, got.vertices.collect())) == [(1, 1, "c", 3.0), (1, 2, "s", 3.0), (1, 3, "t", 3.0)]
     twice = once.withColumn("text", col("text")).union(spark.createDataFrame([(1, "a cat elephants"), (None, "b c")], once.schema))
     assert sorted(map(tuple, graphdb.word_graphs(twice).edges.collect())) == [(1, 1, 2, "S", 1.0), (1, 2, 3, "L", 1.0), (1, 2, 4, "S", 1.0), (1, 2, 5, "S", 3.0)]
+
+
+def test_shapes_of_word_graphs_are_counted_where_texts_are_read(spark):
+    texts = spark.createDataFrame([(k, " ".join(random.Random(k).choices("abcdef", k=20))) for k in range(5)], "gid long, text string")
+    db = graphdb.word_graphs(texts)
+    got = features.numbers(db, [S.ring(3)])
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("MapInArrow") == 1 and "Exchange" not in plan
+    want = enumerate_.by_joins(db.edges, S.ring(3), once=True).groupBy("gid").count()
+    assert sorted((r["gid"], r["n"]) for r in got.collect()) == sorted(map(tuple, want.collect())) != []
