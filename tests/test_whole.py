@@ -172,3 +172,15 @@ def test_shapes_of_word_graphs_are_counted_where_texts_are_read(spark):
     assert plan.count("MapInArrow") == 1 and "Exchange" not in plan
     want = enumerate_.by_joins(db.edges, S.ring(3), once=True).groupBy("gid").count()
     assert sorted((r["gid"], r["n"]) for r in got.collect()) == sorted(map(tuple, want.collect())) != []
+
+
+FOLLOWED = [
+    ("candidates_by_group", "orders", "o_custkey % 2 = 0"),
+]
+
+
+@pytest.mark.parametrize(("name", "table", "some"), FOLLOWED)
+def test_results_follow_the_given_table(spark, sf, tmp_path, name, table, some):
+    spark.read.parquet(f"{sf}/{table}.parquet").where(some).write.parquet(f"{tmp_path}/{table}.parquet")
+    rows = lambda d: sorted(map(tuple, graphs.QUERIES[name](spark, d).collect()))
+    assert rows(sf) != rows(str(tmp_path)) != []
