@@ -177,6 +177,7 @@ def test_shapes_of_word_graphs_are_counted_where_texts_are_read(spark):
 FOLLOWED = [
     ("candidates_by_group", "orders", "o_custkey % 2 = 0"),
     ("distance_validate", "customer", "c_nationkey < 9"),
+    ("features_paths", "embeddings", "vec_id < 40"),
 ]
 
 
