@@ -178,6 +178,7 @@ FOLLOWED = [
     ("candidates_by_group", "orders", "o_custkey % 2 = 0"),
     ("distance_validate", "customer", "c_nationkey < 9"),
     ("features_paths", "embeddings", "vec_id < 40"),
+    ("features_rings", "embeddings", "vec_id < 40"),
 ]
 
 
