@@ -179,6 +179,7 @@ FOLLOWED = [
     ("distance_validate", "customer", "c_nationkey < 9"),
     ("features_paths", "embeddings", "vec_id < 40"),
     ("features_rings", "embeddings", "vec_id < 40"),
+    ("mwis_exact", "customer", "c_custkey % 2 = 0"),
 ]
 
 
