@@ -181,6 +181,7 @@ FOLLOWED = [
     ("features_rings", "embeddings", "vec_id < 40"),
     ("mwis_exact", "customer", "c_custkey % 2 = 0"),
     ("mwis_gadget", "customer", "c_custkey % 2 = 0"),
+    ("mwis_greedy", "customer", "c_custkey % 2 = 0"),
 ]
 
 
