@@ -182,6 +182,7 @@ FOLLOWED = [
     ("mwis_exact", "customer", "c_custkey % 2 = 0"),
     ("mwis_gadget", "customer", "c_custkey % 2 = 0"),
     ("mwis_greedy", "customer", "c_custkey % 2 = 0"),
+    ("mwis_greedy_batch", "customer", "c_custkey % 2 = 0"),
 ]
 
 
