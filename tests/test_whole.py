@@ -183,6 +183,7 @@ FOLLOWED = [
     ("mwis_gadget", "customer", "c_custkey % 2 = 0"),
     ("mwis_greedy", "customer", "c_custkey % 2 = 0"),
     ("mwis_greedy_batch", "customer", "c_custkey % 2 = 0"),
+    ("mwis_greedy_rounds", "customer", "c_custkey % 2 = 0"),
 ]
 
 
