@@ -184,6 +184,7 @@ FOLLOWED = [
     ("mwis_greedy", "customer", "c_custkey % 2 = 0"),
     ("mwis_greedy_batch", "customer", "c_custkey % 2 = 0"),
     ("mwis_greedy_rounds", "customer", "c_custkey % 2 = 0"),
+    ("mwis_kset2", "customer", "c_custkey % 2 = 0"),
 ]
 
 
