@@ -185,6 +185,7 @@ FOLLOWED = [
     ("mwis_greedy_batch", "customer", "c_custkey % 2 = 0"),
     ("mwis_greedy_rounds", "customer", "c_custkey % 2 = 0"),
     ("mwis_kset2", "customer", "c_custkey % 2 = 0"),
+    ("mwis_ratio", "customer", "c_custkey % 2 = 0"),
 ]
 
 
