@@ -186,6 +186,7 @@ FOLLOWED = [
     ("mwis_greedy_rounds", "customer", "c_custkey % 2 = 0"),
     ("mwis_kset2", "customer", "c_custkey % 2 = 0"),
     ("mwis_ratio", "customer", "c_custkey % 2 = 0"),
+    ("overlap_edges_edge", "embeddings", "vec_id < 40"),
 ]
 
 
